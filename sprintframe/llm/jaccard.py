@@ -45,23 +45,40 @@ def class_id(s: np.ndarray) -> int:
     return int((mix64(x[:1] + x[1:] * U64(3)) | U64(1)).view(np.int64)[0])
 
 
+def parity(s: np.ndarray) -> bytes:
+    """Parity of a set's hashes in 2**b cells by their top bits, b the smallest with 2**b >= n, at least 6."""
+    b = max(6, (len(s) - 1).bit_length())
+    return np.packbits(np.bincount((s >> U64(64 - b)).astype(np.int64), minlength=1 << b).astype(np.uint8) & 1).tobytes()
+
+
+def parity_distance(a: bytes, b: bytes) -> int:
+    """Cells that differ in parity, at the coarser size: no more than the elements in which the sets differ."""
+    x, y = np.frombuffer(a, np.uint8), np.frombuffer(b, np.uint8)
+    while len(x) != len(y):
+        x, y = (x, y) if len(x) > len(y) else (y, x)
+        wide = np.unpackbits(x)
+        x = np.packbits(wide[0::2] ^ wide[1::2])
+    return int(np.bitwise_count(x ^ y).sum())
+
+
 def _summaries(k: int):
-    """Per document doc_id, n, cls; and at a partition's end its compressed counts."""
+    """Per document doc_id, n, cls, bits; and at a partition's end its compressed counts."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         import zlib
 
         counts = np.zeros(1 << CELLS, np.int64)
         for pdf in batches:
-            n, cls = np.zeros(len(pdf), np.int64), np.zeros(len(pdf), np.int64)
+            n, cls, bits = np.zeros(len(pdf), np.int64), np.zeros(len(pdf), np.int64), []
             for i, text in enumerate(pdf["text"]):
                 s = shingle_set(text, k)
                 n[i], cls[i] = len(s), class_id(s)
+                bits.append(parity(s) if len(s) else None)
                 # a set's hashes are distinct but may share a cell
                 np.add.at(counts, (s >> U64(64 - CELLS)).astype(np.int64), 1)
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "n": n, "cls": cls, "counts": None})
+            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "n": n, "cls": cls, "bits": bits, "counts": None})
         if counts.any():
-            yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "n": [0], "cls": [0], "counts": [zlib.compress(counts.astype("<u4").tobytes(), 1)]})
+            yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "n": [0], "cls": [0], "bits": [None], "counts": [zlib.compress(counts.astype("<u4").tobytes(), 1)]})
 
     return run
 
@@ -148,12 +165,28 @@ def _similar(a: pd.Series, b: pd.Series, percent: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Those pairs (u, v) of classes that reach the similarity."""
-    body = sets.select("cls", "body")
+@F.pandas_udf(T.BooleanType())
+def _may_link(a: pd.Series, b: pd.Series, n: pd.Series, m: pd.Series, percent: pd.Series) -> pd.Series:
+    """Whether parities leave two sets of n and m elements a chance: linked ones differ in few elements."""
+    d = np.array([parity_distance(x, y) for x, y in zip(a, b, strict=True)], np.int64)
+    return pd.Series(d * (100 + percent.to_numpy(np.int64)) <= (n + m).to_numpy(np.int64) * (100 - percent.to_numpy(np.int64)))
+
+
+def _possible(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """Pairs (u, v, ...) of classes that their parities do not rule out; about a fortieth of the sets' bytes move."""
+    for side, n, bits in (("u", "n_u", "bits_u"), ("v", "n_v", "bits_v")):
+        pairs = pairs.join(classes.select(F.col("cls").alias(side), F.col("n").alias(n), F.col("bits").alias(bits)), side)
+    return pairs.where(_may_link("bits_u", "bits_v", "n_u", "n_v", F.lit(percent))).drop("n_u", "n_v", "bits_u", "bits_v")
+
+
+def _linked(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFrame:
+    """Those pairs (u, v) of classes that reach the similarity, written; only their sets move, once each and once a pair."""
+    named = pairs.select(F.explode(F.array("u", "v")).alias("cls"))
+    wanted = texts.sparkSession.sparkContext.broadcast(bitmap(named, 23))
+    body = texts.mapInPandas(_sets(wanted, k), "cls long, n int, body binary").dropDuplicates(["cls"]).select("cls", "body")
     one = pairs.join(body.withColumnsRenamed({"cls": "u", "body": "a"}), "u")
     two = one.join(body.withColumnsRenamed({"cls": "v", "body": "b"}), "v")
-    return two.where(_similar("a", "b", F.lit(percent))).select("u", "v")
+    return written(two.where(_similar("a", "b", F.lit(percent))).select("u", "v"), "links")
 
 
 def _sizes_fit(a: Column, b: Column, percent: int) -> Column:
@@ -171,8 +204,9 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     """
     spark = docs.sparkSession
     texts = docs.select("text")
-    summary = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(_summaries(k), "doc_id long, n long, cls long, counts binary"), "sets")
+    summary = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(_summaries(k), "doc_id long, n long, cls long, bits binary, counts binary"), "sets")
     rows = summary.where(F.col("counts").isNull()).select("doc_id", "n", "cls")
+    classes = summary.where(F.col("bits").isNotNull()).groupBy("cls").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
     levels = spark.sparkContext.broadcast(_levels(summary))
 
     postings = texts.mapInPandas(_postings(levels, k, percent), "token long, cls long, n int, small boolean")
@@ -182,14 +216,11 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     shared = shared.where((F.col("least") < F.col("most")) & F.col("hub").isNotNull()).select("token", "cls", "n", "small", "hub")
     shared = written(shared, "shared-lists")
 
-    wanted = spark.sparkContext.broadcast(bitmap(shared.select("cls"), 23))
-    sets = written(texts.mapInPandas(_sets(wanted, k), "cls long, n int, body binary").dropDuplicates(["cls"]), "class-sets")
-
-    # one hub for each class: the one it meets in most lists
+    # one hub for each class: of those it may link with, the one it meets in most lists
     met = shared.where((F.col("cls") != F.col("hub.cls")) & _sizes_fit(F.col("n"), F.col("hub.n"), percent))
-    met = met.groupBy("cls", F.col("hub.cls").alias("hub")).agg(F.count(F.lit(1)).alias("times"))
-    first = met.groupBy("cls").agg(F.max_by("hub", F.struct("times", "hub")).alias("hub"))
-    first = written(_linked(first.select(F.col("cls").alias("u"), F.col("hub").alias("v")), sets, percent), "links")
+    met = met.groupBy(F.col("cls").alias("u"), F.col("hub.cls").alias("v")).agg(F.count(F.lit(1)).alias("times"))
+    hubs = _possible(met, classes, percent).groupBy("u").agg(F.max_by("v", F.struct("times", "v")).alias("v"))
+    first = _linked(written(hubs, "hub-pairs"), texts, k, percent)
     known = components(first)
 
     # lists that still hold several components, and in them the pairs across components
@@ -203,7 +234,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
         (F.col("x.component") != F.col("y.component")) & ((F.col("x.n") < F.col("y.n")) | ((F.col("x.n") == F.col("y.n")) & (F.col("x.cls") < F.col("y.cls")))) & _sizes_fit(F.col("x.n"), F.col("y.n"), percent)
     )
     pairs = across.select(F.col("x.cls").alias("u"), F.col("y.cls").alias("v")).distinct()
-    second = _linked(pairs, sets, percent)
+    second = _linked(written(_possible(pairs, classes, percent), "cross-pairs"), texts, k, percent)
     whole = components(first.unionByName(second))
 
     # smallest id of each class, then of each component
