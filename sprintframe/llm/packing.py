@@ -14,6 +14,9 @@ no task walks the rounds, and deficits cross windows and partitions exactly.
 
 from __future__ import annotations
 
+import json
+import re
+import unicodedata
 from collections.abc import Iterator
 
 import numpy as np
@@ -26,6 +29,8 @@ from .common import written
 END_ID = 2
 #: credit is kept in units of 2**-16 token
 UNIT = 1 << 16
+#: rows of the table of queue positions that may be broadcast
+BROADCAST_ROWS = 100_000
 
 
 def public_vocabulary(name: str = "word_bpe_49k.json") -> str:
@@ -35,39 +40,141 @@ def public_vocabulary(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+#: Texts that the fast path takes: white space and printable characters of the first 256 code points.
+NARROW = re.compile("[\t-\r -~\xa1-\xff]*")
+SPACE, LETTER, NUMBER, OTHER = range(4)
+
+
+def _classes(chars: str) -> np.ndarray:
+    """Class of each character, as the file's pre-tokenizer sees it."""
+    kinds = [unicodedata.category(c)[0] for c in chars]
+    return np.array([SPACE if c in "\t\n\v\f\r " else LETTER if k == "L" else NUMBER if k == "N" else OTHER for c, k in zip(chars, kinds, strict=True)], np.int8)
+
+
 class Encoder:
     """Ids of whole texts by a tokenizers file, as little-endian unsigned 32-bit bytes.
 
-    The tokenizer drops white space and no token spans it, so texts are encoded
-    word by word with a bounded cache; a text that holds a special token's
-    string goes to the tokenizer whole.
+    A lower-casing byte-level file with word ends gets a fast path for texts of
+    the first 256 code points: numpy finds the pre-tokens, and a byte-pair engine
+    merges them, with a byte that no lower-cased text holds as the word end.  The
+    engine joins any two neighbours whose bytes form a token, not only the listed
+    pair.  Both give the same ids if every token has one listed pair and the file's
+    model turns the token's own text into that token alone: merges inside a span
+    do not depend on what is around it until one crosses its ends, so neighbours
+    that span a token can only be its listed pair.  Both conditions are checked
+    when the file is loaded; where they fail, and for all other texts and texts
+    that hold a special token's string, the tokenizer itself is used.
     """
 
-    def __init__(self, path: str, words: int = 200_000) -> None:
+    def __init__(self, path: str) -> None:
         from tokenizers import Tokenizer
 
-        self.tokenizer = Tokenizer.from_file(path)
-        self.specials = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.words, self.cache = words, {}
-
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch(texts, add_special_tokens=False)]
+        self.whole = Tokenizer.from_file(path)
+        self.specials = [t.content for t in self.whole.get_added_tokens_decoder().values()]
+        with open(path, encoding="utf-8") as f:
+            spec = json.load(f)
+        self.engine = None
+        kinds = [x["type"] for x in (spec.get("normalizer") or {}).get("normalizers", [])]
+        pre = spec.get("pre_tokenizer") or {}
+        split = [x.get("pattern", {}).get("Regex") for x in pre.get("pretokenizers", [])][:1]
+        known = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+        if kinds == ["NFC", "Replace", "Lowercase"] and split == [known] and spec["model"].get("end_of_word_suffix"):
+            self._fast(spec["model"])
+
+    def _fast(self, model: dict) -> None:
+        import tiktoken
+
+        end = model["end_of_word_suffix"]
+        # byte-level letters: printable bytes stand for themselves, the rest for code points from 256 on
+        plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
+        other = iter(range(256, 512))
+        byte = {(chr(b) if b in plain else chr(next(other))): b for b in range(256)}
+        raw = lambda t: bytes(byte[c] for c in t.removesuffix(end)) + (b"A" if t.endswith(end) else b"")
+        pairs = [m.split(" ") if isinstance(m, str) else m for m in model["merges"]]
+        joined = ["".join(m) for m in pairs]
+        tokens = {raw(t): i for t, i in model["vocab"].items() if t not in self.specials}
+        alone = [self.whole.model.tokenize(t.removesuffix(end)) for t in joined if t.endswith(end)]
+        if len(set(joined)) != len(joined) or any(len(x) != 1 for x in alone) or not self._inner_tokens_reached(pairs, joined, end):
+            return
+        # single bytes, then bytes with a word end, which are symbols of their own from the start, then merges in order
+        order = [bytes([b]) for b in range(256)] + [bytes([b]) + b"A" for b in range(256)] + [raw(t) for t in joined]
+        ranks = {t: n for n, t in enumerate(dict.fromkeys(order))}
+        self.ids = np.array([tokens.get(t, 0) for t in ranks], "<u4")
+        self.is_end = np.array([t.endswith(b"A") and len(t) > 1 for t in ranks])
+        self.engine = tiktoken.Encoding("pairs", pat_str="[^ ]+", mergeable_ranks=ranks, special_tokens={})
+        self.ascii = np.full(256, OTHER, np.int8)
+        self.ascii[:128] = _classes("".join(map(chr, range(128))))
+        self.wide = _classes("".join(map(chr, range(128, 256))))
+
+    @staticmethod
+    def _inner_tokens_reached(pairs: list, joined: list[str], end: str) -> bool:
+        """Whether lowest-rank merging turns the symbols of each token without word end into that token."""
+        rank = {tuple(m): n for n, m in enumerate(pairs)}
+        for token in joined:
+            if token.endswith(end):
+                continue
+            parts = list(token)
+            while len(parts) > 1:
+                best = min((rank.get((a, b), len(rank)), i) for i, (a, b) in enumerate(zip(parts, parts[1:])))
+                if best[0] == len(rank):
+                    return False
+                parts[best[1] : best[1] + 2] = ["".join(parts[best[1] : best[1] + 2])]
+        return True
+
+    def _through(self, texts: list[str]) -> list[bytes]:
+        return [np.array(e.ids, "<u4").tobytes() for e in self.whole.encode_batch(texts, add_special_tokens=False)]
+
+    def _narrow(self, texts: list[str]) -> list[bytes]:
+        raws = [t.lower().encode() for t in texts]
+        b = np.frombuffer(b"\n".join(raws) + b"\n", np.uint8)
+        kind = self.ascii[b]
+        lead = np.flatnonzero(b >= 0xC2)  # of two-byte characters
+        kind[lead] = kind[lead + 1] = self.wide[(b[lead].astype(np.int64) - 0xC2) * 64 + b[lead + 1] - 0x80]
+        head = (b & 0xC0) != 0x80
+        start = (kind != SPACE) & head
+        start[1:] &= (kind[1:] != kind[:-1]) | (kind[1:] == NUMBER)
+        for i in np.flatnonzero((b == 39) & start):  # contractions; the text ends with a line end
+            two = bytes(b[i + 1 : i + 3])
+            n = 2 if two[:1] in (b"s", b"t", b"m", b"d") else 3 if two in (b"re", b"ve", b"ll") else 0
+            if n:
+                start[i + 1] = False
+                start[i + n] = kind[i + n] != SPACE
+        keep = kind != SPACE
+        pieces = int(start.sum())
+        ends = np.cumsum([len(r) + 1 for r in raws])
+        many = np.cumsum(start)[ends - 1]
+        if not pieces:
+            return [b""] * len(texts)
+        # the bytes of the pieces, each followed by the word end and a blank
+        out = np.full(int(keep.sum()) + 2 * pieces, 32, np.uint8)
+        at = (np.cumsum(keep) + 2 * np.cumsum(start) - 3)[keep]
+        out[at] = b[keep]
+        out[np.r_[at[start[keep]][1:] - 2, len(out) - 2]] = 65
+        found = self.engine.encode_to_numpy(out.tobytes().decode(), disallowed_special=())
+        stops = np.r_[0, 4 * (np.flatnonzero(self.is_end[found]) + 1)][many].tolist()
+        ids = self.ids[found].tobytes()
+        return [ids[x:y] for x, y in zip([0, *stops], stops)]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        split: list[list[str] | None] = []
-        for text in texts:
-            if isinstance(text, str) and any(s in text for s in self.specials):
-                split.append(None)
-            else:
-                split.append(text.replace("\n", " ").split(" ") if isinstance(text, str) and text else [])
-        cache = self.cache
-        new = list({c for chunks in split if chunks for c in chunks if c not in cache})
-        if new:
-            if len(cache) + len(new) > self.words:
-                cache.clear()
-                new = list({c for chunks in split if chunks for c in chunks})
-            cache.update(zip(new, self._encode(new), strict=True))
-        return [self._encode([t])[0] if chunks is None else b"".join([cache[c] for c in chunks]) for t, chunks in zip(texts, split, strict=True)]
+        fast, slow = [], []
+        for i, t in enumerate(texts):
+            if isinstance(t, str) and t:
+                (fast if self.engine and NARROW.fullmatch(t) and not any(s in t for s in self.specials) else slow).append(i)
+        out = [b""] * len(texts)
+        for at, how in ((fast, self._narrow), (slow, self._through)):
+            for i, ids in zip(at, how([texts[i] for i in at]) if at else [], strict=True):
+                out[i] = ids
+        return out
+
+
+_encoders: dict[str, Encoder] = {}
+
+
+def encoder(path: str) -> Encoder:
+    """This process's encoder for a file; it serves all tasks of a worker."""
+    if path not in _encoders:
+        _encoders[path] = Encoder(path)
+    return _encoders[path]
 
 
 def _tokens(path: str, end_id: int):
@@ -76,16 +183,17 @@ def _tokens(path: str, end_id: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         from pyspark import TaskContext
 
-        part, encoder, upto = TaskContext.get().partitionId(), Encoder(path), {}
+        part, upto = TaskContext.get().partitionId(), {}
         for pdf in batches:
-            texts = pdf["text"].to_list()
-            ids = [x + end for lo in range(0, len(texts), 250) for x in encoder.encode(texts[lo : lo + 250])]
-            n = np.array([len(x) // 4 for x in ids], np.int64)
-            start = np.empty(len(ids), np.int64)
-            for i, (source, m) in enumerate(zip(pdf["source"], n, strict=True)):
-                start[i] = upto.get(source, 0)
-                upto[source] = start[i] + m
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "source": pdf["source"], "part": np.full(len(ids), part, np.int32), "at": start, "n": n, "ids": ids})
+            for lo in range(0, len(pdf), 200):
+                some = pdf.iloc[lo : lo + 200]
+                ids = [x + end for x in encoder(path).encode(some["text"].to_list())]
+                n = np.array([len(x) // 4 for x in ids], np.int64)
+                start = np.empty(len(ids), np.int64)
+                for i, (source, m) in enumerate(zip(some["source"], n, strict=True)):
+                    start[i] = upto.get(source, 0)
+                    upto[source] = start[i] + m
+                yield pd.DataFrame({"doc_id": some["doc_id"].astype("Int64").array, "source": some["source"].array, "part": np.full(len(ids), part, np.int32), "at": start, "n": n, "ids": ids})
 
     return run
 
@@ -184,6 +292,8 @@ def packed(docs: DataFrame, tokenizer: str, window: int = 4096, grain: int = 256
     plan = schedule([totals.get(i, 0) for i in range(width)], window, grain, weights)
     before = Window.partitionBy("queue").orderBy("part", "source").rowsBetween(Window.unboundedPreceding, -1)
     bases = placed.select("source", "part", "queue", F.coalesce(F.sum("tokens").over(before), F.lit(0)).alias("base"))
+    if bases.count() <= BROADCAST_ROWS:  # else the join deals tokens out by source and part
+        bases = F.broadcast(bases)
     pieces = tokens.join(bases, ["source", "part"]).select("doc_id", "queue", "base", "at", "n", "ids")
     return pieces.mapInPandas(_cut(spark.sparkContext.broadcast(plan), window), "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")
 
