@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bitmap, in_bitmap, text_bytes
+from .common import bitmap, in_bitmap, text_bytes, written
 from .textops import ALNUM, U64, mix64, window_hashes, word_hashes
 
 WINDOW, GRAM = 13, 5
@@ -61,12 +61,9 @@ def _doc_prints(bits: object, shorts: list[int]):
         bm = bits.value
         for pdf in batches:
             out = []
-            for doc, text in zip(pdf["doc_id"], pdf["text"], strict=True):
-                raw = text_bytes(text)
-                words = word_hashes(raw, ALNUM)
+            for doc, own, text in zip(pdf["doc_id"], pdf["own"], pdf["text"], strict=True):
+                words = word_hashes(text_bytes(text), ALNUM)
                 n = len(words)
-                # rows of one document are told from those of another of the same id by their words
-                own = int((mix64(words + np.arange(n, dtype=U64)).sum(dtype=U64) + U64(n)).view(np.int64)) if n else 0
                 # equal rows of different ids need not meet in one task
                 base = int(mix64(np.array([own, 0 if pd.isna(doc) else int(doc)], np.int64).view(U64) + U64(7)).sum(dtype=U64).view(np.int64))
                 out.append((doc, own, n, None, None, base, None))
@@ -94,7 +91,7 @@ def _run(same: Column, reach: Column) -> Column:
 
 
 def hits(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
-    """One row per document row or fingerprint meeting: doc_id, own, n_words, item_id, lo, hi.
+    """One row per document row or fingerprint meeting: doc_id, own (hash of the text), n_words, item_id, lo, hi.
 
     lo and hi bound the hit words (null without a hit).  Rows of fingerprints
     that met nothing, or did not extend to a window, only repeat the document.
@@ -104,7 +101,7 @@ def hits(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
     shorts = sorted(r.window for r in items.where(F.col("window") < WINDOW).select("window").distinct().collect())  # at most 12
     sent = spark.sparkContext.broadcast(bitmap(items.select("fp"), bits))
     schema = "doc_id long, own long, n_words long, window int, at long, fp long, doc_words array<long>"
-    prints = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(_doc_prints(sent, shorts), schema)
+    prints = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("own"), "text").mapInPandas(_doc_prints(sent, shorts), schema)
     # a row for each document itself has a hash of its own as fp and no window, so it meets nothing and stays
     met = prints.join(items.dropDuplicates(["item_id", "window", "fp", "item_words"]), ["fp", "window"], "left")
     gram = F.when(F.col("window") == WINDOW, GRAM).otherwise(F.col("window"))
@@ -120,14 +117,8 @@ def hits(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
     )
 
 
-def decontaminated(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
-    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated, spans for every row of docs.
-
-    Null or empty texts have no words.  Repeated rows stay repeated; rows of one
-    id and different words are judged apart.  Items of one id count as one item;
-    an item without id or words is left out.  Empty tables are fine; other
-    columns are left out.
-    """
+def by_text(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
+    """One row for each doc_id and text: doc_id, own, copies, n_words, n_hit, items, found, contaminated."""
     span = F.when(F.col("lo").isNotNull(), F.struct("lo", "hi"))
     each = hits(docs, bench, bits).groupBy("doc_id", "own", "n_words").agg(
         F.count_if("base").alias("copies"), F.array_sort(F.collect_set(span)).alias("found"), F.collect_set("item_id").alias("items")
@@ -138,9 +129,26 @@ def decontaminated(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFra
         lambda s, x: F.struct((s.n + F.greatest(F.lit(0).cast("long"), x["hi"] - F.greatest(x["lo"], s.upto))).alias("n"), F.greatest(s.upto, x["hi"]).alias("upto")),
         lambda s: s.n,
     )
+    each = each.withColumn("n_hit", covered)
+    return each.withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
+
+
+def decontaminated(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
+    """doc_id, n_words, n_hit, n_items, items_sha256, contaminated, spans for every row of docs.
+
+    Null or empty texts have no words.  Repeated rows stay repeated; rows of one
+    id and different texts are judged apart.  Items of one id count as one item;
+    an item without id or words is left out.  Empty tables are fine; other
+    columns are left out.
+    """
     names = F.array_join(F.array_sort(F.transform("items", lambda i: i.cast("string"))), ",")
-    return each.withColumn("n_hit", covered).select(
-        "doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(names, 256).alias("items_sha256"),
-        ((F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))).alias("contaminated"), F.col("found").alias("spans"),
+    return by_text(docs, bench, bits).select(
+        "doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(names, 256).alias("items_sha256"), "contaminated", F.col("found").alias("spans"),
         F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("copy"),
     ).drop("copy")
+
+
+def clean(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
+    """The rows of docs, with all their columns, that decontaminated() does not call contaminated."""
+    bad = written(by_text(docs, bench, bits).where("contaminated").select(F.col("doc_id").alias("_id"), F.col("own").alias("_own")), "contaminated")
+    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_id"]) & (F.xxhash64(docs["text"]) == bad["_own"]), "left_anti")

@@ -62,7 +62,7 @@ def parity_distance(a: bytes, b: bytes) -> int:
 
 
 def _summaries(k: int):
-    """Per document doc_id, n, cls, bits; and at a partition's end its compressed counts."""
+    """Per document doc_id, text_hash, n, cls, bits; and at a partition's end its compressed counts."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         import zlib
@@ -76,9 +76,9 @@ def _summaries(k: int):
                 bits.append(parity(s) if len(s) else None)
                 # a set's hashes are distinct but may share a cell
                 np.add.at(counts, (s >> U64(64 - CELLS)).astype(np.int64), 1)
-            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "n": n, "cls": cls, "bits": bits, "counts": None})
+            yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "text_hash": pdf["text_hash"], "n": n, "cls": cls, "bits": bits, "counts": None})
         if counts.any():
-            yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "n": [0], "cls": [0], "bits": [None], "counts": [zlib.compress(counts.astype("<u4").tobytes(), 1)]})
+            yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "text_hash": [0], "n": [0], "cls": [0], "bits": [None], "counts": [zlib.compress(counts.astype("<u4").tobytes(), 1)]})
 
     return run
 
@@ -194,9 +194,9 @@ def _sizes_fit(a: Column, b: Column, percent: int) -> Column:
 
 
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
-    """doc_id, n_shingles, cls, component_id for every row of docs.
+    """doc_id, text_hash, n_shingles, component, component_id for every row of docs.
 
-    cls names the set of shingles (0: empty); component_id is the smallest doc_id
+    component names a group of linked shingle sets (null: no shingles); component_id is the smallest doc_id
     reachable by links of at least percent / 100 Jaccard similarity, itself
     included.  Null or blank texts have no shingles and link with nothing.
     Repeated rows stay repeated.  A row with a null id takes part; its component
@@ -204,8 +204,8 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     """
     spark = docs.sparkSession
     texts = docs.select("text")
-    summary = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInPandas(_summaries(k), "doc_id long, n long, cls long, bits binary, counts binary"), "sets")
-    rows = summary.where(F.col("counts").isNull()).select("doc_id", "n", "cls")
+    summary = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInPandas(_summaries(k), "doc_id long, text_hash long, n long, cls long, bits binary, counts binary"), "sets")
+    rows = summary.where(F.col("counts").isNull()).select("doc_id", "text_hash", "n", "cls")
     classes = summary.where(F.col("bits").isNotNull()).groupBy("cls").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
     levels = spark.sparkContext.broadcast(_levels(summary))
 
@@ -240,9 +240,32 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     # smallest id of each class, then of each component
     ids = rows.where("cls <> 0").groupBy("cls").agg(F.min("doc_id").alias("least"))
     named = ids.join(whole.withColumnRenamed("node", "cls"), "cls", "left").withColumn("component", F.coalesce("component", "cls"))
-    names = named.select("cls", "component").join(named.groupBy("component").agg(F.min("least").alias("component_id")), "component").select("cls", "component_id")
+    names = named.select("cls", "component").join(named.groupBy("component").agg(F.min("least").alias("component_id")), "component")
     # a class may hold a third of all rows: rows are spread over its copies of the name
     ways = F.explode(F.array(*[F.lit(i) for i in range(8)]))
     spread = rows.withColumn("way", F.pmod(F.xxhash64("doc_id"), F.lit(8)).cast("int"))
     out = spread.join(names.withColumn("way", ways), ["cls", "way"], "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), "cls", F.coalesce("component_id", "doc_id").alias("component_id"))
+    return out.select("doc_id", "text_hash", F.col("n").alias("n_shingles"), "component", F.coalesce("component_id", "doc_id").alias("component_id"))
+
+
+def one_of_each(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
+    """The rows of docs, with all their columns, but only one row of each component.
+
+    The row of smallest doc_id (a null id last), then of smallest text hash, stays;
+    of rows equal in both, one.  Rows without shingles all stay.
+    """
+    rows = near_duplicates(docs, k, percent).where("n_shingles > 0")
+    key = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "text_hash")
+    groups = rows.select("component", key.alias("key"))
+    best = groups.groupBy("component").agg(F.min("key").alias("best"), F.count(F.lit(1)).alias("n"))
+    # each kept key, and whether it has more than one row; only keys move, not texts
+    ranked = groups.groupBy("component", "key").agg(F.count(F.lit(1)).alias("same")).join(best.where("n > 1"), "component")
+    gone = written(ranked.where("key <> best").select("key.doc_id", "key.text_hash"), "copies")
+    twice = written(ranked.where("key = best and same > 1").select("key.doc_id", "key.text_hash"), "repeated")
+    text_hash = F.xxhash64(docs["text"])
+    same = lambda t: docs["doc_id"].eqNullSafe(t["doc_id"]) & (text_hash == t["text_hash"])
+    left = docs.join(gone, same(gone), "left_anti")
+    if twice.isEmpty():
+        return left
+    again = docs.join(twice, same(twice), "left_semi").dropDuplicates(["doc_id", "text"])
+    return left.join(twice, same(twice), "left_anti").unionByName(again)

@@ -7,7 +7,8 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decontaminate, jaccard, packing, sharding, topk, urlfilter
+from . import chat, decontaminate, jaccard, langid, packing, sharding, topk, toxicity, urlfilter
+from . import quality as ranking
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -26,12 +27,24 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.decontaminated(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark")).drop("spans")
 
 
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.languages(_table(spark, sf_dir, "documents"))
+
+
 def op5_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest(chat.with_probe(_table(spark, sf_dir, "conversations")))
 
 
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ranking.quality(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 def op7_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return jaccard.near_duplicates(_table(spark, sf_dir, "documents")).drop("cls")
+    return jaccard.near_duplicates(_table(spark, sf_dir, "documents")).drop("text_hash", "component")
+
+
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.toxicity(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
 
 
 def op9_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -43,7 +56,8 @@ def op10_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_url_filter, op2_packing, op3_decontamination, op5_chat_format, op7_ngram_jaccard, op9_exact_topk, op10_sharding)}
+    ops = (op1_url_filter, op2_packing, op3_decontamination, op4_language_id, op5_chat_format, op6_quality, op7_ngram_jaccard, op8_toxicity, op9_exact_topk, op10_sharding)
+    return {f.__name__: f for f in ops}
 
 
 def oracle_sql() -> dict[str, str]:
