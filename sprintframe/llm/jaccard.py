@@ -13,9 +13,8 @@ on gives whole results; the sketch only keeps common passages, whose lists are
 long anywhere, out of the merge.
 
 Equal sets are one class and meet once.  Of a list of k classes, first only the
-pairs with one hub (the list's smallest) are looked at, and each class only
-checks the hub that it meets most often; most groups of copies become connected
-by that.  Then all pairs of a list that are still in different components are
+pairs with one hub are looked at, and each class only checks the few hubs that
+seem nearest; most groups of copies become connected by that.  Then all pairs of a list that are still in different components are
 checked.  Pairs within a component need no check, so a large group of near
 copies costs its size, not its square, and no link between components is lost.
 """
@@ -35,6 +34,8 @@ from .components import components
 from .textops import U64, mix64, shingle_set
 
 CELLS = 20
+#: pairs with hubs that each class checks at first
+HUBS = 3
 
 
 def class_id(s: np.ndarray) -> int:
@@ -46,8 +47,8 @@ def class_id(s: np.ndarray) -> int:
 
 
 def parity(s: np.ndarray) -> bytes:
-    """Parity of a set's hashes in 2**b cells by their top bits, b the smallest with 2**b >= n, at least 6."""
-    b = max(6, (len(s) - 1).bit_length())
+    """Parity of a set's hashes in 2**b cells by their top bits, b the smallest with 2**b >= 2 n, at least 6."""
+    b = max(6, (2 * len(s) - 1).bit_length())
     return np.packbits(np.bincount((s >> U64(64 - b)).astype(np.int64), minlength=1 << b).astype(np.uint8) & 1).tobytes()
 
 
@@ -103,11 +104,7 @@ def _ceil_div(a: int, b: int) -> int:
 
 
 def _postings(sent: object, k: int, percent: int):
-    """token, cls, n, small: the short lists of each class, once a partition.
-
-    small marks the lists that a partner at least as large must share: their
-    number follows from the overlap of two sets of this size.
-    """
+    """token, cls, n, pos: the short lists of each class, once a partition; pos counts from 1, shortest list first."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         levels, seen = sent.value, set()
@@ -120,19 +117,27 @@ def _postings(sent: object, k: int, percent: int):
                 seen.add(cls)
                 n = len(s)
                 s = s[np.argsort(levels[(s >> U64(64 - CELLS)).astype(np.int64)], kind="stable")]
-                short = n - _ceil_div(percent * n, 100) + 1
-                small = n - _ceil_div(2 * percent * n, 100 + percent) + 1
-                out.append((s[:short].view(np.int64), cls, n, small))
+                out.append((s[: n - _ceil_div(percent * n, 100) + 1].view(np.int64), cls, n))
             if out:
                 many = [len(x[0]) for x in out]
                 yield pd.DataFrame({
                     "token": np.concatenate([x[0] for x in out]), "cls": np.repeat(np.array([x[1] for x in out], np.int64), many), "n": np.repeat(np.array([x[2] for x in out], np.int32), many),
-                    "small": np.concatenate([np.arange(m) < x[3] for x, m in zip(out, many, strict=True)]),
+                    "pos": np.concatenate([np.arange(1, m + 1, dtype=np.int32) for m in many]),
                 })
 
     return run
 
 
+def _small(percent: int) -> Column:
+    """Whether a posting is among the lists that a class must share with a partner at least as large."""
+    return F.expr(f"pos <= n - (2 * {percent} * n + {99 + percent}) div {100 + percent} + 1")
+
+
+def _may_meet(n: Column, pos: Column, m: Column, at: Column, percent: int) -> Column:
+    """Whether two sets whose first common list is at pos and at can still reach the overlap that their sizes ask for."""
+    return (F.least(n - pos, m - at) + 1) * (100 + percent) >= percent * (n + m)
+
+
 def _sets(sent: object, k: int):
     """cls, n, body (sorted 64-bit hashes) of the classes in a bitmap, once a partition."""
 
@@ -165,18 +170,19 @@ def _similar(a: pd.Series, b: pd.Series, percent: pd.Series) -> pd.Series:
     return pd.Series(out)
 
 
-@F.pandas_udf(T.BooleanType())
-def _may_link(a: pd.Series, b: pd.Series, n: pd.Series, m: pd.Series, percent: pd.Series) -> pd.Series:
-    """Whether parities leave two sets of n and m elements a chance: linked ones differ in few elements."""
-    d = np.array([parity_distance(x, y) for x, y in zip(a, b, strict=True)], np.int64)
-    return pd.Series(d * (100 + percent.to_numpy(np.int64)) <= (n + m).to_numpy(np.int64) * (100 - percent.to_numpy(np.int64)))
+@F.pandas_udf(T.LongType())
+def _far(a: pd.Series, b: pd.Series) -> pd.Series:
+    """At least how many elements two sets differ in, by their parities."""
+    return pd.Series([parity_distance(x, y) for x, y in zip(a, b, strict=True)], dtype="int64")
 
 
 def _possible(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """Pairs (u, v, ...) of classes that their parities do not rule out; about a fortieth of the sets' bytes move."""
+    """u, v, far of those pairs of classes that their parities do not rule out; about a twentieth of the sets' bytes move."""
     for side, n, bits in (("u", "n_u", "bits_u"), ("v", "n_v", "bits_v")):
         pairs = pairs.join(classes.select(F.col("cls").alias(side), F.col("n").alias(n), F.col("bits").alias(bits)), side)
-    return pairs.where(_may_link("bits_u", "bits_v", "n_u", "n_v", F.lit(percent))).drop("n_u", "n_v", "bits_u", "bits_v")
+    # linked sets of n and m elements differ in at most (n + m) (100 - percent) / (100 + percent)
+    near = F.col("far") * (100 + percent) <= (F.col("n_u") + F.col("n_v")) * (100 - percent)
+    return pairs.withColumn("far", _far("bits_u", "bits_v")).where(near).select("u", "v", "far")
 
 
 def _linked(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFrame:
@@ -189,10 +195,6 @@ def _linked(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFra
     return written(two.where(_similar("a", "b", F.lit(percent))).select("u", "v"), "links")
 
 
-def _sizes_fit(a: Column, b: Column, percent: int) -> Column:
-    return (100 * F.least(a, b)) >= (percent * F.greatest(a, b))
-
-
 def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, text_hash, n_shingles, component, component_id for every row of docs.
 
@@ -209,32 +211,35 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     classes = summary.where(F.col("bits").isNotNull()).groupBy("cls").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
     levels = spark.sparkContext.broadcast(_levels(summary))
 
-    postings = texts.mapInPandas(_postings(levels, k, percent), "token long, cls long, n int, small boolean")
+    postings = texts.mapInPandas(_postings(levels, k, percent), "token long, cls long, n int, pos int").withColumn("small", _small(percent))
     lists = Window.partitionBy("token")
-    hub = F.min(F.when(F.col("small"), F.struct("n", "cls"))).over(lists)
+    # a list's hub is drawn by hash, so lists of one group have different hubs and each class meets many
+    hub = F.min(F.when(F.col("small"), F.struct(F.xxhash64("token", "cls").alias("draw"), "n", "cls"))).over(lists)
     shared = postings.withColumns({"hub": hub, "least": F.min("cls").over(lists), "most": F.max("cls").over(lists)})
-    shared = shared.where((F.col("least") < F.col("most")) & F.col("hub").isNotNull()).select("token", "cls", "n", "small", "hub")
+    shared = shared.where((F.col("least") < F.col("most")) & F.col("hub").isNotNull()).select("token", "cls", "n", "pos", "small", "hub")
     shared = written(shared, "shared-lists")
 
-    # one hub for each class: of those it may link with, the one it meets in most lists
-    met = shared.where((F.col("cls") != F.col("hub.cls")) & _sizes_fit(F.col("n"), F.col("hub.n"), percent))
-    met = met.groupBy(F.col("cls").alias("u"), F.col("hub.cls").alias("v")).agg(F.count(F.lit(1)).alias("times"))
-    hubs = _possible(met, classes, percent).groupBy("u").agg(F.max_by("v", F.struct("times", "v")).alias("v"))
+    # of the hubs that a class meets and may link with, the three that seem nearest
+    sizes = (100 * F.least("n", "hub.n") >= percent * F.greatest("n", "hub.n")) & (F.col("cls") != F.col("hub.cls"))
+    met = shared.where(sizes)
+    met = met.select(F.col("cls").alias("u"), F.col("hub.cls").alias("v")).distinct()
+    nearest = F.row_number().over(Window.partitionBy("u").orderBy("far", "v"))
+    hubs = _possible(met, classes, percent).withColumn("nearest", nearest).where(F.col("nearest") <= HUBS).select("u", "v")
     first = _linked(written(hubs, "hub-pairs"), texts, k, percent)
     known = components(first)
 
     # lists that still hold several components, and in them the pairs across components
-    part = shared.select("token", "cls", "n", "small").join(known.withColumnRenamed("node", "cls"), "cls", "left")
+    part = shared.select("token", "cls", "n", "pos", "small").join(known.withColumnRenamed("node", "cls"), "cls", "left")
     part = part.withColumn("component", F.coalesce("component", "cls"))
     mixed = part.withColumns({"least": F.min("component").over(lists), "most": F.max("component").over(lists)})
-    mixed = written(mixed.where("least < most").select("token", "cls", "n", "small", "component").distinct(), "mixed-lists")
+    mixed = written(mixed.where("least < most").select("token", "cls", "n", "pos", "small", "component").distinct(), "mixed-lists")
     x, y = mixed.where("small").alias("x"), mixed.alias("y")
     # the smaller set of a pair (of equals, the smaller name) meets the other in one of its `small` lists
     across = x.join(y, F.col("x.token") == F.col("y.token")).where(
-        (F.col("x.component") != F.col("y.component")) & ((F.col("x.n") < F.col("y.n")) | ((F.col("x.n") == F.col("y.n")) & (F.col("x.cls") < F.col("y.cls")))) & _sizes_fit(F.col("x.n"), F.col("y.n"), percent)
+        (F.col("x.component") != F.col("y.component")) & ((F.col("x.n") < F.col("y.n")) | ((F.col("x.n") == F.col("y.n")) & (F.col("x.cls") < F.col("y.cls")))) & _may_meet(F.col("x.n"), F.col("x.pos"), F.col("y.n"), F.col("y.pos"), percent)
     )
     pairs = across.select(F.col("x.cls").alias("u"), F.col("y.cls").alias("v")).distinct()
-    second = _linked(written(_possible(pairs, classes, percent), "cross-pairs"), texts, k, percent)
+    second = _linked(written(_possible(pairs, classes, percent).select("u", "v"), "cross-pairs"), texts, k, percent)
     whole = components(first.unionByName(second))
 
     # smallest id of each class, then of each component
