@@ -8,8 +8,11 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
 _written: list[tuple[SparkSession, str]] = []
 
@@ -52,6 +55,25 @@ def _clean() -> None:
             return
 
 
+def map_texts(df: DataFrame, fn: Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]], schema: str, rows: int = 400) -> DataFrame:
+    """mapInPandas, but only `rows` rows at a time become Python objects, so memory follows those and not Arrow's batches.
+
+    Integer columns arrive as nullable integers, so ids keep all their digits.
+    """
+    kind = to_arrow_schema(T.StructType.fromDDL(schema))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def small() -> Iterator[pd.DataFrame]:
+            for batch in batches:
+                for lo in range(0, batch.num_rows, rows):
+                    yield batch.slice(lo, rows).to_pandas(types_mapper={pa.int64(): pd.Int64Dtype(), pa.int32(): pd.Int32Dtype()}.get)
+
+        for out in fn(small()):
+            yield pa.RecordBatch.from_pandas(out, schema=kind, preserve_index=False)
+
+    return df.mapInArrow(run, schema)
+
+
 def gathered(df: DataFrame, update: Callable[[np.ndarray | None, pd.DataFrame], np.ndarray], merge: Callable[[np.ndarray, np.ndarray], np.ndarray], ways: int = 16) -> np.ndarray | None:
     """One array of fixed size made from all rows; None if there are no rows.
 

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bitmap, in_bitmap, text_bytes, written
+from .common import bitmap, in_bitmap, map_texts, text_bytes, written
 from .textops import ALNUM, U64, mix64, window_hashes, word_hashes
 
 WINDOW, GRAM = 13, 5
@@ -101,7 +101,7 @@ def hits(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
     shorts = sorted(r.window for r in items.where(F.col("window") < WINDOW).select("window").distinct().collect())  # at most 12
     sent = spark.sparkContext.broadcast(bitmap(items.select("fp"), bits))
     schema = "doc_id long, own long, n_words long, window int, at long, fp long, doc_words array<long>"
-    prints = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("own"), "text").mapInPandas(_doc_prints(sent, shorts), schema)
+    prints = map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("own"), "text"), _doc_prints(sent, shorts), schema)
     # a row for each document itself has a hash of its own as fp and no window, so it meets nothing and stays
     met = prints.join(items.dropDuplicates(["item_id", "window", "fp", "item_words"]), ["fp", "window"], "left")
     gram = F.when(F.col("window") == WINDOW, GRAM).otherwise(F.col("window"))

@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import bitmap, gathered, in_bitmap, written
+from .common import bitmap, gathered, in_bitmap, map_texts, written
 from .components import components
 from .textops import U64, mix64, shingle_set
 
@@ -79,7 +79,7 @@ def _summaries(k: int):
                 np.add.at(counts, (s >> U64(64 - CELLS)).astype(np.int64), 1)
             yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "text_hash": pdf["text_hash"], "n": n, "cls": cls, "bits": bits, "counts": None})
         if counts.any():
-            yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "text_hash": [0], "n": [0], "cls": [0], "bits": [None], "counts": [zlib.compress(counts.astype("<u4").tobytes(), 1)]})
+            yield pd.DataFrame({"doc_id": pd.array([None], "Int64"), "text_hash": pd.array([0], "Int64"), "n": [0], "cls": [0], "bits": [None], "counts": [zlib.compress(counts.astype("<u4").tobytes(), 1)]})
 
     return run
 
@@ -189,7 +189,7 @@ def _linked(pairs: DataFrame, texts: DataFrame, k: int, percent: int) -> DataFra
     """Those pairs (u, v) of classes that reach the similarity, written; only their sets move, once each and once a pair."""
     named = pairs.select(F.explode(F.array("u", "v")).alias("cls"))
     wanted = texts.sparkSession.sparkContext.broadcast(bitmap(named, 23))
-    body = texts.mapInPandas(_sets(wanted, k), "cls long, n int, body binary").dropDuplicates(["cls"]).select("cls", "body")
+    body = map_texts(texts, _sets(wanted, k), "cls long, n int, body binary").dropDuplicates(["cls"]).select("cls", "body")
     one = pairs.join(body.withColumnsRenamed({"cls": "u", "body": "a"}), "u")
     two = one.join(body.withColumnsRenamed({"cls": "v", "body": "b"}), "v")
     return written(two.where(_similar("a", "b", F.lit(percent))).select("u", "v"), "links")
@@ -206,12 +206,12 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame
     """
     spark = docs.sparkSession
     texts = docs.select("text")
-    summary = written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text").mapInPandas(_summaries(k), "doc_id long, text_hash long, n long, cls long, bits binary, counts binary"), "sets")
+    summary = written(map_texts(docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text"), _summaries(k), "doc_id long, text_hash long, n long, cls long, bits binary, counts binary"), "sets")
     rows = summary.where(F.col("counts").isNull()).select("doc_id", "text_hash", "n", "cls")
     classes = summary.where(F.col("bits").isNotNull()).groupBy("cls").agg(F.first("n").alias("n"), F.first("bits").alias("bits"))
     levels = spark.sparkContext.broadcast(_levels(summary))
 
-    postings = texts.mapInPandas(_postings(levels, k, percent), "token long, cls long, n int, pos int").withColumn("small", _small(percent))
+    postings = map_texts(texts, _postings(levels, k, percent), "token long, cls long, n int, pos int").withColumn("small", _small(percent))
     lists = Window.partitionBy("token")
     # a list's hub is drawn by hash, so lists of one group have different hubs and each class meets many
     hub = F.min(F.when(F.col("small"), F.struct(F.xxhash64("token", "cls").alias("draw"), "n", "cls"))).over(lists)

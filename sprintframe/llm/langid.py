@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_bytes
+from .common import map_texts, text_bytes
 from .learning import crc_mod, filtered, scored
 
 WINDOW = 192
@@ -193,7 +193,7 @@ def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, mo
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "lang": pdf["lang"], "raw": out})
 
     # per_lang * most_langs rows at most, so they may be broadcast
-    got = docs.select("doc_id", "lang", "text").join(F.broadcast(picked.distinct()), ["doc_id", "lang"]).mapInPandas(cut, "doc_id long, lang string, raw binary").toPandas()
+    got = map_texts(docs.select("doc_id", "lang", "text").join(F.broadcast(picked.distinct()), ["doc_id", "lang"]), cut, "doc_id long, lang string, raw binary").toPandas()
     got = got[got["raw"].map(len) > 0].sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
     return [bytes(r) for r in got["raw"]], got["lang"].tolist()
 

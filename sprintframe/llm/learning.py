@@ -10,6 +10,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import map_texts
+
 
 def crc_mod(n: int) -> Column:
     """crc32 of doc_id as text, modulo n; null for a null id."""
@@ -38,7 +40,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, allowed: Column, bound:
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "y": pdf["y"], "x": [featurise(t) for t in pdf["text"]]})
 
     # the sample has at most `bound` rows, so it may be broadcast
-    got = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").mapInPandas(run, f"doc_id long, y int, x {kind}").toPandas()
+    got = map_texts(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id"), run, f"doc_id long, y int, x {kind}").toPandas()
     got = got.sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
     return got["x"].tolist(), got["y"].to_numpy(np.int64), counts
 
@@ -53,7 +55,7 @@ def scored(docs: DataFrame, score: Callable[[list[str | None]], tuple], held_out
             yield pd.DataFrame({"doc_id": pdf["doc_id"].astype("Int64"), "held_out": pdf["held_out"], **dict(zip(names, out, strict=True))})
 
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce(held_out, F.lit(False)).alias("held_out"), "text")
-    return rows.mapInPandas(run, f"doc_id long, held_out boolean, {columns}")
+    return map_texts(rows, run, f"doc_id long, held_out boolean, {columns}")
 
 
 def filtered(docs: DataFrame, keep: Callable[[list[str | None]], np.ndarray]) -> DataFrame:
@@ -62,8 +64,8 @@ def filtered(docs: DataFrame, keep: Callable[[list[str | None]], np.ndarray]) ->
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             at = batch.schema.get_field_index("text")
-            for lo in range(0, batch.num_rows, 1000):
-                some = batch.slice(lo, 1000)
+            for lo in range(0, batch.num_rows, 400):
+                some = batch.slice(lo, 400)
                 yield some.filter(pa.array(np.asarray(keep(some.column(at).to_pylist()), bool)))
 
     return docs.mapInArrow(run, docs.schema)

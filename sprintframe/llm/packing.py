@@ -24,7 +24,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import map_texts, written
 
 END_ID = 2
 #: credit is kept in units of 2**-16 token
@@ -185,15 +185,13 @@ def _tokens(path: str, end_id: int):
 
         part, upto = TaskContext.get().partitionId(), {}
         for pdf in batches:
-            for lo in range(0, len(pdf), 200):
-                some = pdf.iloc[lo : lo + 200]
-                ids = [x + end for x in encoder(path).encode(some["text"].to_list())]
-                n = np.array([len(x) // 4 for x in ids], np.int64)
-                start = np.empty(len(ids), np.int64)
-                for i, (source, m) in enumerate(zip(some["source"], n, strict=True)):
-                    start[i] = upto.get(source, 0)
-                    upto[source] = start[i] + m
-                yield pd.DataFrame({"doc_id": some["doc_id"].astype("Int64").array, "source": some["source"].array, "part": np.full(len(ids), part, np.int32), "at": start, "n": n, "ids": ids})
+            ids = [x + end for x in encoder(path).encode(pdf["text"].to_list())]
+            n = np.array([len(x) // 4 for x in ids], np.int64)
+            start = np.empty(len(ids), np.int64)
+            for i, (source, m) in enumerate(zip(pdf["source"], n, strict=True)):
+                start[i] = upto.get(source, 0)
+                upto[source] = start[i] + m
+            yield pd.DataFrame({"doc_id": pdf["doc_id"], "source": pdf["source"], "part": np.full(len(ids), part, np.int32), "at": start, "n": n, "ids": ids})
 
     return run
 
@@ -249,14 +247,12 @@ def _cut(sent: object, window: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         plan = sent.value
         for pdf in batches:
-            for lo in range(0, len(pdf), 2000):
-                some = pdf.iloc[lo : lo + 2000]
-                n, ids = some["n"].to_numpy(np.int64), some["ids"].to_list()
-                row, start, length, g = pieces_of(plan, some["queue"].to_numpy(np.int64), (some["base"] + some["at"]).to_numpy(np.int64), n, window)
-                yield pd.DataFrame({
-                    "doc_id": some["doc_id"].astype("Int64").array[row], "start": start, "length": length, "ids": [ids[r][4 * s : 4 * (s + m)] for r, s, m in zip(row.tolist(), start.tolist(), length.tolist(), strict=True)],
-                    "doc_tokens": n[row], "sequence_id": g // window, "offset": g % window,
-                })
+            n, ids = pdf["n"].to_numpy(np.int64), pdf["ids"].to_list()
+            row, start, length, g = pieces_of(plan, pdf["queue"].to_numpy(np.int64), (pdf["base"] + pdf["at"]).to_numpy(np.int64), n, window)
+            yield pd.DataFrame({
+                "doc_id": pdf["doc_id"].array[row], "start": start, "length": length, "ids": [ids[r][4 * s : 4 * (s + m)] for r, s, m in zip(row.tolist(), start.tolist(), length.tolist(), strict=True)],
+                "doc_tokens": n[row], "sequence_id": g // window, "offset": g % window,
+            })
 
     return run
 
@@ -276,7 +272,7 @@ def packed(docs: DataFrame, tokenizer: str, window: int = 4096, grain: int = 256
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.coalesce(F.col("source").cast("string"), F.lit("")).alias("source"))
     schema = "doc_id long, source string, part int, at long, n long, ids binary"
     # positions count within a partition's rows of a source, so they are fixed by writing them
-    tokens = written(slim.mapInPandas(_tokens(tokenizer, end_id), schema), "pack-tokens")
+    tokens = written(map_texts(slim, _tokens(tokenizer, end_id), schema, 200), "pack-tokens")
     sums = tokens.groupBy("source", "part").agg(F.sum("n").alias("tokens"))
     by_source = sums.groupBy("source").agg(F.sum("tokens").alias("tokens"))
     own = by_source.orderBy(F.desc("tokens"), "source").limit(own_queues).select("source").collect()
@@ -295,7 +291,7 @@ def packed(docs: DataFrame, tokenizer: str, window: int = 4096, grain: int = 256
     if bases.count() <= BROADCAST_ROWS:  # else the join deals tokens out by source and part
         bases = F.broadcast(bases)
     pieces = tokens.join(bases, ["source", "part"]).select("doc_id", "queue", "base", "at", "n", "ids")
-    return pieces.mapInPandas(_cut(spark.sparkContext.broadcast(plan), window), "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")
+    return map_texts(pieces, _cut(spark.sparkContext.broadcast(plan), window), "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")
 
 
 def digest(pieces: DataFrame) -> DataFrame:
