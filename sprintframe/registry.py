@@ -2,14 +2,24 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from .catalogue import Query
+from .functions import scalar, udf
+from .operators import relational
+from .plans import methods
+from .streaming import streams
 
-from pyspark.sql import DataFrame, SparkSession
+CATALOGUES = (methods.C, relational.C, scalar.C, udf.C, streams.C)
 
 
-def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+def queries() -> dict[str, Query]:
+    out: dict[str, Query] = {}
+    for c in CATALOGUES:
+        out |= c.queries
+    return out
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    out: dict[str, str] = {}
+    for c in CATALOGUES:
+        out |= c.sql
+    return out
