@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -55,6 +57,25 @@ def _clean() -> None:
             return
 
 
+def small_batches(spark: SparkSession, rows: int = 1000, size: int = 4 << 20) -> None:
+    """Lowers the session's limits on Arrow batches to so many rows and bytes; both are runtime settings.
+
+    A batch is held by the JVM, by Arrow and by Python at once, so texts and sets
+    of some kilobytes each make the default of 10 000 rows cost hundreds of MB a task.
+    """
+    for key, most in (("maxRecordsPerBatch", rows), ("maxBytesPerBatch", size)):
+        now = spark.conf.get(f"spark.sql.execution.arrow.{key}")
+        if not now.isdigit() or not 0 < int(now) <= most:  # sizes with a unit and "no limit" count as larger
+            spark.conf.set(f"spark.sql.execution.arrow.{key}", str(most))
+
+
+def give_back() -> None:
+    """Returns freed memory to the system; workers stay between tasks and would keep it."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # only where the C library has it
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+
 def map_texts(df: DataFrame, fn: Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]], schema: str, rows: int = 400) -> DataFrame:
     """mapInPandas, but only `rows` rows at a time become Python objects, so memory follows those and not Arrow's batches.
 
@@ -70,7 +91,9 @@ def map_texts(df: DataFrame, fn: Callable[[Iterator[pd.DataFrame]], Iterator[pd.
 
         for out in fn(small()):
             yield pa.RecordBatch.from_pandas(out, schema=kind, preserve_index=False)
+        give_back()
 
+    small_batches(df.sparkSession)
     return df.mapInArrow(run, schema)
 
 

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_texts
+from .common import give_back, map_texts, small_batches
 
 
 def crc_mod(n: int) -> Column:
@@ -67,7 +67,9 @@ def filtered(docs: DataFrame, keep: Callable[[list[str | None]], np.ndarray]) ->
             for lo in range(0, batch.num_rows, 400):
                 some = batch.slice(lo, 400)
                 yield some.filter(pa.array(np.asarray(keep(some.column(at).to_pylist()), bool)))
+        give_back()
 
+    small_batches(docs.sparkSession)
     return docs.mapInArrow(run, docs.schema)
 
 
