@@ -95,7 +95,7 @@ def _range(key: Column, los: Column) -> Column:
 def judge(pages: DataFrame, rules: DataFrame, default: str = "allow", ranges: int = 128, per_range: int = 32) -> DataFrame:
     """page_id, host, path, rule, verdict for every row of pages.
 
-    The longest fitting rule decides (by characters; then the longer host key);
+    The longest fitting rule decides (by characters of host and path; then the longer host);
     without one, rule is null and verdict the default.  Null or odd urls have
     empty host and path and fit no rule with a host.  Repeated rows stay
     repeated; an empty table, or no rules, is fine; other columns are left out.
@@ -126,7 +126,7 @@ def judge(pages: DataFrame, rules: DataFrame, default: str = "allow", ranges: in
     stack = F.last("open", ignorenulls=True).over(order)
     live = F.get(F.filter(stack, lambda r: F.col("key").startswith(r["key"])), F.lit(0))
     hits = swept.withColumn("hit", live).where(F.col("kind") == 1)
-    rank = F.when(F.col("hit").isNotNull(), F.struct(F.char_length("hit.rule").alias("n"), F.col("hit.length").alias("l"), F.col("hit.rule").alias("rule"), F.col("hit.verdict").alias("verdict")))
+    rank = F.when(F.col("hit").isNotNull(), F.struct(F.col("hit.length").alias("n"), F.instr("hit.key", SEP).alias("host"), F.col("hit.rule").alias("rule"), F.col("hit.verdict").alias("verdict")))
     best = hits.groupBy("page_id", "u", "host", "path").agg(F.max(rank).alias("best"), F.max("copies").alias("copies"))
     return best.select(
         "page_id", "host", "path", F.col("best.rule").alias("rule"), F.coalesce("best.verdict", F.lit(default)).alias("verdict"),
