@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
+from .bench import workloads
 from .catalogue import Query
 from .functions import scalar, udf
 from .operators import relational
 from .plans import methods
 from .streaming import streams
 
-CATALOGUES = (methods.C, relational.C, scalar.C, udf.C, streams.C)
+CATALOGUES = (methods.C, workloads.C, relational.C, scalar.C, udf.C, streams.C)
 
 
 def queries() -> dict[str, Query]:
