@@ -46,6 +46,11 @@ def written(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def broadcast_if_small(df: DataFrame, rows: int = 500_000) -> DataFrame:
+    """A table of a few numbers a row, for one side of a join: broadcast up to so many rows, else as it is."""
+    return F.broadcast(df) if df.count() <= rows else df
+
+
 def _clean() -> None:
     for spark, path in _written:
         if spark.sparkContext._jsc is None or spark.sparkContext._gateway is None:

@@ -20,7 +20,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bitmap, in_bitmap, map_texts, text_bytes, written
+from .common import bitmap, broadcast_if_small, in_bitmap, map_texts, text_bytes, written
 from .textops import ALNUM, U64, mix64, window_hashes, word_hashes
 
 WINDOW, GRAM = 13, 5
@@ -151,4 +151,4 @@ def decontaminated(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFra
 def clean(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
     """The rows of docs, with all their columns, that decontaminated() does not call contaminated."""
     bad = written(by_text(docs, bench, bits).where("contaminated").select(F.col("doc_id").alias("_id"), F.col("own").alias("_own")), "contaminated")
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_id"]) & (F.xxhash64(docs["text"]) == bad["_own"]), "left_anti")
+    return docs.join(broadcast_if_small(bad), docs["doc_id"].eqNullSafe(bad["_id"]) & (F.xxhash64(docs["text"]) == bad["_own"]), "left_anti")

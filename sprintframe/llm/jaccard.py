@@ -29,7 +29,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import bitmap, gathered, in_bitmap, map_texts, written
+from .common import bitmap, broadcast_if_small, gathered, in_bitmap, map_texts, written
 from .components import components
 from .textops import U64, mix64, shingle_set
 
@@ -68,7 +68,7 @@ def _summaries(k: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         import zlib
 
-        counts = np.zeros(1 << CELLS, np.int64)
+        counts = np.zeros(1 << CELLS, np.int32)
         for pdf in batches:
             n, cls, bits = np.zeros(len(pdf), np.int64), np.zeros(len(pdf), np.int64), []
             for i, text in enumerate(pdf["text"]):
@@ -269,7 +269,7 @@ def one_of_each(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     twice = written(ranked.where("key = best and same > 1").select("key.doc_id", "key.text_hash"), "repeated")
     text_hash = F.xxhash64(docs["text"])
     same = lambda t: docs["doc_id"].eqNullSafe(t["doc_id"]) & (text_hash == t["text_hash"])
-    left = docs.join(gone, same(gone), "left_anti")
+    left = docs.join(broadcast_if_small(gone), same(gone), "left_anti")
     if twice.isEmpty():
         return left
     again = docs.join(twice, same(twice), "left_semi").dropDuplicates(["doc_id", "text"])
