@@ -54,6 +54,13 @@ class PartitionPlan:
             return sampling.regular_pivots(df, p, self.placement)
         return sampling.weighted_pivots(df, p, self.endpoints, self.weights)
 
+    def central(self, servers: int) -> bool:
+        """Whether one place sorts all pivots."""
+        return self.levels == 1 or servers <= self.factor
+
+    def pivot_count(self, servers: int) -> int:
+        return servers * ((self.per_home or max(2, self.oversample * servers)) + (self.endpoints == "added"))
+
     def splitters(self, df: DataFrame, servers: int) -> DataFrame:
         pivots = self.pivots(df, servers)
         return hierarchical(pivots, servers, self.factor, self.levels, self.rule)

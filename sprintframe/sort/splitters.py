@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from bisect import bisect_right
+from bisect import bisect_left, bisect_right
+from itertools import accumulate
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Row, Window
@@ -53,6 +54,27 @@ def ranked_by(pivots: DataFrame, rule: str, part: tuple[str, ...] = (), offset:
     return pivots.withColumn("upto", run if offset is None else run + offset).withColumn("total", whole)
 
 
+def _low(key: object) -> tuple:
+    """A sort key with the engine's order: nulls first, NaN last, structs field by field."""
+    if key is None:
+        return (0, 0)
+    if isinstance(key, float) and key != key:
+        return (2, 0)
+    return (1, tuple(map(_low, key))) if isinstance(key, tuple) else (1, key)
+
+
+def picked_centrally(pivots: DataFrame, servers: int, rule: str) -> list[tuple]:
+    """The M - 1 splitters, with the pivots sorted on the driver; the caller bounds their number."""
+    rows = sorted(pivots.select(*ORDER, "w2").collect(), key=lambda r: (_low(r.key), r.rid, _low(r.home), r.j))
+    if not rows:
+        return []
+    if rule == "counted":
+        return [(r.key, r.rid) for r in (rows[max(i * len(rows) // servers, 1) - 1] for i in range(1, servers) if i * len(rows) // servers >= 1)]
+    upto = list(accumulate(r.w2 for r in rows))
+    # the first pivot at which the weight reaches i W / M, in whole numbers
+    return [(r.key, r.rid) for r in (rows[bisect_left(upto, -(-i * upto[-1] // servers))] for i in range(1, servers))]
+
+
 def collected(splitters: DataFrame) -> list[tuple]:
     """The M - 1 splitters in order, on the driver."""
     return [(r.key, r.rid) for r in sorted(splitters.collect(), key=lambda r: r.idx)]

@@ -6,16 +6,30 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import exchange, localsort, splitters
-from .partition import PartitionPlan
+from .partition import PartitionPlan, hierarchical
 
 #: splitters up to which an expression tree is compiled
 TREE_LIMIT = 1000
+#: pivots that a central plan may bring to the driver
+CENTRAL_LIMIT = 200_000
 
 
 def boundaries(df: DataFrame, servers: int, plan: PartitionPlan) -> list[tuple]:
-    """The M - 1 splitters; found from keys alone, before records move."""
-    slim = df.select("key", "rid", "home")
-    return splitters.collected(plan.splitters(slim, servers)) if servers > 1 else []
+    """The M - 1 splitters; found from keys alone, before records move.
+
+    A central plan sorts its pivots on the driver, up to CENTRAL_LIMIT of them;
+    other plans read their pivots several times, so those are kept meanwhile.
+    """
+    if servers < 2:
+        return []
+    pivots = plan.pivots(df.select("key", "rid", "home"), servers)
+    if plan.central(servers) and plan.pivot_count(servers) <= CENTRAL_LIMIT:
+        return splitters.picked_centrally(pivots, servers, plan.rule)
+    pivots = pivots.persist()
+    try:
+        return splitters.collected(hierarchical(pivots, servers, plan.factor, plan.levels, plan.rule))
+    finally:
+        pivots.unpersist()
 
 
 def bucketed(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), ties: str = "split", cuts: list[tuple] | None = None) -> DataFrame:

@@ -40,6 +40,12 @@ def event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.readStream.schema(EVENTS).option("pathGlobFilter", "events.parquet").parquet(sf_dir).withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def rate_stream(spark: SparkSession, rows_per_second: int, servers: int) -> DataFrame:
+    """An endless stream of made-up records, for trying sinks and budgets."""
+    source = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    return source.select(md5_key(F.col("value")).alias("key"), F.col("value").alias("rid"), (F.col("value") % servers).cast("int").alias("home"))
+
+
 def records(spark: SparkSession, n: int, servers: int, dist: str = "uniform", seed: int = 0) -> DataFrame:
     """n sort records: 10 characters of key, 90 of value, rid, home."""
     salted = F.concat(F.lit(f"{seed}:"), F.col("id").cast("string"))

@@ -80,3 +80,16 @@ def test_grouped_total_of_nothing(spark):
         assert queries.grouped_total(df, "k", F.col("v"), plan).count() == 0
     for plan in ("hash", "gather_all", "range"):
         assert queries.topk_frequency(df, F.col("k"), plan=plan).count() == 0
+
+
+def test_rate_stream_is_endless(spark):
+    from sprintframe.sources import tables
+
+    s = tables.rate_stream(spark, 5, 4)
+    assert s.isStreaming and s.columns == ["key", "rid", "home"]
+
+
+def test_presets_are_complete():
+    from sprintframe.session import PRESETS
+
+    assert set(PRESETS) == {"test", "bench", "large"} and all(isinstance(v, str) for p in PRESETS.values() for v in p.values())

@@ -51,6 +51,7 @@ def test_levels_agree(spark, rule, seed):
     df = frame(spark, [rng.randint(0, 200) for _ in range(n)], [rng.randrange(m) for _ in range(n)])
     pivots = PartitionPlan(rule=rule, oversample=s).pivots(df, m).persist()
     flat = sorted(map(tuple, partition.flat(pivots, m, rule).collect()))
+    assert splitters.picked_centrally(pivots, m, rule) == [(k, i) for _, k, i in flat]
     for levels in (2, 3, "auto"):
         assert sorted(map(tuple, partition.hierarchical(pivots, m, r, levels, rule).collect())) == flat
     pivots.unpersist()
