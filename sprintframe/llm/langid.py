@@ -15,7 +15,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import map_texts, text_bytes
@@ -175,13 +175,10 @@ def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, mo
     picked first, then only those rows' bytes move.
     """
     known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & allowed).select("doc_id", "lang")
-    counts = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(most_langs).collect()
-    if not counts:
-        return [], []
-    picked = None
-    for r in counts:
-        rows = known.where(F.col("lang") == r.lang).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_lang)
-        picked = rows if picked is None else picked.unionByName(rows)
+    frequent = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(most_langs).select("lang")
+    # each task passes on per_lang rows a language at most, so a frequent language fills no task
+    place = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
+    picked = known.join(F.broadcast(frequent), "lang").withColumn("place", place).where(F.col("place") <= per_lang).drop("place").distinct()
 
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
@@ -193,7 +190,9 @@ def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, mo
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "lang": pdf["lang"], "raw": out})
 
     # per_lang * most_langs rows at most, so they may be broadcast
-    got = map_texts(docs.select("doc_id", "lang", "text").join(F.broadcast(picked.distinct()), ["doc_id", "lang"]), cut, "doc_id long, lang string, raw binary").toPandas()
+    got = map_texts(docs.select("doc_id", "lang", "text").join(F.broadcast(picked), ["doc_id", "lang"]), cut, "doc_id long, lang string, raw binary").toPandas()
+    if got.empty:
+        return [], []
     got = got[got["raw"].map(len) > 0].sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
     return [bytes(r) for r in got["raw"]], got["lang"].tolist()
 
