@@ -22,7 +22,7 @@ from ..plans import methods
 from ..plans import queries as reference
 from ..sort import baselines, exchange, records, splitters, splittersort
 from ..sort.partition import PartitionPlan, hierarchical
-from ..sources import sinks
+from ..sources import sinks, tables
 
 C = Catalogue()
 Row = tuple[str, str, int, int, int, int, str, float]
@@ -65,6 +65,35 @@ def sort_budget(spark: SparkSession, sf_dir: str, servers: list[int], sizes: lis
     return measures.best_under_budget(times, list(budgets))
 
 
+def generated_budgets(spark: SparkSession, totals: dict[str, list[int]], servers: int, runs: int = 1, budgets: list[float] = (1e6, 1e7)) -> DataFrame:
+    """(workload, budget, records, servers): the largest made-up input of each workload within each budget.
+
+    Inputs are held in memory, as the published runs do: "sort" (100-byte records,
+    central splitters), "q1" (5 groups), "q2" (1 000 keys, top 10).  Sizes of a
+    workload are tried in order until one exceeds the largest budget.
+    """
+    rows: list[Row] = []
+    for name, sizes in totals.items():
+        for n in sizes:
+            if name == "sort":
+                df = tables.records(spark, n, servers).repartition(servers)
+                make = lambda df: splittersort.sort(df, servers, PartitionPlan(levels=1))
+            elif name == "q1":
+                df = spark.range(n, numPartitions=servers).select((F.col("id") % 5).alias("k"), (F.col("id") % 1000).alias("v"))
+                make = lambda df: reference.grouped_total(df, "k", F.col("v"))
+            else:
+                df = spark.range(n, numPartitions=servers).select((F.hash("id") % 1000).alias("k"))
+                make = lambda df: reference.topk_frequency(df, F.col("k"))
+            df = df.persist()
+            df.count()
+            best = min(timed(lambda make=make, df=df: sinks.noop(make(df))) for _ in range(runs + 1))
+            rows.append((name, "generated", servers, n // servers, 0, 0, "total", best))
+            df.unpersist(True)
+            if best > max(budgets):
+                break
+    return measures.best_under_budget(measures.median_time(log(spark, rows)), list(budgets))
+
+
 def sort_curve(spark: SparkSession, sf_dir: str, servers: list[int], sizes: list[int], runs: int) -> DataFrame:
     """The log of sorts over servers and records a server."""
     return _sort_runs(spark, sf_dir, servers, sizes, runs, {"two_level": lambda df, m: splittersort.sort(df, m, PartitionPlan(factor=4))})
@@ -243,6 +272,11 @@ def _(spark, d):
     return sort_budget(spark, d, [4, 8], [500, 1000], 1)
 
 
+@C.add("bench_generated_budgets")
+def _(spark, d):
+    return generated_budgets(spark, {"sort": [20_000], "q1": [100_000], "q2": [100_000]}, 4)
+
+
 @C.add("bench_sort_phases")
 def _(spark, d):
     return measures.phase_breakdown(sort_phases(spark, d, [8], 1000, 1))

@@ -108,6 +108,17 @@ def global_ranks(ranks: DataFrame) -> DataFrame:
     return ranks.groupBy("to_sorter").agg(F.sum("w2_before").alias("rank"), F.sum("n_before").alias("n_rank"))
 
 
+def range_ranks(sent: DataFrame, rule: str) -> DataFrame:
+    """(dest, rank, _total): what lies below each range, and in all.
+
+    The sums of local ranks, without telling senders apart: each task sends one
+    sum a range, and their prefix sums run over one row a range.
+    """
+    sums = sent.groupBy("dest").agg(F.sum(splitters.weight(rule)).alias("_sum"))
+    before = Window.orderBy("dest").rowsBetween(Window.unboundedPreceding, -1)
+    return sums.select("dest", F.coalesce(F.sum("_sum").over(before), F.lit(0).cast("long")).alias("rank"), F.sum("_sum").over(Window.partitionBy()).alias("_total"))
+
+
 def hierarchical(pivots: DataFrame, servers: int, factor: int = 10, levels: int | str = 2, rule: str = "weighted") -> DataFrame:
     """(idx, key, rid): the flat method's splitters, found over `levels` levels."""
     deep = 99 if levels == "auto" else int(levels)
@@ -116,8 +127,5 @@ def hierarchical(pivots: DataFrame, servers: int, factor: int = 10, levels: int
     sorters = -(-servers // factor)
     cuts = hierarchical(level_pivots(pivots, factor, servers, rule), sorters, factor, deep - 1, rule)
     sent = dealt(pivots, cuts, factor)
-    ranks = global_ranks(local_ranks(sent)).withColumnRenamed("to_sorter", "dest")
-    total = pivots.agg(F.sum(splitters.weight(rule)).alias("_total"))
-    offset = F.col("rank") if rule == "weighted" else F.col("n_rank")
-    placed = sent.join(F.broadcast(ranks), "dest").join(F.broadcast(total))
-    return splitters.RULES[rule](splitters.ranked_by(placed, rule, ("dest",), offset, F.col("_total")), servers)
+    placed = sent.join(F.broadcast(range_ranks(sent, rule)), "dest")
+    return splitters.RULES[rule](splitters.ranked_by(placed, rule, ("dest",), F.col("rank"), F.col("_total")), servers)

@@ -142,3 +142,18 @@ def test_histogram_probes(spark):
 
 def test_topology():
     assert [topology.levels(m, 10) for m in (1, 10, 11, 100, 101, 1000)] == [1, 1, 2, 2, 3, 3]
+
+
+def test_ranks_of_ranges_are_sums_of_local_ranks(spark):
+    rng = random.Random(8)
+    df = frame(spark, [rng.randrange(500) for _ in range(300)], [i % 12 for i in range(300)])
+    pivots = PartitionPlan().pivots(df, 12)
+    sent = partition.dealt(pivots, partition.flat(partition.level_pivots(pivots, 4, 12, "weighted"), 3), 4)
+    ranks = partition.local_ranks(sent)
+    want = {r.to_sorter: (r["rank"], r.n_rank) for r in partition.global_ranks(ranks).collect()}
+    got = {r.dest: r["rank"] for r in partition.range_ranks(sent, "weighted").collect()}
+    assert got == {k: v[0] for k, v in want.items()}
+    assert {r.dest: r["rank"] for r in partition.range_ranks(sent, "counted").collect()} == {k: v[1] for k, v in want.items()}
+    # and both count the smaller pivots
+    rows = sent.collect()
+    assert got == {d: sum(r.w2 for r in rows if r.dest < d) for d in got}
