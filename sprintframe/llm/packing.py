@@ -42,6 +42,7 @@ def public_vocabulary(name: str = "word_bpe_49k.json") -> str:
 
 #: Texts that the fast path takes: white space and printable characters of the first 256 code points.
 NARROW = re.compile("[\t-\r -~\xa1-\xff]*")
+BLANK = re.compile("[ \n]")
 SPACE, LETTER, NUMBER, OTHER = range(4)
 
 
@@ -156,6 +157,19 @@ class Encoder:
         return [ids[x:y] for x, y in zip([0, *stops], stops)]
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
+        """Ids of each text.  A very long one is cut at blanks, which no token spans, so memory does not follow it."""
+        out = []
+        for text in texts:
+            if isinstance(text, str) and len(text) > LONG and not any(s in text for s in self.specials):
+                out.append(b"".join(self._some([x])[0] for x in _cut_at_blanks(text)))
+            else:
+                out.append(None)
+        rest = [i for i, x in enumerate(out) if x is None]
+        for i, ids in zip(rest, self._some([texts[i] for i in rest]), strict=True):
+            out[i] = ids
+        return out
+
+    def _some(self, texts: list[str | None]) -> list[bytes]:
         fast, slow = [], []
         for i, t in enumerate(texts):
             if isinstance(t, str) and t:
@@ -167,6 +181,21 @@ class Encoder:
         return out
 
 
+#: characters that are encoded at once
+LONG = 1 << 19
+
+
+def _cut_at_blanks(text: str) -> Iterator[str]:
+    at = 0
+    while len(text) - at > LONG:
+        found = BLANK.search(text, at + LONG)
+        if not found:
+            break
+        yield text[at : found.start()]
+        at = found.start()
+    yield text[at:]
+
+
 _encoders: dict[str, Encoder] = {}
 
 

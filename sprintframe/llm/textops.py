@@ -11,6 +11,8 @@ machine; different words collide with a chance of about 2**-64.
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 
 U64 = np.uint64
@@ -72,8 +74,37 @@ def word_spans(raw: bytes, kind: Alphabet) -> tuple[np.ndarray, np.ndarray, np.n
     return b, edges[0::2], edges[1::2]
 
 
+#: bytes that are worked on at once; longer texts go piece by piece, so memory does not follow them
+PIECE = 1 << 19
+
+
+def pieces(raw: bytes, kind: Alphabet) -> Iterator[bytes]:
+    """raw in pieces of about PIECE bytes, cut where no word is cut; a longer word makes a longer piece."""
+    at = 0
+    while len(raw) - at > PIECE:
+        end = at + PIECE
+        while True:
+            outside = np.flatnonzero(~kind.member[np.frombuffer(raw, np.uint8, min(4096, len(raw) - end), end)])
+            if len(outside):
+                end += int(outside[0])
+                break
+            end += 4096
+            if end >= len(raw):
+                end = len(raw)
+                break
+        yield raw[at:end]
+        at = end
+    yield raw[at:]
+
+
 def word_hashes(raw: bytes, kind: Alphabet) -> np.ndarray:
     """64-bit hash of each word of raw, in order."""
+    if len(raw) <= PIECE:
+        return _word_hashes(raw, kind)
+    return np.concatenate([_word_hashes(x, kind) for x in pieces(raw, kind)])
+
+
+def _word_hashes(raw: bytes, kind: Alphabet) -> np.ndarray:
     b, starts, ends = word_spans(raw, kind)
     if not len(starts):
         return np.empty(0, U64)

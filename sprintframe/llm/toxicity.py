@@ -9,20 +9,25 @@ count for more than its two terms do.
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import text_bytes
 from .learning import crc_mod, labelled_sample, scored, sigmoid
-from .textops import ALNUM, U64, mix64, powers, word_spans
+from .textops import ALNUM, U64, mix64, pieces, powers, word_spans
 
 CELLS = 20
 
 
 def terms(text: str | None) -> np.ndarray:
     """Sorted distinct cells of a text's terms."""
-    raw = text_bytes(text)
+    return reduce(np.union1d, (_terms(x) for x in pieces(text_bytes(text), ALNUM)))
+
+
+def _terms(raw: bytes) -> np.ndarray:
     b, starts, ends = word_spans(raw, ALNUM)
     if not len(starts):
         return np.empty(0, np.int64)

@@ -57,6 +57,18 @@ def test_shingles_of_short_texts():
     assert textops.shingle_set("A b").tolist() == textops.shingle_set("a B").tolist()
 
 
+def test_long_texts_piece_by_piece(monkeypatch):
+    rng = random.Random(8)
+    text = "".join(rng.choice("ab é.\n中") for _ in range(4000)) + "x" * 9000 + " end"
+    raw = text.encode()
+    whole = [textops.word_hashes(raw, k).tolist() for k in (textops.ALNUM, textops.BLANK_SEPARATED)], toxicity.terms(text).tolist(), packing.encoder(packing.public_vocabulary()).encode([text])
+    monkeypatch.setattr(textops, "PIECE", 97)
+    monkeypatch.setattr(packing, "LONG", 113)
+    assert b"".join(textops.pieces(raw, textops.ALNUM)) == raw and "".join(packing._cut_at_blanks(text)) == text
+    parts = [textops.word_hashes(raw, k).tolist() for k in (textops.ALNUM, textops.BLANK_SEPARATED)], toxicity.terms(text).tolist(), packing.encoder(packing.public_vocabulary()).encode([text])
+    assert parts == whole
+
+
 # ---- 1 url filter -------------------------------------------------------------------------------------------------
 
 
