@@ -4,7 +4,9 @@ Terms are words (lower-cased letters, digits and all beyond ASCII) and their
 first 4 and 5 bytes, each hashed into 2**20 cells; a document is the set of its
 terms.  The score is a logistic function of a bias, a weight for each term, and
 the inner product of the factor vectors of each pair of terms, so a pair can
-count for more than its two terms do.
+count for more than its two terms do.  Every term of the learning documents has
+a weight and factors; the less its share differs between the labels, in standard
+errors, the more the L2 decay holds them near 0.
 """
 
 from __future__ import annotations
@@ -43,7 +45,7 @@ def _terms(raw: bytes) -> np.ndarray:
 
 
 class FactorizationMachine:
-    """Weights of the cells that tell the labels apart in training; every other cell counts nothing."""
+    """Weights of all cells met in training; a cell never met counts nothing."""
 
     def __init__(self, cells: np.ndarray, weights: np.ndarray, factors: np.ndarray, bias: float) -> None:
         self.weights, self.factors, self.bias = weights, factors, bias
@@ -58,53 +60,64 @@ class FactorizationMachine:
         return float(self.bias + self.weights[i].sum() + 0.5 * (s @ s - (v * v).sum()))
 
 
-def telling(docs: list[np.ndarray], y: np.ndarray, least: int = 3, sigmas: float = 4.5) -> np.ndarray:
-    """Cells whose share of documents differs between the labels by so many standard errors."""
+def trust(docs: list[np.ndarray], y: np.ndarray, even: float = 3.5, power: float = 16) -> tuple[np.ndarray, np.ndarray]:
+    """All cells of the documents, and how far each may move: z**power / (z**power + even**power) for a share that differs between the labels by z standard errors."""
     n1, n0 = int((y == 1).sum()), int((y == 0).sum())
-    if not n1 or not n0:
-        return np.empty(0, np.int64)
     df1, df0 = (np.bincount(np.concatenate([d for d, z in zip(docs, y, strict=True) if z == k] or [np.empty(0, np.int64)]), minlength=1 << CELLS) for k in (1, 0))
+    cells = np.flatnonzero(df1 + df0)
+    if not n1 or not n0:
+        return cells, np.zeros(len(cells))
+    df1, df0 = df1[cells], df0[cells]
     share = (df1 + df0) / (n1 + n0)
-    error = np.sqrt(share * (1 - share) * (1 / n1 + 1 / n0))
-    return np.flatnonzero((df1 + df0 >= least) & (np.abs(df1 / n1 - df0 / n0) >= sigmas * error) & (error > 0))
+    variance = share * (1 - share) * (1 / n1 + 1 / n0)
+    gap = np.abs(df1 / n1 - df0 / n0)
+    z = np.divide(gap, np.sqrt(variance), out=np.zeros(len(cells)), where=variance > 0) ** power
+    return cells, z / (z + even**power)
 
 
 def train(docs: list[np.ndarray], y: np.ndarray, prior: float, rank: int = 4, epochs: int = 40, rate: float = 0.1, decay: float = 2e-3, seed: int = 0) -> FactorizationMachine:
-    """Fits by Adagrad over minibatches; prior: share of label 1 among all labelled documents, for the bias."""
-    cells = telling(docs, y)
-    slot = np.full(1 << CELLS, -1)
+    """Fits by Adagrad over minibatches; prior: share of label 1 among all labelled documents, for the bias.
+
+    What is fitted and decayed are weights and factors before they are scaled by trust().
+    """
+    cells, scale = trust(docs, y)
+    slot = np.zeros(1 << CELLS, np.int64)
     slot[cells] = np.arange(len(cells))
-    rows = [s[s >= 0] for s in (slot[d] for d in docs)]
+    rows = [slot[d] for d in docs]
     rng = np.random.default_rng(seed)
-    w, v, b = np.zeros(len(cells)), rng.normal(0, 0.01, (len(cells), rank)), 0.0
-    gw, gv, gb = np.full(len(cells), 1e-2), np.full((len(cells), rank), 1e-1), 1e-2
+    w, v, b = np.zeros(len(cells)), rng.normal(0, 0.01, (rank, len(cells))), 0.0
+    gw, gv, gb = np.full(len(cells), 1e-2), np.full((rank, len(cells)), 1e-1), 1e-2
+    met, place = np.zeros(len(cells), bool), np.zeros(len(cells), np.int64)
     for _ in range(epochs if len(rows) else 0):
         order = rng.permutation(len(rows))
         for lo in range(0, len(order), 64):
             pick = order[lo : lo + 64]
             lens = np.array([len(rows[i]) for i in pick])
-            ids = np.concatenate([rows[i] for i in pick]).astype(np.int64)
+            ids = np.concatenate([rows[i] for i in pick])
             doc = np.repeat(np.arange(len(pick)), lens)
-            vi = v[ids]
-            s = np.zeros((len(pick), rank))
-            np.add.at(s, doc, vi)
-            z = b + np.bincount(doc, w[ids], len(pick)) + 0.5 * ((s * s).sum(1) - np.bincount(doc, (vi * vi).sum(1), len(pick)))
+            met[ids] = True
+            seen = np.flatnonzero(met)
+            met[seen] = False
+            place[seen] = np.arange(len(seen))
+            back = place[ids]
+            k, ws, vs = scale[seen], w[seen], v[:, seen]
+            wi, vi = k * ws, k * vs
+            s = np.stack([np.bincount(doc, f[back], len(pick)) for f in vi])
+            z = b + np.bincount(doc, (wi - 0.5 * (vi * vi).sum(0))[back], len(pick)) + 0.5 * (s * s).sum(0)
             err = (sigmoid(z) - y[pick]) / len(pick)
-            seen, back = np.unique(ids, return_inverse=True)
-            dw = np.bincount(back, err[doc], len(seen)) + decay / 64 * w[seen]
-            dv = np.zeros((len(seen), rank))
-            np.add.at(dv, back, err[doc, None] * (s[doc] - vi))
-            dv += decay / 64 * v[seen]
+            down = np.bincount(back, err[doc], len(seen))
+            dw = k * down + decay / 64 * ws
+            dv = k * (np.stack([np.bincount(back, f[doc], len(seen)) for f in err * s]) - down * vi) + decay / 64 * vs
             gw[seen] += dw * dw
-            gv[seen] += dv * dv
-            w[seen] -= rate * dw / np.sqrt(gw[seen])
-            v[seen] -= rate * 0.3 * dv / np.sqrt(gv[seen])
+            gv[:, seen] += dv * dv
+            w[seen] = ws - rate * dw / np.sqrt(gw[seen])
+            v[:, seen] = vs - rate * 0.3 * dv / np.sqrt(gv[:, seen])
             db = err.sum()
             gb += db * db
             b -= rate * db / np.sqrt(gb)
     if len(y) and 0 < y.mean() < 1 and 0 < prior < 1:
         b += np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean()))
-    return FactorizationMachine(cells, w, v, float(b))
+    return FactorizationMachine(cells, scale * w, (scale * v).T.copy(), float(b))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, bound: int = 6000, threshold: float = 0.5) -> DataFrame:

@@ -302,6 +302,19 @@ def test_machine_learns_pairs():
     assert np.mean(np.array(p) == np.array(y, bool)) > 0.97
 
 
+def test_machine_learns_rare_terms():
+    """Terms of 5 to 20 of 3 000 toxic and of no clean documents all raise the score; 20 are enough to say toxic where nothing else does."""
+    rng = np.random.default_rng(0)
+    rare = {200 + k: k for k in (5, 8, 12, 20)}
+    marks = [c for c, k in rare.items() for _ in range(k)]
+    docs = [np.unique(np.r_[marks[i] if i < len(marks) else 9, rng.integers(100, 140, 6)]) for i in range(3000)]
+    docs += [np.unique(rng.integers(100, 140, 6)) for _ in range(3000)]
+    model = toxicity.train(docs, np.repeat([1, 0], 3000), 0.5)
+    plain = np.arange(100, 106)
+    assert all(model.logit(np.r_[plain, c]) > model.logit(plain) for c in rare)
+    assert model.logit(np.r_[plain, 220]) > 0 > model.logit(plain)
+
+
 # ---- 5 chat -------------------------------------------------------------------------------------------------------
 
 
