@@ -226,19 +226,29 @@ def _tokens(path: str, end_id: int):
 
 
 def schedule(totals: list[int], window: int, grain: int, weights: list[float] | None = None) -> dict[str, np.ndarray]:
-    """Credit a round and first credit of each queue, in units; weights: target proportions, by default those of the totals."""
+    """Tier, credit a round and first credit of each queue, in units; weights: target proportions, by default those of the totals.
+
+    Queues without a weight are the second tier: they follow when the first is
+    handed over, in the proportions of their totals.
+    """
     n = np.array(totals, np.int64)
     share = np.array(totals if weights is None else weights, np.float64)
-    share = share / share.sum() if share.sum() > 0 else np.full(len(n), 1 / max(1, len(n)))
+    tier = (share <= 0).astype(np.int64)
+    share = np.where(tier, n, share)
+    for k in (0, 1):
+        share[tier == k] /= max(share[tier == k].sum(), 1e-300)
     credit = np.maximum(1, np.floor(share * window * UNIT)).astype(np.int64)
     # first credits are spread over a grain, so that queues of equal share do not all pay out in the same round
     first = np.floor(np.modf(np.arange(len(n)) * 0.6180339887498949)[0] * grain * UNIT).astype(np.int64)
-    return {"n": n, "credit": credit, "first": first, "grain": np.int64(grain)}
+    return {"n": n, "tier": tier, "credit": credit, "first": first, "grain": np.int64(grain)}
 
 
 def handed(plan: dict[str, np.ndarray], rounds: np.ndarray) -> np.ndarray:
     """Tokens that each queue (columns) has handed over after so many rounds (rows)."""
-    grains = (rounds[:, None] * plan["credit"] + plan["first"]) // (plan["grain"] * UNIT)
+    unit = plan["grain"] * UNIT
+    # no queue earns beyond its last round, so products stay near its own tokens
+    done = -(-(-(-plan["n"] // plan["grain"]) * unit) // plan["credit"])
+    grains = (np.minimum(rounds[:, None], done) * plan["credit"] + plan["first"]) // unit
     return np.minimum(plan["n"], grains * plan["grain"])
 
 
@@ -248,19 +258,29 @@ def stream_positions(plan: dict[str, np.ndarray], queue: np.ndarray, x: np.ndarr
     r = np.maximum(0, -(-need // plan["credit"][queue]) - 1)
     before, after = handed(plan, r), handed(plan, r + 1)
     own = before[np.arange(len(x)), queue]
+    ahead = plan["tier"] - plan["tier"][queue][:, None]
+    before, after = (np.where(ahead == 0, h, np.where(ahead < 0, plan["n"], 0)) for h in (before, after))
     earlier = np.arange(len(plan["n"])) < queue[:, None]
     return before.sum(1) + ((after - before) * earlier).sum(1) + x - own
 
 
-def pieces_of(plan: dict[str, np.ndarray], queue: np.ndarray, x0: np.ndarray, n: np.ndarray, window: int) -> tuple[np.ndarray, ...]:
-    """Row number, start, length and stream position of the pieces of documents that begin at x0 and have n > 0 tokens."""
-    grain = int(plan["grain"])
+def grains_of(x0: np.ndarray, n: np.ndarray, grain: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row number, first position and end of the parts, grain by grain, of documents that begin at x0 and have n > 0 tokens."""
     first, last = x0 // grain, (x0 + n - 1) // grain
     many = last - first + 1
     row = np.repeat(np.arange(len(n)), many)
     j = np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many) + first[row]
-    lo, hi = np.maximum(j * grain, x0[row]), np.minimum((j + 1) * grain, (x0 + n)[row])
-    g = stream_positions(plan, queue[row], lo)
+    return row, np.maximum(j * grain, x0[row]), np.minimum((j + 1) * grain, (x0 + n)[row])
+
+
+def pieces_of(plan: dict[str, np.ndarray], queue: np.ndarray, x0: np.ndarray, n: np.ndarray, window: int) -> tuple[np.ndarray, ...]:
+    """Row number, start, length and stream position of the pieces of documents that begin at x0 and have n > 0 tokens."""
+    row, lo, hi = grains_of(x0, n, int(plan["grain"]))
+    return cut_at_windows(row, lo, hi, stream_positions(plan, queue[row], lo), x0, window)
+
+
+def cut_at_windows(row: np.ndarray, lo: np.ndarray, hi: np.ndarray, g: np.ndarray, x0: np.ndarray, window: int) -> tuple[np.ndarray, ...]:
+    """The pieces of parts lo..hi whose places in the stream are g."""
     # grains that follow each other in the stream are one run; runs are then cut at windows
     fresh = np.r_[True, (row[1:] != row[:-1]) | (g[1:] != g[:-1] + (hi - lo)[:-1])]
     at = np.flatnonzero(fresh)
@@ -272,12 +292,18 @@ def pieces_of(plan: dict[str, np.ndarray], queue: np.ndarray, x0: np.ndarray, n:
     return row[piece], start[piece] + a - g[piece], b - a, a
 
 
-def _cut(sent: object, window: int):
+def _cut(sent: object | None, window: int, grain: int):
+    """Cuts by the plan sent to the tasks, or without one by the places of a document's grains in column `places`."""
+
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        plan = sent.value
         for pdf in batches:
-            n, ids = pdf["n"].to_numpy(np.int64), pdf["ids"].to_list()
-            row, start, length, g = pieces_of(plan, pdf["queue"].to_numpy(np.int64), (pdf["base"] + pdf["at"]).to_numpy(np.int64), n, window)
+            n, x0, ids = pdf["n"].to_numpy(np.int64), (pdf["base"] + pdf["at"]).to_numpy(np.int64), pdf["ids"].to_list()
+            if sent is not None:
+                row, start, length, g = pieces_of(sent.value, pdf["queue"].to_numpy(np.int64), x0, n, window)
+            else:
+                row, lo, hi = grains_of(x0, n, grain)
+                places = np.concatenate([np.asarray(p, np.int64) for p in pdf["places"]])
+                row, start, length, g = cut_at_windows(row, lo, hi, places + lo % grain, x0, window)
             yield pd.DataFrame({
                 "doc_id": pdf["doc_id"].array[row], "start": start, "length": length, "ids": [ids[r][4 * s : 4 * (s + m)] for r, s, m in zip(row.tolist(), start.tolist(), length.tolist(), strict=True)],
                 "doc_tokens": n[row], "sequence_id": g // window, "offset": g % window,
@@ -286,16 +312,47 @@ def _cut(sent: object, window: int):
     return run
 
 
-def packed(docs: DataFrame, tokenizer: str, window: int = 4096, grain: int = 256, mixture: dict[str, float] | None = None, end_id: int = END_ID, own_queues: int = 512, shared_queues: int = 64) -> DataFrame:
+def grain_places(by_source: DataFrame, window: int, grain: int, mixture: dict[str, float] | None) -> DataFrame:
+    """source, j, place: where grain j of a source begins in the stream, for any number of sources.
+
+    The order is that of the closed form: tiers, rounds, sources.  A source's first
+    credit follows from its name.
+    """
+    spark = by_source.sparkSession
+    weight = F.col("tokens").cast("double")
+    if mixture is not None:
+        named = spark.createDataFrame([(s, float(w)) for s, w in mixture.items() if w > 0], "source string, weight double")
+        by_source, weight = by_source.join(named, "source", "left"), F.col("weight")
+    queues = by_source.withColumn("tier", F.when(weight > 0, 0).otherwise(1)).withColumn("share", F.when(weight > 0, weight).otherwise(F.col("tokens").cast("double")))
+    sums = spark.createDataFrame([(r.tier, r.s) for r in queues.groupBy("tier").agg(F.sum("share").alias("s")).collect()], "tier int, s double")
+    credit = F.greatest(F.lit(1), F.floor(F.col("share") / F.col("s") * window * UNIT)).cast("long")
+    queues = queues.join(F.broadcast(sums), "tier").select("source", "tokens", "tier", credit.alias("credit"), F.pmod(F.xxhash64("source"), F.lit(grain * UNIT)).alias("first"))
+    # a source's grains are listed 4 096 at a time, so a large one fills no task
+    blocks = queues.select("*", F.explode(F.expr(f"sequence(0L, (tokens - 1) div {grain * 4096})")).alias("block")).repartition("source", "block")
+    grains = blocks.select("*", F.explode(F.expr(f"sequence(block * 4096, least(block * 4096 + 4095, (tokens - 1) div {grain}))")).alias("j"))
+    turn = F.expr(f"greatest(0L, ((j + 1) * {grain * UNIT}L - first + credit - 1) div credit - 1)")
+    order = ["tier", "turn", "source", "j"]
+    ranged = grains.select("source", "j", "tier", turn.alias("turn"), F.expr(f"least({grain}L, tokens - j * {grain})").alias("m")).repartitionByRange(*order)
+    ranged = written(ranged.withColumn("range", F.spark_partition_id()), "pack-grains")
+    upto, base = 0, []
+    for r in sorted(ranged.groupBy("range").agg(F.sum("m").alias("m")).collect()):  # one row a partition
+        base.append((r["range"], upto))
+        upto += r.m
+    before = F.sum("m").over(Window.partitionBy("range").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)) - F.col("m")
+    return ranged.withColumn("place", before).join(F.broadcast(spark.createDataFrame(base, "range int, upto long")), "range").select("source", "j", (F.col("place") + F.col("upto")).alias("place"))
+
+
+def packed(docs: DataFrame, tokenizer: str, window: int = 4096, grain: int = 256, mixture: dict[str, float] | None = None, end_id: int = END_ID, own_queues: int = 512) -> DataFrame:
     """Pieces of all documents: doc_id, start, length, ids (unsigned 32-bit little-endian), doc_tokens, sequence_id, offset.
 
     A document's tokens are those of its text (null: none) and end_id; each token
     lies in one piece.  Sequences have `window` tokens but for the last.  mixture
     gives target proportions by source, by default those of all tokens; a null
-    source counts as the empty one.  The own_queues largest sources have a queue
-    each and all others share shared_queues queues, so what is sent to tasks is
-    bounded.  Repeated rows are documents of their own; an empty table gives no
-    rows; other columns are left out.
+    source counts as the empty one, and sources without a target follow at the end
+    of the stream in the proportions of their tokens.  Each source has a queue of
+    its own: the plan of up to own_queues is sent to the tasks, that of more is a
+    table that documents are joined with.  Repeated rows are documents of their
+    own; an empty table gives no rows; other columns are left out.
     """
     spark = docs.sparkSession
     slim = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.coalesce(F.col("source").cast("string"), F.lit("")).alias("source"))
@@ -304,23 +361,22 @@ def packed(docs: DataFrame, tokenizer: str, window: int = 4096, grain: int = 256
     tokens = written(map_texts(slim, _tokens(tokenizer, end_id), schema, 200), "pack-tokens")
     sums = tokens.groupBy("source", "part").agg(F.sum("n").alias("tokens"))
     by_source = sums.groupBy("source").agg(F.sum("tokens").alias("tokens"))
-    own = by_source.orderBy(F.desc("tokens"), "source").limit(own_queues).select("source").collect()
-    names = {r.source: i for i, r in enumerate(own)}
-    queues = spark.createDataFrame(list(names.items()) or [("", 0)], "source string, queue long")
-    queue = F.coalesce("queue", F.lit(len(names)) + F.pmod(F.xxhash64("source"), F.lit(shared_queues)))
-    placed = sums.join(F.broadcast(queues), "source", "left").withColumn("queue", queue)
-    totals = {r.queue: r.tokens for r in placed.groupBy("queue").agg(F.sum("tokens").alias("tokens")).collect()}  # own_queues + shared_queues rows
-    width = max(totals, default=0) + 1
-    weights = None
-    if mixture is not None:
-        weights = [mixture.get(s, 0.0) for s in names] + [0.0] * (width - len(names))
-    plan = schedule([totals.get(i, 0) for i in range(width)], window, grain, weights)
-    before = Window.partitionBy("queue").orderBy("part", "source").rowsBetween(Window.unboundedPreceding, -1)
-    bases = placed.select("source", "part", "queue", F.coalesce(F.sum("tokens").over(before), F.lit(0)).alias("base"))
+    own = by_source.orderBy(F.desc("tokens"), "source").limit(own_queues + 1).collect()
+    before = Window.partitionBy("source").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    bases = sums.select("source", "part", F.coalesce(F.sum("tokens").over(before), F.lit(0)).alias("base"))
     if bases.count() <= BROADCAST_ROWS:  # else the join deals tokens out by source and part
         bases = F.broadcast(bases)
-    pieces = tokens.join(bases, ["source", "part"]).select("doc_id", "queue", "base", "at", "n", "ids")
-    return map_texts(pieces, _cut(spark.sparkContext.broadcast(plan), window), "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long")
+    based = tokens.join(bases, ["source", "part"])
+    out = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
+    if len(own) > own_queues:
+        where = based.select("source", "part", "at", F.explode(F.expr(f"sequence((base + at) div {grain}, (base + at + n - 1) div {grain})")).alias("j")).join(grain_places(by_source, window, grain, mixture), ["source", "j"])
+        # source, part and at are a document's key, as each has a token at least
+        where = where.groupBy("source", "part", "at").agg(F.sort_array(F.collect_list(F.struct("j", "place"))).getField("place").alias("places"))
+        return map_texts(based.join(where, ["source", "part", "at"]).select("doc_id", "base", "at", "n", "ids", "places"), _cut(None, window, grain), out)
+    plan = schedule([r.tokens for r in own], window, grain, None if mixture is None else [mixture.get(r.source, 0.0) for r in own])
+    queues = spark.createDataFrame([(r.source, i) for i, r in enumerate(own)], "source string, queue long")
+    pieces = based.join(F.broadcast(queues), "source").select("doc_id", "queue", "base", "at", "n", "ids")
+    return map_texts(pieces, _cut(spark.sparkContext.broadcast(plan), window, grain), out)
 
 
 def digest(pieces: DataFrame) -> DataFrame:

@@ -151,6 +151,31 @@ def test_packing_mixture(spark):
     assert packing.packed(docs_of(spark, []), packing.public_vocabulary()).count() == 0
 
 
+@pytest.mark.parametrize("own_queues", [512, 2])
+def test_packing_of_many_sources(spark, own_queues):
+    """Small sources beyond own_queues have targets too, and sources without one come last."""
+    rng = random.Random(5)
+    rows = [(i, words(rng, 200), "large") for i in range(30)] + [(30 + i, words(rng, 200), f"small{i % 4}") for i in range(40)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(3)
+    got = packing.packed(df, packing.public_vocabulary(), window=512, grain=64, mixture={"small1": 0.75, "small2": 0.25}, own_queues=own_queues).collect()
+    check_pieces(got, {r[0]: [r[1]] for r in rows}, 512)
+    source = {r[0]: r[2] for r in rows}
+    head = [r for r in got if r.sequence_id < 4]
+    assert {source[r.doc_id] for r in head} == {"small1", "small2"}
+    assert 0.68 < sum(r.length for r in head if source[r.doc_id] == "small1") / sum(r.length for r in head) < 0.82
+    named = [r.sequence_id * 512 + r.offset for r in got if source[r.doc_id] in ("small1", "small2")]
+    assert max(named) < min(r.sequence_id * 512 + r.offset for r in got if source[r.doc_id] not in ("small1", "small2"))
+    even = packing.packed(df, packing.public_vocabulary(), window=512, grain=64, own_queues=own_queues).collect()
+    check_pieces(even, {r[0]: [r[1]] for r in rows}, 512)
+    half = [r for r in even if r.sequence_id < max(r.sequence_id for r in even) / 2]
+    assert 0.33 < sum(r.length for r in half if source[r.doc_id] == "large") / sum(r.length for r in half) < 0.53
+
+
+def test_packing_schedule_of_unequal_targets_does_not_overflow():
+    plan = packing.schedule([10**9, 10**9], 4096, 256, [1.0, 1e-12])
+    assert packing.stream_positions(plan, np.array([0, 1]), np.array([10**9 - 1, 10**9 - 1]))[1] == 2 * 10**9 - 1
+
+
 def test_packing_schedule_is_a_permutation():
     rng = np.random.default_rng(0)
     for _ in range(20):
