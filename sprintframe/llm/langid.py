@@ -153,7 +153,11 @@ def train(samples: list[bytes], langs: list[str], steps: int = 500, batch: int =
     if not names:
         return net.tables()
     rng = np.random.default_rng(seed)
-    by = [[s for s, x in zip(samples, langs, strict=True) if x == n] for n in names]
+    by: list[list[bytes]] = [[] for _ in names]
+    at_name = {n: i for i, n in enumerate(names)}
+    for s, x in zip(samples, langs, strict=True):
+        by[at_name[x]].append(s)
+    steps *= -(-len(names) // 200)  # more languages are not seen less often than 200
     for t in range(steps):
         x, y = np.zeros((batch, WINDOW), np.uint8), rng.integers(0, len(names), batch)
         for i in range(batch):
@@ -168,17 +172,20 @@ def train(samples: list[bytes], langs: list[str], steps: int = 500, batch: int =
     return net.tables()
 
 
-def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, most_langs: int = 200) -> tuple[list[bytes], list[str]]:
-    """At most per_lang texts of each of the most_langs most frequent languages, each as up to `head` bytes cut evenly from the whole text.
+def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, most: int = 80_000) -> tuple[list[bytes], list[str]]:
+    """At most per_lang texts of every language, each as up to `head` bytes cut evenly from the whole text.
+
+    Beyond `most` texts in all, languages share those evenly, with one text each at
+    least.
 
     The rows taken have the smallest hashes of their ids; ids and languages are
     picked first, then only those rows' bytes move.
     """
-    known = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & allowed).select("doc_id", "lang")
-    frequent = known.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(most_langs).select("lang")
+    known = docs.where(F.col("lang").isNotNull() & (F.octet_length("text") > 0) & allowed).select("doc_id", "lang")
+    per_lang = min(per_lang, max(1, most // max(1, known.select("lang").distinct().count())))
     # each task passes on per_lang rows a language at most, so a frequent language fills no task
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    picked = known.join(F.broadcast(frequent), "lang").withColumn("place", place).where(F.col("place") <= per_lang).drop("place").distinct()
+    picked = known.withColumn("place", place).where(F.col("place") <= per_lang).drop("place").distinct()
 
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
@@ -189,19 +196,19 @@ def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, mo
                 out.append(b"".join(raw[i : i + 256] for i in range(0, len(raw), 256 * step)) if step > 1 else raw)
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "lang": pdf["lang"], "raw": out})
 
-    # per_lang * most_langs rows at most, so they may be broadcast
+    # `most` rows at most, or one a language, so they may be broadcast
     got = map_texts(docs.select("doc_id", "lang", "text").join(F.broadcast(picked), ["doc_id", "lang"]), cut, "doc_id long, lang string, raw binary").toPandas()
     if got.empty:
         return [], []
-    got = got[got["raw"].map(len) > 0].sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
+    got = got[got["raw"].map(len) > 0].sort_values(["doc_id", "lang"], kind="stable").drop_duplicates(["doc_id", "lang"])
     return [bytes(r) for r in got["raw"]], got["lang"].tolist()
 
 
 def languages(docs: DataFrame, per_lang: int = 400) -> DataFrame:
     """doc_id, held_out, lang_pred, score for every row of docs.
 
-    Learned from text and non-null lang of at most per_lang documents a language,
-    none whose id's crc32 modulo 4 is 2 (held_out).  Text is the only input of a
+    Learned from text and non-null lang of at most per_lang documents of every
+    language (beyond 80 000 in all, fewer of each but at least one), none whose id's crc32 modulo 4 is 2 (held_out).  Text is the only input of a
     prediction.  Null texts and texts without a letter are `und` with score 0, as
     is every text if nothing could be learned.  Repeated rows are judged alike;
     other columns are left out.

@@ -269,6 +269,15 @@ def test_languages(spark, data, odd):
     assert (1, "und") in by and (2, "und") in by and (9, "und") in by and (8, "en") in by
 
 
+def test_every_language_is_learned(spark):
+    """More than 200 languages, the rarest of one document: none is left out, and the sample's bound is shared."""
+    rows = [(1000 * k + i, f"text {k} {i}", f"l{k}") for k in range(230) for i in range(1 if k >= 200 else 4)] + [(900_000, "", "l229")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    for most, each in ((80_000, 4), (460, 2), (10, 1)):
+        texts, langs = langid.sample(df, F.lit(True), 400, most=most)
+        assert len(set(langs)) == 230 and langs.count("l0") == each and len(texts) == 200 * each + 30
+
+
 def test_network_gradients():
     net = langid.ByteNet(["a", "b"], embed=3, filters=4)
     rng = np.random.default_rng(0)
