@@ -5,8 +5,9 @@ first 4 and 5 bytes, each hashed into 2**20 cells; a document is the set of its
 terms.  The score is a logistic function of a bias, a weight for each term, and
 the inner product of the factor vectors of each pair of terms, so a pair can
 count for more than its two terms do.  Every term of the learning documents has
-a weight and factors; the less its share differs between the labels, in standard
-errors, the more the L2 decay holds them near 0.
+a weight and factors.  How far a weight may move grows with the term's own
+evidence; how far its factors may move grows with the evidence of its strongest
+pair, whatever the term tells alone.
 """
 
 from __future__ import annotations
@@ -22,6 +23,8 @@ from .learning import crc_mod, labelled_sample, scored, sigmoid
 from .textops import ALNUM, U64, mix64, pieces, powers, word_spans
 
 CELLS = 20
+#: bytes of the beginnings of words that are terms too
+HEADS = (4, 5)
 
 
 def terms(text: str | None) -> np.ndarray:
@@ -38,7 +41,7 @@ def _terms(raw: bytes) -> np.ndarray:
     at = np.arange(first[-1] + lens[-1]) - np.repeat(first, lens)
     chars = ALNUM.value[b[ALNUM.member[b]]] * powers(int(lens.max()))[at]
     out = [mix64(np.add.reduceat(chars, first))]
-    for n in (4, 5):
+    for n in HEADS:
         heads = np.add.reduceat(np.where(at < n, chars, U64(0)), first)[lens >= n]
         out.append(mix64(heads + U64(n)))
     return np.unique((np.concatenate(out) >> U64(64 - CELLS)).astype(np.int64))
@@ -60,78 +63,158 @@ class FactorizationMachine:
         return float(self.bias + self.weights[i].sum() + 0.5 * (s @ s - (v * v).sum()))
 
 
-def trust(docs: list[np.ndarray], y: np.ndarray, even: float = 3.5, power: float = 16) -> tuple[np.ndarray, np.ndarray]:
-    """All cells of the documents, and how far each may move: z**power / (z**power + even**power) for a share that differs between the labels by z standard errors."""
+def trust(z: np.ndarray, even: float, power: float = 16) -> np.ndarray:
+    """How far a parameter may move, from 0 to 1: a half where its evidence is `even` standard errors."""
+    z = z**power
+    return z / (z + even**power)
+
+
+def single_evidence(rows: list[np.ndarray], y: np.ndarray, width: int) -> np.ndarray:
+    """By how many standard errors each term's share differs between the labels."""
     n1, n0 = int((y == 1).sum()), int((y == 0).sum())
-    df1, df0 = (np.bincount(np.concatenate([d for d, z in zip(docs, y, strict=True) if z == k] or [np.empty(0, np.int64)]), minlength=1 << CELLS) for k in (1, 0))
-    cells = np.flatnonzero(df1 + df0)
     if not n1 or not n0:
-        return cells, np.zeros(len(cells))
-    df1, df0 = df1[cells], df0[cells]
+        return np.zeros(width)
+    df1, df0 = (np.bincount(np.concatenate([d for d, z in zip(rows, y, strict=True) if z == k]), minlength=width) for k in (1, 0))
     share = (df1 + df0) / (n1 + n0)
     variance = share * (1 - share) * (1 / n1 + 1 / n0)
-    gap = np.abs(df1 / n1 - df0 / n0)
-    z = np.divide(gap, np.sqrt(variance), out=np.zeros(len(cells)), where=variance > 0) ** power
-    return cells, z / (z + even**power)
+    return np.divide(np.abs(df1 / n1 - df0 / n0), np.sqrt(variance), out=np.zeros(width), where=variance > 0)
 
 
-def train(docs: list[np.ndarray], y: np.ndarray, prior: float, rank: int = 4, epochs: int = 40, rate: float = 0.1, decay: float = 2e-3, seed: int = 0) -> FactorizationMachine:
+def pair_evidence(rows: list[np.ndarray], y: np.ndarray, p: np.ndarray, width: int, least: int = 20, widest: int = 1024) -> np.ndarray:
+    """By how many standard errors labels y and shares p differ over the documents that hold a pair of terms: each term's strongest pair.
+
+    It does not ask whether a term tells anything alone.  A document's variance is
+    the larger of p (1 - p) and its squared error, so neither documents that are
+    nearly sure nor a few wrong labels stand out.  Terms in fewer than
+    `least` documents have no evidence, as no pair of theirs could stand out among
+    so many; documents of more than `widest` other terms are left out here, as they
+    hold nearly every pair.
+    """
+    out = np.zeros(width)
+    df = np.bincount(np.concatenate(rows), minlength=width) if rows else np.zeros(width, np.int64)
+    often = np.flatnonzero(df >= least)
+    slot = np.full(width, -1, np.int32)
+    slot[often] = np.arange(len(often))
+    known = [r[r >= 0] for r in (slot[d] for d in rows)]
+    used = np.flatnonzero([1 < len(r) <= widest for r in known])
+    if not len(used):
+        return out
+    some = [known[i] for i in used]
+    lens = np.array([len(r) for r in some])
+    error = (y - p)[used]
+    spread = np.maximum(error * error, (p * (1 - p))[used])
+    flat, doc = np.concatenate(some), np.repeat(np.arange(len(some)), lens)
+    holders = np.split(doc[np.argsort(flat, kind="stable")], np.cumsum(np.bincount(flat, minlength=len(often)))[:-1])
+    for i, docs in enumerate(holders):
+        if not len(docs):
+            continue
+        others = np.concatenate([some[d] for d in docs])
+        total, square = (np.bincount(others, np.repeat(x[docs], lens[docs]), len(often)) for x in (error, spread))
+        total[i] = 0
+        out[often[i]] = np.sqrt((total * total / np.maximum(square, 1e-6)).max())
+    return out
+
+
+class _Fit:
+    """Weights and factors before trust() scales them, their Adagrad sums, and the learning documents as rows of slots."""
+
+    def __init__(self, rows: list[np.ndarray], y: np.ndarray, width: int, rank: int, decay: float, rng: np.random.Generator) -> None:
+        self.rows, self.y, self.decay, self.rng = rows, y, decay, rng
+        self.lens = np.array([len(r) for r in rows], np.int64)
+        self.w, self.v, self.b = np.zeros(width), rng.normal(0, 0.3, (rank, width)), 0.0
+        self.gw, self.gv, self.gb = np.full(width, 1e-2), np.full((rank, width), 1e-4), 1e-2
+        self.place = np.zeros(width, np.int64)
+        self.scale, self.open = np.zeros(width), np.zeros(width)
+
+    def batch(self, pick: np.ndarray, rate: float) -> np.ndarray:
+        """Shares of some documents, and with a rate one step on them."""
+        ids, doc = np.concatenate([self.rows[i] for i in pick]), np.repeat(np.arange(len(pick)), self.lens[pick])
+        met = np.zeros(len(self.place), bool)
+        met[ids] = True
+        seen = np.flatnonzero(met)
+        self.place[seen] = np.arange(len(seen))
+        back = self.place[ids]
+        k = self.scale[seen]
+        z = self.b + np.bincount(doc, (k * self.w[seen])[back], len(pick))
+        # only terms whose factors are open take part in pairs
+        part = np.flatnonzero(self.open[seen] > 1e-3)
+        if len(part):
+            own = np.full(len(seen), -1, np.int64)
+            own[part] = np.arange(len(part))
+            at = own[back]
+            among, whose = at[at >= 0], doc[at >= 0]
+            opened = self.open[seen[part]]
+            vi = opened * self.v[:, seen[part]]
+            s = np.stack([np.bincount(whose, f[among], len(pick)) for f in vi])
+            z += 0.5 * (s * s).sum(0) - np.bincount(whose, 0.5 * (vi * vi).sum(0)[among], len(pick))
+        shares = sigmoid(z)
+        if not rate:
+            return shares
+        step = (shares - self.y[pick]) / len(pick)
+        down = np.bincount(back, step[doc], len(seen))
+        dw = k * down + self.decay / 64 * self.w[seen]
+        self.gw[seen] += dw * dw
+        self.w[seen] -= rate * dw / np.sqrt(self.gw[seen])
+        if len(part):
+            f = seen[part]
+            dv = opened * (np.stack([np.bincount(among, g[whose], len(part)) for g in step * s]) - down[part] * vi) + self.decay / 64 * self.v[:, f]
+            self.gv[:, f] += dv * dv
+            self.v[:, f] -= rate * dv / np.sqrt(self.gv[:, f])
+        db = step.sum()
+        self.gb += db * db
+        self.b -= rate * db / np.sqrt(self.gb)
+        return shares
+
+    def epochs(self, n: int, rate: float) -> None:
+        for _ in range(n):
+            order = self.rng.permutation(len(self.rows))
+            for lo in range(0, len(order), 64):
+                self.batch(order[lo : lo + 64], rate)
+
+    def shares(self) -> np.ndarray:
+        return np.concatenate([self.batch(np.arange(lo, min(lo + 64, len(self.rows))), 0.0) for lo in range(0, len(self.rows), 64)])
+
+
+def train(docs: list[np.ndarray], y: np.ndarray, prior: float, rank: int = 4, epochs: int = 25, rate: float = 0.1, decay: float = 2e-3, seed: int = 0) -> FactorizationMachine:
     """Fits by Adagrad over minibatches; prior: share of label 1 among all labelled documents, for the bias.
 
-    What is fitted and decayed are weights and factors before they are scaled by trust().
+    First weights alone; then factors, of the terms whose pairs stand out in what
+    weights leave, together with weights.
     """
-    cells, scale = trust(docs, y)
+    kept = [(d, z) for d, z in zip(docs, y, strict=True) if len(d)]
+    cells = np.unique(np.concatenate([d for d, _ in kept])) if kept else np.empty(0, np.int64)
     slot = np.zeros(1 << CELLS, np.int64)
     slot[cells] = np.arange(len(cells))
-    rows = [slot[d] for d in docs]
-    rng = np.random.default_rng(seed)
-    w, v, b = np.zeros(len(cells)), rng.normal(0, 0.01, (rank, len(cells))), 0.0
-    gw, gv, gb = np.full(len(cells), 1e-2), np.full((rank, len(cells)), 1e-1), 1e-2
-    met, place = np.zeros(len(cells), bool), np.zeros(len(cells), np.int64)
-    for _ in range(epochs if len(rows) else 0):
-        order = rng.permutation(len(rows))
-        for lo in range(0, len(order), 64):
-            pick = order[lo : lo + 64]
-            lens = np.array([len(rows[i]) for i in pick])
-            ids = np.concatenate([rows[i] for i in pick])
-            doc = np.repeat(np.arange(len(pick)), lens)
-            met[ids] = True
-            seen = np.flatnonzero(met)
-            met[seen] = False
-            place[seen] = np.arange(len(seen))
-            back = place[ids]
-            k, ws, vs = scale[seen], w[seen], v[:, seen]
-            wi, vi = k * ws, k * vs
-            s = np.stack([np.bincount(doc, f[back], len(pick)) for f in vi])
-            z = b + np.bincount(doc, (wi - 0.5 * (vi * vi).sum(0))[back], len(pick)) + 0.5 * (s * s).sum(0)
-            err = (sigmoid(z) - y[pick]) / len(pick)
-            down = np.bincount(back, err[doc], len(seen))
-            dw = k * down + decay / 64 * ws
-            dv = k * (np.stack([np.bincount(back, f[doc], len(seen)) for f in err * s]) - down * vi) + decay / 64 * vs
-            gw[seen] += dw * dw
-            gv[:, seen] += dv * dv
-            w[seen] = ws - rate * dw / np.sqrt(gw[seen])
-            v[:, seen] = vs - rate * 0.3 * dv / np.sqrt(gv[:, seen])
-            db = err.sum()
-            gb += db * db
-            b -= rate * db / np.sqrt(gb)
+    fit = _Fit([slot[d] for d, _ in kept], np.array([z for _, z in kept], np.int64), len(cells), rank, decay, np.random.default_rng(seed))
+    if kept:
+        fit.scale = trust(single_evidence(fit.rows, fit.y, len(cells)), 3.5)
+        fit.epochs(epochs, rate)
+        fit.open = trust(pair_evidence(fit.rows, fit.y, fit.shares(), len(cells)), 6.0)
+        fit.epochs(epochs, rate)
+    bias = fit.b
     if len(y) and 0 < y.mean() < 1 and 0 < prior < 1:
-        b += np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean()))
-    return FactorizationMachine(cells, scale * w, (scale * v).T.copy(), float(b))
+        bias += np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean()))
+    factors = np.where(fit.open > 1e-3, fit.open, 0) * fit.v
+    return FactorizationMachine(cells, fit.scale * fit.w, factors.T.copy(), float(bias))
 
 
-def toxicity(docs: DataFrame, labels: DataFrame, bound: int = 6000, threshold: float = 0.5) -> DataFrame:
+def toxicity(docs: DataFrame, labels: DataFrame, bound: int = 6000, threshold: float = 0.5, miss_cost: float = 3.0) -> DataFrame:
     """doc_id, held_out, score, predicted for every row of docs; learned from labels.toxic.
 
     At most `bound` labelled documents are learned from, none whose id's crc32 is
-    a multiple of 5 (held_out).  Null and empty texts have no terms and get the
-    bias's score.  Without labels every score is 0.5.  Repeated rows are scored
-    alike; other columns are left out.
+    a multiple of 5 (held_out).  A toxic document that is missed counts as much as
+    miss_cost false alarms: the odds that are scored are those of the model times
+    miss_cost.  Null and empty texts have no terms and get the bias's score.
+    Without labels every score is 0.5; with labels of one kind no term tells
+    anything and all texts get the bias's score.  Repeated rows are scored alike;
+    an empty table gives no rows; other columns are left out.
     """
     known = labels.select("doc_id", F.col("toxic").cast("int").alias("y"))
     x, y, counts = labelled_sample(docs, known, crc_mod(5) != 0, bound, lambda t: terms(t).tolist(), "array<int>")
     total = sum(counts.values())
     model = train([np.asarray(r, np.int64) for r in x], y, counts.get(1, 0) / total if total else 0.5)
+    if len(x):
+        model.bias += float(np.log(miss_cost))
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def score(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
