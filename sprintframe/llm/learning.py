@@ -40,8 +40,10 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, allowed: Column, bound:
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "y": pdf["y"], "x": [featurise(t) for t in pdf["text"]]})
 
     # the sample has at most `bound` rows, so it may be broadcast
-    got = map_texts(docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id"), run, f"doc_id long, y int, x {kind}").toPandas()
-    got = got.sort_values("doc_id", kind="stable").drop_duplicates("doc_id")
+    known_texts = docs.select("doc_id", F.col("text").alias("text")).join(F.broadcast(picked), "doc_id")
+    # one row an id reaches the driver, however often the table repeats it
+    got = map_texts(known_texts, run, f"doc_id long, y int, x {kind}").groupBy("doc_id").agg(F.min(F.struct("y", "x")).alias("r")).select("doc_id", "r.y", "r.x").toPandas()
+    got = got.sort_values("doc_id", kind="stable")
     return got["x"].tolist(), got["y"].to_numpy(np.int64), counts
 
 
