@@ -1,23 +1,26 @@
 """Exact top-k by inner product: query blocks times shards, tile by tile.
 
-Queries are taken in blocks of bounded size, which are sent to all tasks; every
-task multiplies a block with its own vectors tile by tile, keeps each query's
+Vectors are packed into tiles and tiles dealt to shards; queries are packed into
+blocks, and every shard gets every block.  A task keeps the tiles of its shard,
+multiplies each block that comes along with them tile by tile, keeps each query's
 best k of a tile by partial selection, and folds tiles into one list.  Lists of
-different tasks are merged in a tree of two levels.  Work is the product of
-queries and vectors, as an exact answer needs; no task or driver ever holds more
-than one block of queries, one tile and k results per query.
+different shards are merged in a tree of two levels.  Work is the product of
+queries and vectors, as an exact answer needs; no task holds more than one shard,
+one block and k results for each query of it, the driver holds none of them, and
+the plan is the same for any number of queries.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import give_back, small_batches
+
 NOTHING = -(2**63)
 
 
@@ -76,7 +79,7 @@ def merged(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray], k
     return np.take_along_axis(scores, best, 1), np.take_along_axis(ids, best, 1)
 
 
-def exact_topk(vectors: DataFrame, is_query: Column, k: int = 5, scale: float = 256.0, block: int = 2048, tile: int = 2048) -> DataFrame:
+def exact_topk(vectors: DataFrame, is_query: Column, k: int = 5, scale: float = 256.0, block: int = 2048, tile: int = 2048, shard_values: int = 1 << 24) -> DataFrame:
     """query_id, rank (from 1), vec_id, score: each query's k highest inner products of floor(scale * vector).
 
     vectors needs vec_id and embedding; is_query picks the query rows; every row
@@ -84,60 +87,81 @@ def exact_topk(vectors: DataFrame, is_query: Column, k: int = 5, scale: float =
     vec_id.  Rows whose id or vector is null, or whose vector holds null or
     non-finite components, take no part; vectors of different length are not
     compared.  Query rows equal in id and vector count once; candidates are rows.
-    A query without candidates gives no rows.  Other columns are left out.
+    A query without candidates gives no rows; an empty table gives none.  Other
+    columns are left out.  A shard holds about shard_values components, and there
+    are as many shards as the session has cores at least.
     """
     spark = vectors.sparkSession
-    slim = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding"))
-    asked = slim.where(F.coalesce(is_query, F.lit(False)) & F.col("vec_id").isNotNull() & F.col("embedding").isNotNull())
-    asked = asked.withColumn("q", F.xxhash64("embedding")).dropDuplicates(["vec_id", "q"])
-    blocks = max(1, -(-asked.count() // block))
-    parts = []
-    for n in range(blocks):
-        mine = asked.where(F.pmod(F.xxhash64("vec_id", "q"), F.lit(blocks)) == n) if blocks > 1 else asked
-        # about `block` rows: the queries of one block, not of all
-        table = mine.toArrow().combine_chunks()
-        ids = table["vec_id"].combine_chunks() if table.num_rows else pa.array([], pa.int64())
-        vecs = table["embedding"].combine_chunks() if table.num_rows else pa.array([], pa.list_(pa.float64()))
-        sent = spark.sparkContext.broadcast({d: _sorted(ids, table["q"].to_numpy(), rows, m) for d, rows, m in unpack(ids, vecs, scale)[1]})
-        parts.append(slim.mapInArrow(_tiles(sent, k, scale, tile), "query_id long, q long, part int, vec_id long, score long"))
-    lists = reduce(DataFrame.unionByName, parts)
+    slim = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding"), F.coalesce(is_query, F.lit(False)).alias("asked"))
+    slim = slim.where(F.col("vec_id").isNotNull() & F.col("embedding").isNotNull())
+    values = slim.agg(F.sum(F.size("embedding").cast("long"))).first()[0] or 0
+    shards = max(spark.sparkContext.defaultParallelism, -(-values // shard_values))
+    asked = slim.where("asked").select("vec_id", "embedding", F.xxhash64("embedding").alias("q")).dropDuplicates(["vec_id", "q"])
+    packed = "vec_ids binary, keys binary, dim int, body binary"
+    tiles = slim.select("vec_id", "embedding", F.lit(0).cast("long").alias("q")).mapInArrow(_packed(tile, scale), packed).select(F.lit(False).alias("asks"), F.pmod(F.xxhash64("vec_ids"), F.lit(shards)).cast("int").alias("shard"), "*")
+    # blocks of queries, not rows, are repeated for each shard
+    blocks = asked.select("vec_id", "embedding", "q").mapInArrow(_packed(block, scale), packed).select(F.lit(True).alias("asks"), F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), "*")
+    met = tiles.unionByName(blocks).repartitionById(shards, "shard").sortWithinPartitions("shard", "asks")
+    small_batches(spark, 8, 8 << 20)
+    lists = met.mapInArrow(_searched(k), "query_id long, q long, part int, vec_id long, score long")
     best = lambda *by: F.row_number().over(Window.partitionBy("query_id", "q", *by).orderBy(F.desc("score"), "vec_id"))
     lists = lists.withColumn("limb", F.floor(F.sqrt("part")).cast("int")).withColumn("rank", best("limb")).where(F.col("rank") <= k)
     return lists.withColumn("rank", best()).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
 
 
-def _sorted(ids: pa.Array, q: np.ndarray, rows: np.ndarray, m: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    own = ids.to_numpy(zero_copy_only=False)[rows].astype(np.int64)
-    order = np.argsort(own, kind="stable")
-    return own[order], q[rows][order], m[order]
-
+def _packed(rows: int, scale: float):
+    """Rows (vec_id, embedding, q) as matrices of up to `rows` vectors of one length, in order of ids."""
 
-def _tiles(sent, k: int, scale: float, tile: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
+        held: dict[int, list[tuple[np.ndarray, np.ndarray, np.ndarray]]] = {}
+
+        def matrix(d: int) -> pa.RecordBatch:
+            ids, keys, m = (np.concatenate(x) for x in zip(*held.pop(d), strict=True))
+            order = np.argsort(ids, kind="stable")
+            # half the bytes where they hold every number exactly
+            m = m[order].astype(np.float32 if np.abs(m).max(initial=0) < 1 << 24 else np.float64)
+            return pa.RecordBatch.from_pydict({"vec_ids": [ids[order].tobytes()], "keys": [keys[order].tobytes()], "dim": pa.array([d], pa.int32()), "body": [m.tobytes()]})
 
-        best: dict[int, tuple[np.ndarray, np.ndarray]] = {}
         for batch in batches:
-            ids = batch.column(0)
-            for d, rows, m in unpack(ids, batch.column(1), scale)[1]:
-                if d not in sent.value:
+            for lo in range(0, batch.num_rows, rows):
+                part = batch.slice(lo, rows)
+                ids, keys = (part.column(i).to_numpy(zero_copy_only=False) for i in (0, 2))
+                for d, at, m in unpack(part.column(0), pa.concat_arrays([part.column(1)]), scale)[1]:
+                    if sum(len(x[0]) for x in held.get(d, ())) + len(at) > rows:
+                        yield matrix(d)
+                    held.setdefault(d, []).append((ids[at].astype(np.int64), keys[at].astype(np.int64), m))
+        for d in list(held):
+            yield matrix(d)
+
+    return run
+
+
+def _searched(k: int):
+    """Best lists of each block of queries over the tiles of a shard, which come first and stay in memory."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tiles: dict[tuple[int, int], list[tuple[np.ndarray, np.ndarray]]] = {}
+        for batch in batches:
+            for row in batch.to_pylist():
+                ids, d, shard = np.frombuffer(row["vec_ids"], np.int64), row["dim"], row["shard"]
+                m = np.frombuffer(row["body"], np.float32 if len(row["body"]) == 4 * d * len(ids) else np.float64).reshape(len(ids), d)
+                if not row["asks"]:
+                    tiles.setdefault((shard, d), []).append((m, ids))
+                    continue
+                best = None
+                for x, x_ids in tiles.get((shard, d), ()):
+                    got = tile_best(m.astype(np.float64), ids, x.astype(np.float64), x_ids, k)
+                    best = got if best is None else merged(best, got, k)
+                if best is None:
                     continue
-                q_ids, _, q = sent.value[d]
-                own = ids.to_numpy(zero_copy_only=False)[rows].astype(np.int64)
-                order = np.argsort(own, kind="stable")
-                for at in range(0, len(order), tile):
-                    part = order[at : at + tile]
-                    got = tile_best(q, q_ids, m[part], own[part], k)
-                    best[d] = merged(best[d], got, k) if d in best else got
-        part = TaskContext.get().partitionId()
-        for d, (scores, found) in best.items():
-            q_ids, q_keys, _ = sent.value[d]
-            real = (scores != NOTHING).ravel()
-            wide = scores.shape[1]
-            yield pa.RecordBatch.from_arrays(
-                [pa.array(np.repeat(q_ids, wide)[real]), pa.array(np.repeat(q_keys, wide)[real]), pa.array(np.full(int(real.sum()), part, np.int32)), pa.array(found.ravel()[real]), pa.array(scores.ravel()[real])],
-                names=["query_id", "q", "part", "vec_id", "score"],
-            )
+                scores, found = best
+                real, wide = (scores != NOTHING).ravel(), scores.shape[1]
+                keys = np.frombuffer(row["keys"], np.int64)
+                yield pa.RecordBatch.from_arrays(
+                    [pa.array(np.repeat(ids, wide)[real]), pa.array(np.repeat(keys, wide)[real]), pa.array(np.full(int(real.sum()), shard, np.int32)), pa.array(found.ravel()[real]), pa.array(scores.ravel()[real])],
+                    names=["query_id", "q", "part", "vec_id", "score"],
+                )
+        give_back()
 
     return run
 
