@@ -18,7 +18,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import map_texts, text_bytes
+from .common import broadcast_if_small, map_texts, text_bytes
 from .learning import crc_mod, filtered, scored
 
 WINDOW = 192
@@ -179,13 +179,18 @@ def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, mo
     least.
 
     The rows taken have the smallest hashes of their ids; ids and languages are
-    picked first, then only those rows' bytes move.
+    picked first, then only those rows' bytes move.  However frequent a language
+    is, about 700 of its ids meet in one task.
     """
     known = docs.where(F.col("lang").isNotNull() & (F.octet_length("text") > 0) & allowed).select("doc_id", "lang")
-    per_lang = min(per_lang, max(1, most // max(1, known.select("lang").distinct().count())))
-    # each task passes on per_lang rows a language at most, so a frequent language fills no task
-    place = F.row_number().over(Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id"))
-    picked = known.withColumn("place", place).where(F.col("place") <= per_lang).drop("place").distinct()
+    many = known.groupBy("lang").agg(F.approx_count_distinct("doc_id").alias("n"))  # one row a language and task moves
+    per_lang = min(per_lang, max(1, most // max(1, many.count())))
+    # ids of small hash, enough of each language by a wide margin, so that what meets by language is bounded
+    want = (per_lang + 6 * per_lang**0.5 + 30) * 1.3
+    draw = F.shiftrightunsigned(F.xxhash64("doc_id"), 1) / F.lit(float(1 << 63))
+    near = known.join(broadcast_if_small(many), "lang").where(draw * F.col("n") < want).select("doc_id", "lang").distinct()
+    place = F.row_number().over(Window.partitionBy("lang").orderBy(draw, "doc_id"))
+    picked = near.withColumn("place", place).where(F.col("place") <= per_lang).drop("place")
 
     def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
@@ -196,11 +201,12 @@ def sample(docs: DataFrame, allowed: Column, per_lang: int, head: int = 4096, mo
                 out.append(b"".join(raw[i : i + 256] for i in range(0, len(raw), 256 * step)) if step > 1 else raw)
             yield pd.DataFrame({"doc_id": pdf["doc_id"], "lang": pdf["lang"], "raw": out})
 
-    # `most` rows at most, or one a language, so they may be broadcast
-    got = map_texts(docs.select("doc_id", "lang", "text").join(F.broadcast(picked), ["doc_id", "lang"]), cut, "doc_id long, lang string, raw binary").toPandas()
+    # `most` rows at most, or one a language, so they may be broadcast; one row an id reaches the driver
+    drawn = map_texts(docs.select("doc_id", "lang", "text").join(F.broadcast(picked), ["doc_id", "lang"]), cut, "doc_id long, lang string, raw binary")
+    got = drawn.where(F.octet_length("raw") > 0).groupBy("doc_id", "lang").agg(F.min("raw").alias("raw")).toPandas()
     if got.empty:
         return [], []
-    got = got[got["raw"].map(len) > 0].sort_values(["doc_id", "lang"], kind="stable").drop_duplicates(["doc_id", "lang"])
+    got = got.sort_values(["doc_id", "lang"], kind="stable")
     return [bytes(r) for r in got["raw"]], got["lang"].tolist()
 
 
@@ -218,10 +224,17 @@ def languages(docs: DataFrame, per_lang: int = 400) -> DataFrame:
     return scored(docs, lambda t: sent.value.predict(t), crc_mod(4) == 2, "lang_pred string, score double")
 
 
-def in_known_language(docs: DataFrame, per_lang: int = 400, least: float = 0.3) -> DataFrame:
-    """The rows of docs, with all their columns, that are not `und` and whose language has at least such a share."""
+def in_known_language(docs: DataFrame, per_lang: int = 400, margin: float = 1 / 15) -> DataFrame:
+    """The rows of docs, with all their columns, that are not `und` and whose language stands out.
+
+    Of L learned languages the best must have a share of 1/L + margin (1 - 1/L) at
+    least (0.3 for 4): text whose shares are nearly even goes.  Text of a language
+    that was not learned goes only if it looks like none of the learned ones.
+    """
     texts, langs = sample(docs, crc_mod(4) != 2, per_lang)
     sent = docs.sparkSession.sparkContext.broadcast(train(texts, langs))
+    even = 1 / max(1, len(set(langs)))
+    least = even + margin * (1 - even)
 
     def keep(batch: list[str | None]) -> np.ndarray:
         lang, score = sent.value.predict(batch)
