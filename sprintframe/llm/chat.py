@@ -1,8 +1,8 @@
 """Chat formatting by schema fingerprints (DataFrame functions only).
 
-A record's layout is the sorted list of its nested field paths; its fingerprint,
-a hash of that list, selects a declarative mapping that turns the layout into
-canonical turns (role, text).  Turns are then written with one template whose
+A record's layout is the set of its nested field paths, written as one string in
+order of names; its fingerprint, a hash of that string, selects a declarative
+mapping that turns the layout into canonical turns (role, text).  Turns are then written with one template whose
 control strings cannot occur inside a text: a backslash is doubled and a control
 string in a text gets a backslash after its first character; dropping each
 backslash before its character gives the text back.
@@ -17,7 +17,7 @@ from __future__ import annotations
 
 import re
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -33,73 +33,132 @@ LAYOUTS = {
     ("messages[].content", "messages[].role"): "transform(messages, m -> named_struct('role', m.role, 'text', m.content))",
     ("messages[].role", "messages[].text"): "transform(messages, m -> named_struct('role', m.role, 'text', m.text))",
     ("conversations[].from", "conversations[].value"): "transform(conversations, m -> named_struct('role', case m.from when 'human' then 'user' when 'gpt' then 'assistant' else m.from end, 'text', m.value))",
+    ("messages[]",): "if(size(messages) = 0, array(), null)",
+    ("conversations[]",): "if(size(conversations) = 0, array(), null)",
     ("question", "answer"): "array(named_struct('role', 'user', 'text', question), named_struct('role', 'assistant', 'text', answer))",
 }
 
 
-def field_paths(kind: T.DataType, at: str = "") -> list[str]:
-    """Sorted paths of the leaves of a type; an array's elements are `path[]`."""
-    if isinstance(kind, T.StructType):
-        return sorted(p for f in kind.fields for p in field_paths(f.dataType, f"{at}.{f.name}" if at else f.name))
-    if isinstance(kind, T.ArrayType):
-        return field_paths(kind.elementType, at + "[]")
-    return [at]
+#: Types of single values as the engine names them (fixed values).
+SCALARS = r"(?<=: |<)(?:STRING|BIGINT|DOUBLE|FLOAT|BOOLEAN|VOID|DATE|TIMESTAMP(?:_NTZ)?|BINARY|DECIMAL\(\d+,\s?\d+\))(?=[,>])"
+
 
+def tree(paths: tuple[str, ...] | list[str]) -> dict:
+    """Field paths as nested fields; a name ending in [] is a list, a leaf is None."""
+    out: dict = {}
+    for path in paths:
+        at, steps = out, path.split(".")
+        for step in steps[:-1]:
+            at = at.setdefault(step, {})
+        at[steps[-1]] = None
+    return out
 
-def _schema(paths: tuple[str, ...]) -> T.StructType:
-    """The type of a layout: text leaves, arrays of structs under `name[].`."""
-    out: dict[str, object] = {}
-    for p in paths:
-        head, _, leaf = p.partition("[].")
-        out.setdefault(head, []).append(leaf) if leaf else out.setdefault(p, None)
-    return T.StructType([T.StructField(k, T.ArrayType(T.StructType([T.StructField(x, T.StringType()) for x in v])) if v else T.StringType()) for k, v in out.items()])
 
+def shape(fields: dict | None) -> str:
+    """A layout as one string: names in order, V for any single value."""
+    if fields is None:
+        return "V"
+    named = sorted((k.removesuffix("[]"), k.endswith("[]"), v) for k, v in fields.items())
+    return "OBJECT<" + ", ".join(f"{k}: " + (f"ARRAY<{shape(v)}>" if many else shape(v)) for k, many, v in named) + ">"
 
-def fingerprint(spark: SparkSession, paths: list[str] | tuple[str, ...]) -> str:
-    """Hash of the sorted field paths."""
-    return spark.range(1).select(F.sha2(F.lit("\n".join(sorted(paths))), 256)).first()[0]
+
+def _type(fields: dict | None) -> T.DataType:
+    if fields is None:
+        return T.StringType()
+    return T.StructType([T.StructField(k.removesuffix("[]"), T.ArrayType(_type(v)) if k.endswith("[]") else _type(v)) for k, v in fields.items()])
+
+
+def fingerprint(layout: Column) -> Column:
+    """Hash of a layout's string."""
+    return F.sha2(layout, 256)
+
+
+def json_shape(record: Column) -> Column:
+    """Layout of a JSON text: all levels, all elements of lists together; null if it is no JSON.
+
+    Names in other than letters, digits and underscores are quoted, so none can
+    pass for another layout.  Repeated names in an object make it no JSON.
+    """
+    return F.regexp_replace(F.schema_of_variant(F.try_parse_json(record)), SCALARS, "V")
 
 
-def json_paths(record: Column) -> Column:
-    """Sorted field paths of a JSON object as text: scalars, and the fields of the first element of arrays of objects."""
-    keys = F.coalesce(F.json_object_keys(record), F.array().cast("array<string>"))
+def record_shape(fields: list[tuple[str, Column, T.DataType]]) -> Column:
+    """Layout of typed values: fields that are not null, in lists those that any element has."""
 
-    def leaves(k: Column) -> Column:
-        first = F.call_function("get_json_object", record, F.concat(F.lit("$['"), k, F.lit("'][0]")))
-        return F.coalesce(F.transform(F.json_object_keys(first), lambda x: F.concat(k, F.lit("[]."), x)), F.array(k))
+    def inner(value: Column, kind: T.DataType) -> Column:
+        if isinstance(kind, T.StructType):
+            return record_shape([(f.name, value[f.name], f.dataType) for f in kind.fields])
+        if isinstance(kind, T.ArrayType) and isinstance(kind.elementType, T.StructType):
+            some = lambda n: F.exists(value, lambda x: x[n].isNotNull())
+            has = [F.when(some(f.name), F.lit(f"{f.name}: V")) for f in sorted(kind.elementType.fields, key=lambda f: f.name)]
+            return F.when(F.size(value) > 0, F.concat(F.lit("ARRAY<OBJECT<"), F.concat_ws(", ", *has), F.lit(">>"))).otherwise("ARRAY<V>")
+        return F.lit("ARRAY<V>" if isinstance(kind, T.ArrayType) else "V")
 
-    return F.array_sort(F.flatten(F.transform(keys, leaves)))
+    parts = [F.when(value.isNotNull(), F.concat(F.lit(f"{name}: "), inner(value, kind))) for name, value, kind in sorted(fields, key=lambda f: f[0])]
+    return F.concat(F.lit("OBJECT<"), F.concat_ws(", ", *parts), F.lit(">"))
+
+
+def field_paths(kind: T.DataType, at: str = "") -> list[str]:
+    """Sorted paths of the leaves of a type; a list's elements are `path[]`."""
+    if isinstance(kind, T.StructType):
+        return sorted(p for f in kind.fields for p in field_paths(f.dataType, f"{at}.{f.name}" if at else f.name))
+    if isinstance(kind, T.ArrayType):
+        return field_paths(kind.elementType, at + "[]")
+    return [at]
+
+
+def _free(name: str, taken: list[str]) -> str:
+    """The name, with underscores before it until no column begins with it."""
+    while any(c.lower().startswith(name) for c in taken):
+        name = "_" + name
+    return name
 
 
 def turns_of_json(df: DataFrame, column: str, layouts: dict[tuple[str, ...], str] = LAYOUTS) -> DataFrame:
     """Adds `layout` (fingerprint) and `turns` to rows whose column holds JSON records of mixed layouts.
 
-    A record of an unknown layout, no JSON object, or null gets null turns.
+    A record of an unknown layout, no JSON object, or null gets null turns; an
+    empty list of messages gives no turns.  Columns `layout` and `turns` of df are
+    replaced; any other column stays as it is.
     """
-    kept = df.columns
-    df = df.withColumn("layout", F.sha2(F.array_join(json_paths(F.col(column)), "\n"), 256))
+    kept = [c for c in df.columns if c.lower() not in ("layout", "turns")]
+    own, parsed_as = _free("own_layout", df.columns), _free("record", df.columns)
+    df = df.withColumn(own, fingerprint(json_shape(F.col(f"`{column}`"))))
     turns = F.lit(None).cast(TURNS)
     for n, (paths, mapping) in enumerate(layouts.items()):
         # each layout is parsed only in the rows that have its fingerprint
-        is_it = F.col("layout") == F.sha2(F.lit("\n".join(sorted(paths))), 256)
-        df = df.withColumn(f"_layout{n}", F.when(is_it, F.from_json(column, _schema(paths))))
-        turns = F.when(is_it, F.expr(_under(f"_layout{n}", mapping, paths))).otherwise(turns)
-    return df.withColumn("turns", turns).select(*[F.col(c) for c in kept if c not in ("layout", "turns")], "layout", "turns")
+        is_it = F.col(own) == fingerprint(F.lit(shape(tree(paths))))
+        df = df.withColumn(f"{parsed_as}{n}", F.when(is_it, F.from_json(F.col(f"`{column}`"), _type(tree(paths)))))
+        turns = F.when(is_it, F.expr(_under(f"`{parsed_as}{n}`", mapping, paths)).cast(TURNS)).otherwise(turns)
+    return df.select(*[F.col(f"`{c}`") for c in kept], F.col(own).alias("layout"), turns.alias("turns"))
 
 
 def _under(record: str, mapping: str, paths: tuple[str, ...]) -> str:
     """The mapping with its top-level fields read from a struct column; quoted words stay."""
-    heads = "|".join(sorted({p.partition("[].")[0] for p in paths}, key=len, reverse=True))
+    heads = "|".join(sorted({re.split(r"[.\[]", p)[0] for p in paths}, key=len, reverse=True))
     return re.sub(rf"'[^']*'|(?<![\w.])({heads})(?![\w(])", lambda m: f"{record}.{m[1]}" if m[1] else m[0], mapping)
 
 
-def turns_of_frame(df: DataFrame, ids: list[str]) -> DataFrame:
-    """ids and turns of a table whose other columns have one of the known layouts."""
-    paths = field_paths(df.drop(*ids).schema)
-    known = {tuple(sorted(p)): m for p, m in LAYOUTS.items()}
-    if tuple(paths) not in known:
-        raise ValueError(f"no mapping for the layout {paths}")
-    return df.select(*ids, F.expr(known[tuple(paths)]).alias("turns"))
+def turns_of_frame(df: DataFrame, ids: list[str], layouts: dict[tuple[str, ...], str] = LAYOUTS) -> DataFrame:
+    """ids, `layout` (fingerprint) and `turns` of a table whose other columns hold records of known layouts.
+
+    A record's layout is told from its own values: fields that are null are not
+    there.  Where that layout is unknown, the table's is taken, so a known layout
+    with a null field stays one; records of neither get null turns.  A table that
+    lacks the fields of every layout is refused.
+    """
+    record = df.drop(*ids).schema
+    known = {p: m for p, m in layouts.items() if set(p) <= {q for f in field_paths(record) for q in (f, f.rpartition("[].")[0] + "[]")}}
+    if not known:
+        raise ValueError(f"no mapping for the layout {field_paths(record)}")
+    prints = {p: fingerprint(F.lit(shape(tree(p)))) for p in known}
+    own = fingerprint(record_shape([(f.name, F.col(f"`{f.name}`"), f.dataType) for f in record.fields]))
+    own = F.when(own.isin(*prints.values()), own).otherwise(fingerprint(F.lit(shape(tree(field_paths(record))))))
+    df = df.select(*ids, own.alias("layout"), F.struct(*[F.col(f"`{c}`") for c in record.names]).alias("record"))
+    turns = F.lit(None).cast(TURNS)
+    for paths, mapping in known.items():
+        turns = F.when(F.col("layout") == prints[paths], F.expr(_under("record", mapping, paths)).cast(TURNS)).otherwise(turns)
+    return df.select(*ids, "layout", turns.alias("turns"))
 
 
 def turns_of_rows(rows: DataFrame, key: str = "conv_id") -> DataFrame:
@@ -113,7 +172,7 @@ def turns_of_rows(rows: DataFrame, key: str = "conv_id") -> DataFrame:
     # a conversation becomes one row, so its turns meet in one task; nothing else does
     made = rows.groupBy(key).agg(F.array_sort(F.collect_list(turn)).alias("messages"))
     made = made.withColumn("messages", F.transform("messages", lambda t: F.struct(t["role"].alias("role"), t["text"].alias("text"))))
-    return turns_of_frame(made, [key])
+    return turns_of_frame(made, [key])  # each conversation's fingerprint picks its mapping
 
 
 def escape(text: Column) -> Column:
