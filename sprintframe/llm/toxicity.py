@@ -80,7 +80,7 @@ def single_evidence(rows: list[np.ndarray], y: np.ndarray, width: int) -> np.nda
     return np.divide(np.abs(df1 / n1 - df0 / n0), np.sqrt(variance), out=np.zeros(width), where=variance > 0)
 
 
-def pair_evidence(rows: list[np.ndarray], y: np.ndarray, p: np.ndarray, width: int, least: int = 20, widest: int = 1024) -> np.ndarray:
+def pair_evidence(rows: list[np.ndarray], y: np.ndarray, p: np.ndarray, width: int, least: int = 30, widest: int = 1024, floor: float = 3.5) -> np.ndarray:
     """By how many standard errors labels y and shares p differ over the documents that hold a pair of terms: each term's strongest pair.
 
     It does not ask whether a term tells anything alone.  A document's variance is
@@ -88,21 +88,28 @@ def pair_evidence(rows: list[np.ndarray], y: np.ndarray, p: np.ndarray, width: i
     nearly sure nor a few wrong labels stand out.  Terms in fewer than
     `least` documents have no evidence, as no pair of theirs could stand out among
     so many; documents of more than `widest` other terms are left out here, as they
-    hold nearly every pair.
+    hold nearly every pair.  Evidence below `floor` counts as none: terms whose
+    documents could not reach it, were all errors of one sign in one pair, are not
+    looked at.
     """
     out = np.zeros(width)
-    df = np.bincount(np.concatenate(rows), minlength=width) if rows else np.zeros(width, np.int64)
-    often = np.flatnonzero(df >= least)
+    if not rows:
+        return out
+    error = y - p
+    spread = np.maximum(np.maximum(error * error, p * (1 - p)), 1e-9)
+    lens = np.array([len(r) for r in rows])
+    flat, part = np.concatenate(rows), error * error / spread
+    # (sum e)^2 / sum s is at most sum e^2 / s, over any documents
+    bound = np.maximum(*(np.bincount(flat, np.repeat(np.where(sign * error > 0, part, 0), lens), width) for sign in (1, -1)))
+    often = np.flatnonzero((np.bincount(flat, minlength=width) >= least) & (bound >= floor * floor))
     slot = np.full(width, -1, np.int32)
     slot[often] = np.arange(len(often))
     known = [r[r >= 0] for r in (slot[d] for d in rows)]
     used = np.flatnonzero([1 < len(r) <= widest for r in known])
     if not len(used):
         return out
-    some = [known[i] for i in used]
+    some, error, spread = [known[i] for i in used], error[used], spread[used]
     lens = np.array([len(r) for r in some])
-    error = (y - p)[used]
-    spread = np.maximum(error * error, (p * (1 - p))[used])
     flat, doc = np.concatenate(some), np.repeat(np.arange(len(some)), lens)
     holders = np.split(doc[np.argsort(flat, kind="stable")], np.cumsum(np.bincount(flat, minlength=len(often)))[:-1])
     for i, docs in enumerate(holders):
@@ -111,20 +118,20 @@ def pair_evidence(rows: list[np.ndarray], y: np.ndarray, p: np.ndarray, width: i
         others = np.concatenate([some[d] for d in docs])
         total, square = (np.bincount(others, np.repeat(x[docs], lens[docs]), len(often)) for x in (error, spread))
         total[i] = 0
-        out[often[i]] = np.sqrt((total * total / np.maximum(square, 1e-6)).max())
+        best = np.sqrt((total * total / np.maximum(square, 1e-9)).max())
+        out[often[i]] = best if best >= floor else 0.0
     return out
 
 
 class _Fit:
-    """Weights and factors before trust() scales them, their Adagrad sums, and the learning documents as rows of slots."""
+    """Weights and factors before trust() scales them, and their Adagrad sums, of the terms that may move."""
 
-    def __init__(self, rows: list[np.ndarray], y: np.ndarray, width: int, rank: int, decay: float, rng: np.random.Generator) -> None:
-        self.rows, self.y, self.decay, self.rng = rows, y, decay, rng
+    def __init__(self, rows: list[np.ndarray], y: np.ndarray, scale: np.ndarray, opened: np.ndarray, w: np.ndarray, v: np.ndarray, b: float, decay: float, rng: np.random.Generator) -> None:
+        self.rows, self.y, self.scale, self.open, self.decay, self.rng = rows, y, scale, opened, decay, rng
         self.lens = np.array([len(r) for r in rows], np.int64)
-        self.w, self.v, self.b = np.zeros(width), rng.normal(0, 0.3, (rank, width)), 0.0
-        self.gw, self.gv, self.gb = np.full(width, 1e-2), np.full((rank, width), 1e-4), 1e-2
-        self.place = np.zeros(width, np.int64)
-        self.scale, self.open = np.zeros(width), np.zeros(width)
+        self.w, self.v, self.b = w, v, b
+        self.gw, self.gv, self.gb = np.full(len(w), 1e-2), np.full(v.shape, 1e-4), 1e-2
+        self.place = np.zeros(len(w), np.int64)
 
     def batch(self, pick: np.ndarray, rate: float) -> np.ndarray:
         """Shares of some documents, and with a rate one step on them."""
@@ -137,7 +144,7 @@ class _Fit:
         k = self.scale[seen]
         z = self.b + np.bincount(doc, (k * self.w[seen])[back], len(pick))
         # only terms whose factors are open take part in pairs
-        part = np.flatnonzero(self.open[seen] > 1e-3)
+        part = np.flatnonzero(self.open[seen] > 0)
         if len(part):
             own = np.full(len(seen), -1, np.int64)
             own[part] = np.arange(len(part))
@@ -179,23 +186,30 @@ def train(docs: list[np.ndarray], y: np.ndarray, prior: float, rank: int = 4, ep
     """Fits by Adagrad over minibatches; prior: share of label 1 among all labelled documents, for the bias.
 
     First weights alone; then factors, of the terms whose pairs stand out in what
-    weights leave, together with weights.
+    weights leave, together with weights.  Where trust() is next to nothing (1e-4
+    for weights, 1e-3 for factors), nothing is fitted and 0 stays.
     """
     kept = [(d, z) for d, z in zip(docs, y, strict=True) if len(d)]
     cells = np.unique(np.concatenate([d for d, _ in kept])) if kept else np.empty(0, np.int64)
     slot = np.zeros(1 << CELLS, np.int64)
     slot[cells] = np.arange(len(cells))
-    fit = _Fit([slot[d] for d, _ in kept], np.array([z for _, z in kept], np.int64), len(cells), rank, decay, np.random.default_rng(seed))
-    if kept:
-        fit.scale = trust(single_evidence(fit.rows, fit.y, len(cells)), 3.5)
-        fit.epochs(epochs, rate)
-        fit.open = trust(pair_evidence(fit.rows, fit.y, fit.shares(), len(cells)), 6.0)
+    rows, labels, rng = [slot[d] for d, _ in kept], np.array([z for _, z in kept], np.int64), np.random.default_rng(seed)
+    scale, opened = trust(single_evidence(rows, labels, len(cells)), 3.5), np.zeros(len(cells))
+    w, v, b = np.zeros(len(cells)), rng.normal(0, 0.3, (rank, len(cells))), 0.0
+    scale[scale < 1e-4] = 0
+    for pairs in (False, True) if kept else ():
+        if pairs:
+            opened = trust(pair_evidence(rows, labels, shares, len(cells)), 6.0)  # of the first turn
+            opened[opened < 1e-3] = 0
+        live = np.flatnonzero((scale > 0) | (opened > 0))
+        at = np.full(len(cells), -1, np.int64)
+        at[live] = np.arange(len(live))
+        fit = _Fit([x[x >= 0] for x in (at[r] for r in rows)], labels, scale[live], opened[live], w[live], v[:, live], b, decay, rng)
         fit.epochs(epochs, rate)
-    bias = fit.b
+        w[live], v[:, live], b, shares = fit.w, fit.v, fit.b, fit.shares()
     if len(y) and 0 < y.mean() < 1 and 0 < prior < 1:
-        bias += np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean()))
-    factors = np.where(fit.open > 1e-3, fit.open, 0) * fit.v
-    return FactorizationMachine(cells, fit.scale * fit.w, factors.T.copy(), float(bias))
+        b += np.log(prior / (1 - prior)) - np.log(y.mean() / (1 - y.mean()))
+    return FactorizationMachine(cells, scale * w, (opened * v).T.copy(), float(b))
 
 
 def toxicity(docs: DataFrame, labels: DataFrame, bound: int = 6000, threshold: float = 0.5, miss_cost: float = 3.0) -> DataFrame:
