@@ -6,6 +6,7 @@ import atexit
 import contextlib
 import ctypes
 import uuid
+import zlib
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -102,24 +103,41 @@ def map_texts(df: DataFrame, fn: Callable[[Iterator[pd.DataFrame]], Iterator[pd.
     return df.mapInArrow(run, schema)
 
 
-def gathered(df: DataFrame, update: Callable[[np.ndarray | None, pd.DataFrame], np.ndarray], merge: Callable[[np.ndarray, np.ndarray], np.ndarray], ways: int = 16) -> np.ndarray | None:
+def gathered(df: DataFrame, update: Callable[[np.ndarray | None, pd.DataFrame], np.ndarray], merge: Callable[[np.ndarray, np.ndarray], np.ndarray], ways: int = 16, in_place: bool = False) -> np.ndarray | None:
     """One array of fixed size made from all rows; None if there are no rows.
 
-    Each of at most `ways` tasks folds its rows into one array, batch by batch;
-    the driver merges those `ways` arrays and nothing else.
+    Tasks fold their rows into one array each, batch by batch, and at most `ways`
+    tasks do so at last; the driver merges those arrays and nothing else.  in_place:
+    rows are folded where they lie and only arrays move, which suits many small
+    rows; without it, rows move to the `ways` tasks, which suits few large ones.
     """
+    kind = "dtype string, raw binary"
+
+    def out(state: np.ndarray | None) -> Iterator[pd.DataFrame]:
+        if state is not None:
+            yield pd.DataFrame({"dtype": [state.dtype.str], "raw": [zlib.compress(state.tobytes(), 1)]})
+
+    def read(dtype: str, raw: bytes) -> np.ndarray:
+        return np.frombuffer(zlib.decompress(bytes(raw)), np.dtype(dtype))
 
     def fold(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         state = None
         for pdf in batches:
             if len(pdf):
                 state = update(state, pdf)
-        if state is not None:
-            yield pd.DataFrame({"dtype": [state.dtype.str], "raw": [state.tobytes()]})
+        yield from out(state)
+
+    def join(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        state = None
+        for pdf in batches:
+            for dtype, raw in zip(pdf["dtype"], pdf["raw"], strict=True):
+                state = read(dtype, raw) if state is None else merge(state, read(dtype, raw))
+        yield from out(state)
 
+    parts = df.mapInPandas(fold, kind).repartition(ways).mapInPandas(join, kind) if in_place else df.repartition(ways).mapInPandas(fold, kind)
     total = None
-    for row in df.repartition(ways).mapInPandas(fold, "dtype string, raw binary").toLocalIterator():
-        part = np.frombuffer(bytes(row.raw), np.dtype(row.dtype))
+    for row in parts.toLocalIterator():
+        part = read(row.dtype, row.raw)
         total = part.copy() if total is None else merge(total, part)
     return total
 
@@ -134,7 +152,7 @@ def bitmap(hashes: DataFrame, bits: int) -> np.ndarray:
         np.bitwise_or.at(state, at >> 3, (1 << (at & 7)).astype(np.uint8))
         return state
 
-    out = gathered(hashes.where(F.col(name).isNotNull()), update, np.bitwise_or)
+    out = gathered(hashes.where(F.col(name).isNotNull()), update, np.bitwise_or, in_place=True)
     return np.zeros(1 << bits >> 3, np.uint8) if out is None else out
 
 
