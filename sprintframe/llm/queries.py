@@ -61,4 +61,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_url_filter": urlfilter.SQL, "op5_chat_format": chat.SQL, "op9_exact_topk": topk.SQL}
+    return {"op1_url_filter": urlfilter.SQL, "op3_decontamination": decontaminate.SQL, "op5_chat_format": chat.SQL, "op7_ngram_jaccard": jaccard.SQL, "op9_exact_topk": topk.SQL}

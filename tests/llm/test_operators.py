@@ -10,6 +10,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sprintframe.llm import chat, components, decontaminate, jaccard, langid, packing, quality, sharding, textops, topk, toxicity, urlfilter
+from sprintframe.llm.common import bitmap
 
 from ..oracle import connect, same
 
@@ -318,7 +319,7 @@ def test_toxicity(spark, data, odd):
     df, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.toxicity(df, labels).toPandas().merge(labels.toPandas(), on="doc_id")
     out = got[got["held_out"]]
-    assert (out["predicted"][out["toxic"] == 1].mean() > 0.8) and (out["predicted"][out["toxic"] == 0].mean() < 0.01)
+    assert (out["predicted"][out["toxic"] == 1].mean() >= 0.9) and (out["predicted"][out["toxic"] == 0].mean() < 0.01)
     assert toxicity.toxicity(odd, labels).count() == odd.count()
     assert {r.score for r in toxicity.toxicity(odd, labels.where("false")).collect()} == {0.5}
 
@@ -336,6 +337,51 @@ def test_machine_learns_pairs():
     assert np.mean(np.array(p) == np.array(y, bool)) > 0.97
 
 
+def paired_only(seed=0, n=4000):
+    """Ten insults and ten groups in every document, one of each, equally often under both labels; which goes with which makes the label."""
+    rng = np.random.default_rng(seed)
+    names = rng.permutation(1 << 20)[:2020]
+    docs, y = [], []
+    for _ in range(n):
+        i, j = rng.integers(0, 10, 2)
+        docs.append(np.unique(np.r_[names[rng.integers(20, 2020, rng.integers(20, 120))], names[i], names[10 + j]]))
+        y.append(int((i + j) % 2 == 0))
+    return docs, np.array(y)
+
+
+def test_pairs_decide_where_single_terms_tell_nothing():
+    """With its factors the machine finds every document; without them, as a linear model, no better than chance."""
+    docs, y = paired_only()
+    model = toxicity.train(docs[:3000], y[:3000], 0.5)
+    rows, want = docs[3000:], y[3000:] == 1
+    said = np.array([model.logit(d) > 0 for d in rows])
+    assert said[want].mean() > 0.95 and said[~want].mean() < 0.05
+    model.factors = np.zeros_like(model.factors)
+    linear = np.array([model.logit(d) > 0 for d in rows])
+    assert abs(linear[want].mean() - linear[~want].mean()) < 0.1
+
+
+def test_logit_and_evidence_equal_plain_sums():
+    rng = np.random.default_rng(2)
+    cells = np.sort(rng.permutation(1 << 20)[:30])
+    model = toxicity.FactorizationMachine(cells, rng.normal(size=30), rng.normal(size=(30, 3)), 0.7)
+    for n in (0, 1, 2, 9):
+        have = rng.choice(30, n, replace=False)
+        doc = np.r_[cells[have], [int(next(c for c in range(1 << 20) if c not in set(cells)))]]
+        want = 0.7 + sum(model.weights[i] for i in have) + sum(float(np.dot(model.factors[i], model.factors[j])) for i in have for j in have if i < j)
+        assert abs(model.logit(doc) - want) < 1e-9
+    rows = [np.unique(rng.integers(0, 12, 6)) for _ in range(200)]
+    y, p = rng.integers(0, 2, 200), rng.random(200)
+    got = toxicity.pair_evidence(rows, y, p, 12, least=2, widest=100, floor=0.0)
+    for a in range(12):
+        best = 0.0
+        for b in range(12):
+            both = [i for i, r in enumerate(rows) if a != b and a in r and b in r]
+            if both:
+                best = max(best, abs(sum(y[i] - p[i] for i in both)) / max(1e-9, sum(max((y[i] - p[i]) ** 2, p[i] * (1 - p[i])) for i in both)) ** 0.5)
+        assert abs(got[a] - best) < 1e-9
+
+
 def test_machine_learns_rare_terms():
     """Terms of 5 to 20 of 3 000 toxic and of no clean documents all raise the score; 20 are enough to say toxic where nothing else does."""
     rng = np.random.default_rng(0)
@@ -349,6 +395,58 @@ def test_machine_learns_rare_terms():
     assert model.logit(np.r_[plain, 220]) > 0 > model.logit(plain)
 
 
+def test_scores_of_texts_equal_plain_computation(spark):
+    """Language shares by sliding every filter over every window, quality by counting in plain Python."""
+    rng = np.random.default_rng(1)
+    net = langid.ByteNet(["a", "b", "c"], embed=4, filters=5, seed=3)
+    for _ in range(20):
+        net.step(rng.integers(1, 255, (16, langid.WINDOW)).astype(np.uint8), rng.integers(0, 3, 16))
+    texts = ["short", "été über " * 60, "x" * 193, "words " * 100]
+    lang, score = net.tables().predict(texts)
+    for t, name, s in zip(texts, lang, score, strict=True):
+        raw, total = t.encode(), np.zeros(3)
+        for lo in range(0, len(raw), langid.WINDOW):
+            piece = raw[lo : lo + langid.WINDOW]
+            x = list(piece) + [0] * (langid.WINDOW - len(piece))
+            h = []
+            for w in langid.WIDTHS:
+                for f in range(5):
+                    top = max(sum(float(net.p["emb"][x[i + k]] @ net.p[f"w{w}"][k][:, f]) for k in range(w)) + net.p[f"b{w}"][f] for i in range(len(x) - w + 1))
+                    h.append(max(0.0, top))
+            z = np.exp(np.array(h) @ net.p["out"] + net.p["bias"])
+            total += z / z.sum() * len(piece)
+        total /= len(raw)
+        assert name == net.langs[int(total.argmax())] and abs(s - total.max()) < 1e-4
+
+    def counted(text):
+        ws = [w for w in re.split("[ \t\n\x0b\f\r]+", text) if w]
+        low = [re.sub("[A-Z]", lambda m: m[0].lower(), w) for w in ws]
+        return {"log_words": np.log1p(len(ws)), "distinct": len(set(low)) / len(ws), "top_word_again": (max(map(low.count, low)) - 1) / len(ws), "repeats": np.mean([a == b for a, b in zip(low, low[1:])]) if len(ws) > 1 else 0, "has_words": 1}
+
+    for t in ("One two two TWO three!", "a", "é é b\nB c"):
+        got = dict(zip(quality.NAMES, quality.statistics(t), strict=True))
+        assert all(abs(got[k] - v) < 1e-9 for k, v in counted(t).items())
+    model = quality.Ranker(rng.normal(size=34), np.full(34, 2.0), rng.normal(size=34), 0.4, 0.3)
+    x = quality.statistics("Some text, some words.")
+    wide = [*x, *[max(v, 0) ** 0.5 for v in x]]
+    raw = sum(w * min(6, max(-6, (v - m) / 2.0)) for w, v, m in zip(model.weights, wide, model.mean, strict=True))
+    assert abs(model.score(x[None])[0] - 1 / (1 + np.exp(-(raw - 0.4 + np.log(0.3 / 0.7))))) < 1e-9
+
+
+def test_classifiers_of_nothing(spark, odd):
+    """Empty tables, no labels, labels of one kind, and labels many times over."""
+    none, labels = odd.where("false"), spark.createDataFrame([(i, i % 2, i % 2) for i in (4, 6, 7, 8, 9)], "doc_id long, quality int, toxic int")
+    assert langid.languages(none).count() == quality.quality(none, labels).count() == toxicity.toxicity(none, labels).count() == 0
+    assert {round(r.score, 9) for r in quality.quality(odd, labels.where("false")).collect()} == {0.3}
+    one = labels.withColumns({"quality": F.lit(1), "toxic": F.lit(1)})
+    assert toxicity.toxicity(odd, one).count() == quality.quality(odd, one).count() == odd.count()
+    many = odd.withColumn("again", F.explode(F.sequence(F.lit(1), F.lit(50))))
+    texts, langs = langid.sample(many, F.lit(True), 400)
+    assert len(texts) == len(set(zip(texts, langs))) + 1  # ids 4 and 5 have one text
+    got = quality.labelled_sample(many, labels.select("doc_id", F.col("quality").alias("y")), F.lit(True), 100, lambda t: [float(len(t or ""))], "array<double>")
+    assert len(got[0]) == 5
+
+
 # ---- 5 chat -------------------------------------------------------------------------------------------------------
 
 
@@ -379,6 +477,30 @@ def test_chat_layouts(spark):
     assert got == [[("user", "a"), ("assistant", "b")], [("user", "x")], [("user", "do\n\nthis"), ("assistant", "ok")], [("user", "h")], None, None, None]
 
 
+def test_chat_fingerprints_tell_layouts_apart(spark):
+    """All levels and elements, odd names, empty lists, null fields, and columns whose names an operator might use."""
+    recs = {
+        '{"messages":[{"role":"user","content":"x"},{"role":"assistant"}]}': [("user", "x"), ("assistant", None)],
+        '{"messages":[]}': [], '{"messages":["a"]}': None, '{"prompt":"a","response":null}': [("user", "a"), ("assistant", None)],
+        '{"prompt":1.5,"response":true}': [("user", "1.5"), ("assistant", "true")], '{"a\'b":1,"x.y":"2"}': None, '{"prompt: STRING, response":"b"}': None, "[]": None,
+        '{"messages":[{"role":"user","content":"x"},{"role":"user","content":"x","n":1}]}': None, '{"data":{"messages":[{"role":"u","content":"c"}]}}': None,
+    }
+    df = spark.createDataFrame([(r, "keep", 1, "mine", "t") for r in recs], "j string, layout string, record0 int, own_layout string, turns string")
+    out = chat.turns_of_json(df, "j")
+    assert out.columns == ["j", "record0", "own_layout", "layout", "turns"]
+    for r in out.collect():
+        assert (None if r.turns is None else [(t.role, t.text) for t in r.turns]) == recs[r.j] and r.record0 == 1 and r.own_layout == "mine"
+    mixed = spark.createDataFrame([(1, "p", "r", None), (2, None, None, [("user", "t"), (None, "u")]), (3, None, None, [])], "id int, prompt string, response string, messages array<struct<role:string,content:string>>")
+    got = {r.id: [(t.role, t.text) for t in r.turns] for r in chat.turns_of_frame(mixed, ["id"]).collect()}
+    assert got == {1: [("user", "p"), ("assistant", "r")], 2: [("user", "t"), (None, "u")], 3: []}
+    half = spark.createDataFrame([(1, "p", None)], "id int, prompt string, response string")
+    assert [[(t.role, t.text) for t in r.turns] for r in chat.turns_of_frame(half, ["id"]).collect()] == [[("user", "p"), ("assistant", None)]]
+    with pytest.raises(ValueError):
+        chat.turns_of_frame(spark.createDataFrame([(1, "z")], "id int, zzz string"), ["id"])
+    clash = spark.createDataFrame([(1, 0, "user", "a", "m", "l")], "conv_id long, turn long, role string, text string, messages string, layout string")
+    assert chat.digest(clash).first().n_turns == 1 and chat.digest(clash.where("false")).count() == 0
+
+
 # ---- 7 near duplicates --------------------------------------------------------------------------------------------
 
 
@@ -437,6 +559,34 @@ def test_near_duplicates_chain_and_shared_passage(spark):
     assert got == brute_components([(r.doc_id, r.text) for r in df.collect()])
 
 
+def test_long_lists_are_dealt_and_joined(spark, monkeypatch):
+    """Every list of two or more in parts, and pairs that must meet in 1 to 4 short lists: the same groups."""
+    rng = random.Random(21)
+    base = [f"b{i}" for i in range(60)]
+    near = [" ".join(w if rng.random() > 0.02 else f"x{rng.randrange(99)}" for w in base) for _ in range(40)]
+    tiny = ["a b", "a b", "a b c d e f", "a b c d e f g", "q"]
+    df = docs_of(spark, near + tiny + [words(rng, 30) for _ in range(30)])
+    want = brute_components([(r.doc_id, r.text) for r in df.collect()])
+    made = jaccard._lists
+    for meet in (1, 2, 4):
+
+        def forced(sums, cells, meet=meet):
+            lists = made(sums, cells)
+            lists.long, lists.meet = 0, meet
+            return lists
+
+        monkeypatch.setattr(jaccard, "_lists", forced)
+        assert sorted([(r.doc_id, r.n_shingles, r.component_id) for r in jaccard.near_duplicates(df, cells=10).collect()], key=repr) == want
+
+
+def test_folding_in_place(spark):
+    rows = spark.range(5000).select((F.xxhash64("id")).alias("h")).repartition(7)
+    bits = set((np.array([r.h for r in rows.collect()], np.int64).view(np.uint64) >> np.uint64(50)).tolist())
+    got = bitmap(rows, 14)
+    assert {i for i in range(1 << 14) if got[i >> 3] >> (i & 7) & 1} == bits
+    assert not bitmap(rows.where("false"), 14).any()
+
+
 def test_one_of_each(spark, odd):
     left = jaccard.one_of_each(odd)
     assert left.columns == odd.columns
@@ -492,6 +642,20 @@ def test_topk(spark):
     assert topk.exact_topk(df.where("false"), F.lit(True)).count() == 0
 
 
+def test_topk_plan_does_not_grow_with_queries(spark):
+    """Many blocks of queries make the same plan and no more jobs than one."""
+    df = spark.range(600).select(F.col("id").alias("vec_id"), F.array(*[(F.pmod(F.xxhash64("id", F.lit(k)), F.lit(64)) / 64).cast("float") for k in range(4)]).alias("embedding"))
+    plans, results = [], []
+    for block in (16, 10_000):
+        out = topk.exact_topk(df, F.lit(True), block=block, tile=32)
+        plans.append(out._jdf.queryExecution().optimizedPlan().toString().count("\n"))
+        got = sorted(map(tuple, out.collect()))
+        assert len(got) == 600 * 5
+        results.append(got)
+    assert plans[0] == plans[1] and results[0] == results[1]
+    assert topk.exact_topk(df, F.lit(True), block=50, tile=32, shard_values=100).count() == 3000
+
+
 def test_topk_of_large_components():
     q, x = np.array([[3e9, 1.0]]), np.array([[3e9, 2.0], [3e9, 1.0], [1.0, 1.0]])
     scores, ids = topk.tile_best(q, np.array([7]), x, np.array([1, 2, 3]), 2)
@@ -521,7 +685,7 @@ def test_sharding(spark, odd):
 # ---- SQL twins ----------------------------------------------------------------------------------------------------
 
 
-@pytest.mark.parametrize("name", ["op1_url_filter", "op5_chat_format", "op9_exact_topk"])
+@pytest.mark.parametrize("name", ["op1_url_filter", "op3_decontamination", "op5_chat_format", "op7_ngram_jaccard", "op9_exact_topk"])
 def test_same_as_sql(spark, data, name):
     from sprintframe.llm import queries
 
