@@ -3,17 +3,16 @@
 from __future__ import annotations
 
 from bisect import bisect_right
-from collections.abc import Callable, Iterator
+from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
-import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..catalogue import Catalogue, Tables
 from ..plans.methods import BUCKETS, COUNTS, M, TWO, orders, sql_orders, sql_pivots, sql_splitters, whole
-from ..sort import exchange, partition, splittersort
+from ..sort import exchange, localsort, partition, splittersort
 
 C = Catalogue()
 
@@ -45,18 +44,6 @@ def weighted_splitters(servers: int, schema: str = "group int, idx int, key stri
     return run
 
 
-def merge_runs(order: list[str]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """A partition's batches in one order; rows are copied once."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = list(batches)
-        if got:
-            t = pa.Table.from_batches(got)
-            yield from t.take(pa.compute.sort_indices(t, sort_keys=[(c, "ascending") for c in order])).to_batches(max_chunksize=10_000)
-
-    return run
-
-
 def align(keys: pd.DataFrame, values: pd.DataFrame) -> pd.DataFrame:
     """Values in the order of their keys, of one bucket."""
     return keys.sort_values(["key", "rid"]).merge(values, on="rid", how="left")[["bucket", "rid", "val"]]
@@ -103,7 +90,7 @@ def _(spark, d):
 @C.add("udf_merge_runs", f"WITH {sql_orders()}, {sql_pivots('weighted', M)}, {sql_splitters('weighted')}, {BUCKETS} SELECT rid, bucket FROM bk")
 def _(spark, d):
     moved = exchange.by_bucket(splittersort.bucketed(orders(spark, d), M, TWO), M)
-    return moved.mapInArrow(merge_runs(["bucket", "key", "rid"]), moved.schema).select("rid", "bucket")
+    return localsort.merge_runs(moved, ("bucket", "key", "rid")).select("rid", "bucket")
 
 
 @C.add("udf_cogroup_align", whole(sql_orders()) + "SELECT bucket, rid, val FROM bk")
@@ -130,9 +117,3 @@ def _(spark, d):
     register(spark)
     Tables(spark, d).orders.createOrReplaceTempView("sf_orders")
     return spark.sql("SELECT o_orderkey, sf_bucket16(md5(CAST(o_orderkey AS STRING))) AS bucket FROM sf_orders")
-
-
-def sampled(df: DataFrame, share: float, seed: int = 0) -> DataFrame:
-    """A sample whose rows depend only on their rid."""
-    draw = F.pmod(F.xxhash64("rid", F.lit(seed)), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    return df.where(draw < share)

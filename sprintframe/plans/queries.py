@@ -27,13 +27,18 @@ def grouped_total(df: DataFrame, key: str, value: Column, plan: str = "spark", s
     return tree_sum(parts, "key", "total", servers)
 
 
-def topk_frequency(df: DataFrame, key: Column, k: int = 10, plan: str = "hash", servers: int = 16) -> DataFrame:
+def default_servers(df: DataFrame) -> int:
+    """The session's number of shuffle partitions."""
+    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+
+def topk_frequency(df: DataFrame, key: Column, k: int = 10, plan: str = "hash", servers: int | None = None) -> DataFrame:
     """(key, n): the k most frequent keys, ties to the smaller key, null last of equals; null is a key.
 
     plan "hash": counts by hash partition, then bounded lists; "gather_all": whole
     partial tables go up a tree to one server; "range": keys in balanced ranges.
     """
-    keyed = df.select(key.alias("key"))
+    keyed, servers = df.select(key.alias("key")), servers or default_servers(df)
     if plan == "hash":
         counts = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n"))
     elif plan == "gather_all":
@@ -49,23 +54,26 @@ def topk_frequency(df: DataFrame, key: Column, k: int = 10, plan: str = "hash",
     return counts.orderBy(F.desc("n"), F.asc_nulls_last("key")).limit(k)
 
 
-def nested_join_top(contributions: DataFrame, inventories: DataFrame, k: int = 100, plan: str = "hash", servers: int = 16) -> DataFrame:
+def nested_join_top(contributions: DataFrame, inventories: DataFrame, k: int = 100, plan: str = "hash", servers: int | None = None, salts: int = 8) -> DataFrame:
     """(lang, author, total_bytes): bytes of each language over the repositories an author gave to, the k largest.
 
     contributions: repo_ids (array), author (struct with name); inventories:
     repo_id, langs (array of name, bytes).  An author counts once per repository;
     null authors form a group.  plan "hash": both sides meet by repository;
     "range": by balanced ranges of repositories; "preagg": bytes are summed per
-    repository and language, and repositories nobody gave to are dropped, before
-    the join.
+    repository and language before the join; "salted": each repository's
+    contributions are dealt over parts, and its languages repeated for each, so
+    that one that many gave to does not fill a task.  servers: ranges, or hash
+    partitions in place of the session's number.
     """
     given = contributions.select(F.explode(F.array_distinct("repo_ids")).alias("repo"), F.col("author.name").alias("author"))
     langs = inventories.select(F.col("repo_id").alias("repo"), F.inline("langs")).select("repo", F.col("name").alias("lang"), "bytes")
     if plan == "preagg":
-        authors = given.distinct()
-        langs = langs.join(authors.select("repo").distinct(), "repo", "left_semi").groupBy("repo", "lang").agg(F.sum("bytes").alias("bytes"))
-        joined = authors.join(langs, "repo")
+        # both sides are dealt by repository once; sums, the distinct and the join need no other exchange
+        authors = exchange.by_hash(given, ["repo"], servers).distinct()
+        joined = authors.join(exchange.by_hash(langs, ["repo"], servers).groupBy("repo", "lang").agg(F.sum("bytes").alias("bytes")), "repo")
     elif plan == "range":
+        servers = servers or default_servers(given)
         rows = given.withColumn("_rid", F.xxhash64("repo", "author"))
         a = exchange.by_bucket(range_partition(rows, "repo", "_rid", servers, PartitionPlan(levels=1)), servers)
         bounds = a.groupBy("bucket").agg(F.min("repo").alias("lo"), F.max("repo").alias("hi"))  # one row a server
@@ -73,8 +81,10 @@ def nested_join_top(contributions: DataFrame, inventories: DataFrame, k: int = 1
         joined = a.select("bucket", "repo", "author").distinct().join(exchange.by_bucket(b, servers), ["bucket", "repo"])
     elif plan == "hash":
         # hash of the repository alone also serves the distinct, so each side moves once
-        authors = given.repartition(servers, "repo").distinct()
-        joined = authors.join(langs.repartition(servers, "repo").hint("shuffle_hash"), "repo")
+        authors = exchange.by_hash(given, ["repo"], servers).distinct()
+        joined = authors.join(exchange.by_hash(langs, ["repo"], servers).hint("shuffle_hash"), "repo")
+    elif plan == "salted":
+        joined = exchange.salted(given.distinct(), langs, "repo", salts, "author")
     else:
         raise ValueError(f"plan {plan!r}")
     totals = joined.groupBy("lang", "author").agg(F.sum("bytes").alias("total_bytes"))

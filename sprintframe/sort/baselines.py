@@ -5,14 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import localsort
 from .partition import PartitionPlan
 from .splitters import assign
 
-#: the central coordinator and the original rule, as plans
-CENTRAL = PartitionPlan(levels=1)
-COUNTED = PartitionPlan(rule="counted")
-
-
 def histogram_splitters(df: DataFrame, key: str, servers: int, tol: float = 0.05, max_iter: int = 40, probes: int | str = 1) -> tuple[list[int], list[dict]]:
     """Integer splitters refined until each splitter's rank is within tol of an even share, and a log of rounds.
 
@@ -56,23 +52,23 @@ def histogram_splitters(df: DataFrame, key: str, servers: int, tol: float = 0.05
 def merge_sort(df: DataFrame, servers: int, fanin: int = 2) -> DataFrame:
     """Runs merged over several exchanges: in each pass groups of fanin runs become one, split by key into as many.
 
-    Every record moves once a pass, ceil(log_fanin M) times in all; servers must
-    be a power of fanin.
+    Homes are sorted first; then every record moves once a pass, ceil(log_fanin M)
+    times in all, and the runs that meet are merged.  servers must be a power of
+    fanin.
     """
     n, passes = servers, 0
     while n > 1:
         if n % fanin:
             raise ValueError("servers must be a power of fanin")
         n, passes = n // fanin, passes + 1
-    out = df.withColumn("_run", F.col("home"))
+    out = local_only(df.withColumn("_run", F.col("home")), servers)
     for level in range(1, passes + 1):
         width = fanin**level
         cuts = PartitionPlan(levels=1).splitters(df.select("key", "rid", "home"), width)
         rows = sorted(cuts.collect(), key=lambda r: r.idx)
         out = assign(out, [(r.key, r.rid) for r in rows], "tree", into="_part")
-        out = out.withColumn("_run", F.expr(f"cast(_run div {width} * {width} + _part as int)")).repartitionById(servers, "_run").sortWithinPartitions("_run", "key", "rid")
-        # a partition number read in between keeps each pass an exchange of its own
-        out = out.withColumn("_at", F.spark_partition_id()).where("_at >= 0").drop("_at")
+        out = out.withColumn("_run", F.expr(f"cast(_run div {width} * {width} + _part as int)")).repartitionById(servers, "_run")
+        out = localsort.merge_runs(out, ("_run", "key", "rid"))
     return out.withColumn("bucket", F.col("_run")).drop("_run", "_part")
 
 

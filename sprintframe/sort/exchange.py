@@ -13,9 +13,9 @@ def by_bucket(df: DataFrame, servers: int, bucket: str = "bucket") -> DataFrame:
     return df.repartitionById(servers, F.col(bucket).cast("int"))
 
 
-def by_hash(df: DataFrame, keys: list[str], servers: int) -> DataFrame:
-    """Equal keys in one partition."""
-    return df.repartition(servers, *keys)
+def by_hash(df: DataFrame, keys: list[str], servers: int | None = None) -> DataFrame:
+    """Equal keys in one partition; without a number the session's, which adaptive execution may lower."""
+    return df.repartition(servers, *keys) if servers else df.repartition(*keys)
 
 
 def mesh_size(servers: int) -> int:

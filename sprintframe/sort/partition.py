@@ -67,8 +67,12 @@ class PartitionPlan:
 
 
 def flat(pivots: DataFrame, servers: int, rule: str = "weighted") -> DataFrame:
-    """(idx, key, rid) with all pivots sorted in one task: the central coordinator."""
-    return splitters.RULES[rule](splitters.ranked_by(pivots.coalesce(1), rule), servers)
+    """(idx, key, rid) with all pivots sorted in one task: the central coordinator.
+
+    Pivots alone meet there, by the running sum's own exchange; what they are
+    drawn from stays where it is.
+    """
+    return splitters.RULES[rule](splitters.ranked_by(pivots, rule), servers)
 
 
 def by_sorter(pivots: DataFrame, factor: int) -> DataFrame:

@@ -39,14 +39,18 @@ def bucketed(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(),
     return splitters.assign(df, cuts, method, ties)
 
 
-def positions(df: DataFrame) -> DataFrame:
-    """Adds pos, a record's place in the whole order from 0: counts of buckets, their prefix sums, and a local row number."""
-    counts = df.groupBy("bucket").count()
+def positions(df: DataFrame, put: DataFrame | None = None, local: str | None = None) -> DataFrame:
+    """Adds pos, a record's place in the whole order from 0: counts of buckets, their prefix sums, and a place in the bucket.
+
+    put: the same records before they moved, to be counted there; local: a column
+    that holds the place in the bucket already.
+    """
+    counts = (df if put is None else put).groupBy("bucket").count()
     before = Window.orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     # one row a bucket
     offsets = counts.select("bucket", F.coalesce(F.sum("count").over(before), F.lit(0)).alias("_offset"))
-    local = F.row_number().over(Window.partitionBy("bucket").orderBy("key", "rid"))
-    return df.withColumn("_local", local).join(F.broadcast(offsets), "bucket").withColumn("pos", F.col("_offset") + F.col("_local") - 1).drop("_offset", "_local")
+    place = F.row_number().over(Window.partitionBy("bucket").orderBy("key", "rid")) - 1 if local is None else F.col(local)
+    return df.withColumn("_local", place).join(F.broadcast(offsets), "bucket").withColumn("pos", F.col("_offset") + F.col("_local")).drop("_offset", "_local", *([local] if local else []))
 
 
 def sort(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), ties: str = "split", presort: bool = False, mode: str = "together") -> DataFrame:
@@ -57,12 +61,16 @@ def sort(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), tie
     """
     start = localsort.sort_home(df, servers) if presort else df
     moved = exchange.by_bucket(bucketed(start, servers, plan, ties), servers)
-    return localsort.rearrange(moved, servers, mode)
+    return localsort.rearrange(moved, mode)
 
 
-def sorted_positions(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), ties: str = "split") -> DataFrame:
-    """As sort, with pos."""
-    return positions(exchange.by_bucket(bucketed(df, servers, plan, ties), servers))
+def sorted_positions(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), ties: str = "split", mode: str = "together") -> DataFrame:
+    """As sort, with pos; buckets are counted before their records move, so each moves once."""
+    put = bucketed(df, servers, plan, ties)
+    moved = exchange.by_bucket(put, servers)
+    if mode == "together":
+        return positions(moved, put)
+    return positions(localsort.rearrange(moved, mode, place="_place"), put, "_place")
 
 
 def range_partition(df: DataFrame, keys: str, rid: str, servers: int, plan: PartitionPlan = PartitionPlan()) -> DataFrame:

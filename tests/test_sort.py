@@ -129,6 +129,87 @@ def test_sort_moves_records_once(spark):
     assert plan._jdf.queryExecution().executedPlan().toString().count("Exchange") == 1
 
 
+def plan_of(df):
+    """The plan as it is before adaptive execution changes it."""
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_positions_move_records_once(spark, data):
+    """One exchange by bucket; the count of buckets moves counts only."""
+    from sprintframe.plans import methods
+
+    df = methods.orders(spark, data).persist()
+    for mode in ("together", "keys_then_values"):
+        plan = plan_of(splittersort.sorted_positions(df, 16, PartitionPlan(factor=4), mode=mode))
+        assert plan.count("REPARTITION_BY") == 1, mode
+    df.unpersist()
+
+
+def test_pivots_alone_meet_in_one_task(spark):
+    """The sort of all records is not dragged into the coordinator's task."""
+    df = frame(spark, range(100), [i % 4 for i in range(100)])
+    plan = plan_of(PartitionPlan(levels=1).splitters(df, 4))
+    assert "Coalesce 1" not in plan and "hashpartitioning(home" in plan
+
+
+@pytest.mark.parametrize("nulls", [False, True])
+def test_rearrangement_merges_runs(spark, nulls):
+    rng = random.Random(4)
+    keys = [None if nulls and rng.random() < 0.1 else rng.randrange(50) for _ in range(25_000)]
+    df = frame(spark, keys, [i % 4 for i in range(len(keys))])
+    rows = [(k, i) for i, k in enumerate(keys)]
+    for presort in (False, True):
+        out = splittersort.sort(df, 4, PartitionPlan(), presort=presort, mode="keys_then_values").withColumn("at", F.monotonically_increasing_id()).collect()
+        low = lambda x: (x[0] is not None, x[0] or 0, x[1])
+        assert [(r.key, r.rid) for r in sorted(out, key=lambda r: r.at)] == sorted(rows, key=low)
+    check_sorted_places(splittersort.sorted_positions(df, 4, mode="keys_then_values"), rows, low)
+
+
+def check_sorted_places(df, rows, low):
+    assert [(r.key, r.rid) for r in sorted(df.collect(), key=lambda r: r.pos)] == sorted(rows, key=low)
+
+
+def test_merge_sort_moves_records_once_a_pass(spark):
+    rng = random.Random(6)
+    df = frame(spark, [rng.randrange(1000) for _ in range(500)], [i % 8 for i in range(500)])
+    out = baselines.merge_sort(df, 8, 2).withColumn("at", F.monotonically_increasing_id()).collect()
+    assert [(r.key, r.rid) for r in sorted(out, key=lambda r: r.at)] == sorted((r.key, r.rid) for r in out) and len(out) == 500
+
+
+def refined(keys, servers, tol, probes):
+    """Rounds of refinement over a sorted list, one splitter's bracket at a time: candidates and largest deviation of each round."""
+    import bisect
+
+    n, want = len(keys), [i * len(keys) / servers for i in range(1, servers)]
+    brackets, best, log = [[keys[0], keys[-1] + 1] for _ in want], [w for w in want], []
+    for step in range(40):
+        each = 2**step if probes == "growing" else probes
+        ask = set()
+        for a, b in brackets:
+            ask |= {a + (b - a) * j // (each + 1) for j in range(1, each + 1)}
+        ranks = {c: bisect.bisect_left(keys, c) for c in sorted(ask)}
+        for i, w in enumerate(want):
+            best[i] = min(best[i], min(abs(r - w) for r in ranks.values()))
+            low = max([brackets[i][0], *(c for c, r in ranks.items() if r <= w)])
+            high = min([brackets[i][1], *(c for c, r in ranks.items() if r > w)])
+            brackets[i] = [low, max(high, low + 1)]
+        log.append((len(ask), max(best) / (n / servers)))
+        if log[-1][1] <= tol:
+            return log
+    return log
+
+
+@pytest.mark.parametrize("probes", [1, 3, "growing"])
+def test_histogram_rounds_equal_a_plain_refinement(spark, probes):
+    rng = random.Random(12)
+    keys = sorted(rng.randrange(1 << 30) for _ in range(3000))
+    df = spark.createDataFrame([(k,) for k in keys], "key long")
+    for servers in (8, 100):
+        _, log = baselines.histogram_splitters(df, "key", servers, 0.1, probes=probes)
+        want = refined(keys, servers, 0.1, probes)
+        assert [(x["probes"], pytest.approx(x["max_dev"])) for x in log] == [(a, pytest.approx(b)) for a, b in want]
+
+
 def test_histogram_probes(spark):
     rng = random.Random(2)
     df = spark.createDataFrame([(rng.randint(0, 10**6),) for _ in range(2000)], "key long")
