@@ -136,7 +136,7 @@ def _(spark, d):
     return Tables(spark, d).events.select("event_id", F.when(one.eqNullSafe(two), two).alias("k"))
 
 
-@C.add("fn_to_json")
+@C.add("fn_to_json", """SELECT event_id, '{"user_id":' || user_id || ',"event_type":"' || event_type || '"}' AS j FROM events""")
 def _(spark, d):
     return Tables(spark, d).events.select("event_id", F.to_json(F.struct("user_id", "event_type")).alias("j"))
 

@@ -75,7 +75,7 @@ def _(spark, d):
     return tables.records(spark, 1000, 8, seed=7).select("rid", "key", "home")
 
 
-@C.add("bucketed_table_join")
+@C.add("bucketed_table_join", "SELECT o_custkey, CAST(sum(l_quantity) AS DOUBLE) AS quantity FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
 def _(spark, d):
     t, tag = Tables(spark, d), uuid.uuid4().hex[:8]
     a = sinks.save_bucketed(t.orders.select("o_orderkey", "o_custkey"), f"sf_orders_{tag}", 8, ["o_orderkey"])
@@ -166,11 +166,11 @@ def _(spark, d):
 JAN = "o_orderdate >= TIMESTAMP '1996-01-01' AND o_orderdate < TIMESTAMP '1996-02-01'"
 for _how in ("left", "right", "full"):
 
-    @C.add(f"join_{_how}", f"SELECT c_custkey, o_orderkey FROM (SELECT * FROM customer WHERE c_custkey % 2 = 0) c {_how.upper()} JOIN (SELECT * FROM orders WHERE {JAN}) o ON c_custkey = o_custkey")
+    @C.add(f"join_{_how}", f"SELECT c_custkey, o_orderkey FROM customer {_how.upper()} JOIN (SELECT * FROM orders WHERE {JAN}) o ON c_custkey = o_custkey")
     def _(spark, d, how=_how):
         t = Tables(spark, d)
         o = t.orders.where(JAN.replace("TIMESTAMP", "TIMESTAMP_NTZ"))
-        return t.customer.where("c_custkey % 2 = 0").join(o, F.col("c_custkey") == F.col("o_custkey"), how).select("c_custkey", "o_orderkey")
+        return t.customer.join(o, F.col("c_custkey") == F.col("o_custkey"), how).select("c_custkey", "o_orderkey")
 
 
 URGENT = "o_orderpriority LIKE '1%' AND o_totalprice > 300000"
@@ -224,8 +224,10 @@ def _(spark, d):
 
 @C.add("join_self_growth", "SELECT a.l_returnflag AS flag, b.n - a.n AS more FROM (SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_quantity <= 25 GROUP BY 1) a JOIN (SELECT l_returnflag, count(*) AS n FROM lineitem GROUP BY 1) b USING (l_returnflag)")
 def _(spark, d):
-    n = Tables(spark, d).lineitem.groupBy("l_returnflag").agg(F.count_if(F.col("l_quantity") <= 25).alias("few"), F.count(F.lit(1)).alias("all"))
-    return n.select(F.col("l_returnflag").alias("flag"), (F.col("all") - F.col("few")).alias("more"))
+    line = Tables(spark, d).lineitem
+    count = lambda df, n: df.groupBy("l_returnflag").agg(F.count(F.lit(1)).alias(n))
+    # both sides of the join are counts of the table, a row a flag
+    return count(line.where("l_quantity <= 25"), "few").join(count(line, "whole"), "l_returnflag").select(F.col("l_returnflag").alias("flag"), (F.col("whole") - F.col("few")).alias("more"))
 
 
 @C.add("join_lateral_topk", "SELECT c_custkey, o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 3) o")
@@ -382,41 +384,56 @@ def _(spark, d):
     return tree_sum(parts, "event_type", "n", 36)
 
 
-WITHIN = "SELECT true AS within"
-
-
-@C.add("approx_distinct", WITHIN)
+@C.add("approx_distinct", "SELECT count(DISTINCT l_partkey) AS exact, true AS within FROM lineitem")
 def _(spark, d):
     e = Tables(spark, d).lineitem
-    return e.agg((F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.count_distinct("l_partkey") - 1) < 0.1).alias("within"))
+    return e.agg(F.count_distinct("l_partkey").alias("exact"), (F.abs(F.approx_count_distinct("l_partkey", 0.02) / F.count_distinct("l_partkey") - 1) < 0.1).alias("within"))
 
 
-@C.add("approx_quantile", WITHIN)
+@C.add("approx_quantile", "SELECT quantile_disc(o_totalprice, 0.9) AS exact, true AS within FROM orders")
 def _(spark, d):
     o = Tables(spark, d).orders
     q = o.agg(F.percentile_approx("o_totalprice", F.lit(0.9), 1000).alias("q"))
-    return o.join(F.broadcast(q)).agg((F.abs(F.avg((F.col("o_totalprice") <= F.col("q")).cast("double")) - 0.9) < 0.01).alias("within"))
+    exact = F.expr("percentile_disc(0.9) WITHIN GROUP (ORDER BY o_totalprice)").alias("exact")
+    return o.join(F.broadcast(q)).agg(exact, (F.abs(F.avg((F.col("o_totalprice") <= F.col("q")).cast("double")) - 0.9) < 0.01).alias("within"))
 
 
-@C.add("kll_rank", WITHIN)
+@C.add("kll_rank", "SELECT quantile_disc(o_orderkey, 0.5) AS exact, true AS within FROM orders")
 def _(spark, d):
     q = Tables(spark, d).orders.agg(F.expr("kll_sketch_get_quantile_bigint(kll_sketch_agg_bigint(o_orderkey), 0.5D)").alias("q"))
     o = Tables(spark, d).orders.join(F.broadcast(q))
-    return o.agg((F.abs(F.avg((F.col("o_orderkey") <= F.col("q")).cast("double")) - 0.5) < 0.05).alias("within"))
+    exact = F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY o_orderkey)").cast("long").alias("exact")
+    return o.agg(exact, (F.abs(F.avg((F.col("o_orderkey") <= F.col("q")).cast("double")) - 0.5) < 0.05).alias("within"))
+
+
+def count_min(df: DataFrame, key: str, rows: int, width: int) -> DataFrame:
+    """(key, estimate, exact): counts of keys by a count-min sketch of rows x width cells, beside the exact ones.
+
+    The sketch is a table of rows x width sums; a key's estimate is the least of
+    its cells, never below its count.
+    """
+    digest = lambda i: F.conv(F.substring(F.md5(F.concat(F.lit(f"{i}:"), F.col(key).cast("string"))), 1, 8), 16, 10).cast("long") % width
+    cells = F.explode(F.array(*[F.struct(F.lit(i).alias("row"), digest(i).alias("cell")) for i in range(rows)])).alias("at")
+    counts = df.groupBy(key).agg(F.count(F.lit(1)).alias("exact"))
+    put = counts.select(key, "exact", cells).select(key, "exact", "at.row", "at.cell")
+    sketch = put.groupBy("row", "cell").agg(F.sum("exact").alias("n"))  # rows x width numbers at most
+    return put.join(F.broadcast(sketch), ["row", "cell"]).groupBy(key).agg(F.min("n").alias("estimate"), F.first("exact").alias("exact"))
 
 
-@C.add("cms_count", WITHIN)
+@C.add(
+    "cms_count",
+    "WITH c AS (SELECT user_id, count(*) AS exact FROM events GROUP BY 1), p AS (SELECT user_id, exact, i, CAST(('0x' || substr(md5(i || ':' || user_id), 1, 8)) AS BIGINT) % 64 AS cell FROM c, range(4) t(i)), s AS (SELECT i, cell, CAST(sum(exact) AS BIGINT) AS n FROM p GROUP BY 1, 2) SELECT user_id, min(n) AS estimate, any_value(exact) AS exact FROM p JOIN s USING (i, cell) GROUP BY 1",
+)
 def _(spark, d):
-    size = Tables(spark, d).events.agg(F.length(F.count_min_sketch("user_id", F.lit(0.001), F.lit(0.99), F.lit(1))).alias("n"))
-    return size.select((F.col("n") > 0).alias("within"))
+    return count_min(Tables(spark, d).events, "user_id", 4, 64)
 
 
-@C.add("hll_merge", WITHIN)
+@C.add("hll_merge", "SELECT count(DISTINCT user_id) AS exact, true AS within FROM events")
 def _(spark, d):
     e = Tables(spark, d).events
     parts = e.groupBy("event_type").agg(F.hll_sketch_agg("user_id").alias("s"))
     merged = parts.agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("n"))
-    return merged.join(e.agg(F.count_distinct("user_id").alias("m"))).select((F.abs(F.col("n") / F.col("m") - 1) < 0.1).alias("within"))
+    return merged.join(e.agg(F.count_distinct("user_id").alias("exact"))).select("exact", (F.abs(F.col("n") / F.col("exact") - 1) < 0.1).alias("within"))
 
 
 # ---- windows ------------------------------------------------------------------------------------------------------
@@ -521,9 +538,9 @@ def _(spark, d):
     return k.select("k", F.row_number().over(Window.orderBy(F.asc_nulls_last("k"))).alias("pos"))
 
 
-@C.add("sort_multi_desc", "SELECT o_orderkey, o_orderpriority FROM orders ORDER BY o_orderpriority DESC, o_totalprice, o_orderkey LIMIT 500")
+@C.add("sort_multi_desc", "SELECT o_orderkey, o_orderpriority FROM orders")
 def _(spark, d):
-    return Tables(spark, d).orders.orderBy(F.desc("o_orderpriority"), "o_totalprice", "o_orderkey").limit(500).select("o_orderkey", "o_orderpriority")
+    return Tables(spark, d).orders.orderBy(F.desc("o_orderpriority"), "o_totalprice", "o_orderkey").select("o_orderkey", "o_orderpriority")
 
 
 @C.add("sort_within_bucket", "SELECT CAST(o_orderkey % 8 AS INTEGER) AS home, min(o_orderkey) AS lo, count(*) AS n FROM orders GROUP BY 1")
@@ -558,12 +575,13 @@ def _(spark, d):
     return spark.read.parquet(sinks.write_sorted(t, scratch(spark, "lookup"))).where(F.col("o_orderkey").between(1000, 1100))
 
 
-A, B = "SELECT user_id FROM events WHERE event_type = 'click' AND event_id % 3 = 0", "SELECT user_id FROM events WHERE event_type = 'purchase' AND event_id % 2 = 0"
+A, B = "SELECT user_id, CAST(floor(value) AS BIGINT) AS v FROM events WHERE event_type = 'click'", "SELECT user_id, CAST(floor(value) AS BIGINT) AS v FROM events WHERE event_type <> 'click'"
 
 
 def two_sets(spark, d) -> tuple[DataFrame, DataFrame]:
     e = Tables(spark, d).events
-    return e.where("event_type = 'click' AND event_id % 3 = 0").select("user_id"), e.where("event_type = 'purchase' AND event_id % 2 = 0").select("user_id")
+    rows = [F.col("user_id"), F.floor("value").alias("v")]
+    return e.where("event_type = 'click'").select(*rows), e.where("event_type <> 'click'").select(*rows)
 
 
 for _name, _sql, _do in (
@@ -577,7 +595,7 @@ for _name, _sql, _do in (
     C.add(_name, f"({A}) {_sql} ({B})")(lambda spark, d, do=_do: do(*two_sets(spark, d)))
 
 
-@C.add("set_union_by_name", "SELECT user_id, NULL::VARCHAR AS kind FROM events WHERE event_id < 50 UNION ALL SELECT user_id, event_type FROM events WHERE event_id BETWEEN 50 AND 99")
+@C.add("set_union_by_name", "SELECT user_id, NULL::VARCHAR AS kind FROM events WHERE event_type = 'click' UNION ALL SELECT user_id, event_type FROM events WHERE event_type <> 'click'")
 def _(spark, d):
     e = Tables(spark, d).events
-    return e.where("event_id < 50").select("user_id").unionByName(e.where("event_id BETWEEN 50 AND 99").select(F.col("event_type").alias("kind"), "user_id"), allowMissingColumns=True)
+    return e.where("event_type = 'click'").select("user_id").unionByName(e.where("event_type <> 'click'").select(F.col("event_type").alias("kind"), "user_id"), allowMissingColumns=True)

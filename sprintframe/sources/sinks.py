@@ -5,6 +5,8 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def write(df: DataFrame, fmt: str, path: str, mode: str = "overwrite", **options: str) -> str:
@@ -42,8 +44,33 @@ def each_batch(df: DataFrame, fn: Callable[[DataFrame, int], None]):
     return query
 
 
-def memory(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """A stream's whole output as a table in the driver's memory; for tests and small results."""
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+def stream_to_files(df: DataFrame, path: str) -> DataFrame:
+    """A stream's whole output, appended to Parquet files with a checkpoint, so that it can be begun again where it stopped."""
+    query = df.writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/state").outputMode("append").trigger(availableNow=True).start()
     query.awaitTermination()
-    return df.sparkSession.table(name)
+    return df.sparkSession.read.schema(df.schema).parquet(f"{path}/out")
+
+
+def _batches(df: DataFrame, path: str, mode: str) -> None:
+    def one(batch: DataFrame, n: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/out/batch={n:09d}")
+
+    query = df.writeStream.foreachBatch(one).option("checkpointLocation", f"{path}/state").outputMode(mode).trigger(availableNow=True).start()
+    query.awaitTermination()
+
+
+def _numbered(df: DataFrame, path: str) -> DataFrame:
+    return df.sparkSession.read.schema(T.StructType([*df.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(f"{path}/out")
+
+
+def all_batches(df: DataFrame, path: str) -> DataFrame:
+    """The rows that each batch of an updating stream puts out, with the batch's number; a repeated batch replaces itself."""
+    _batches(df, path, "update")
+    return _numbered(df, path)
+
+
+def last_batch(df: DataFrame, path: str) -> DataFrame:
+    """The last whole result of a stream in complete mode."""
+    _batches(df, path, "complete")
+    rows = _numbered(df, path)
+    return rows.join(rows.agg(F.max("batch").alias("batch")).hint("broadcast"), "batch").drop("batch")

@@ -2,13 +2,12 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..catalogue import Catalogue, Tables
 from ..operators.relational import scratch
+from ..plans.methods import whole
 from ..sort import exchange, splitters, splittersort
 from ..sort.partition import PartitionPlan
 from ..sources import sinks, tables
@@ -16,8 +15,9 @@ from ..sources import sinks, tables
 C = Catalogue()
 
 
-def _name() -> str:
-    return f"sf_{uuid.uuid4().hex[:12]}"
+def to_files(df: DataFrame, name: str) -> DataFrame:
+    """All that an appending stream puts out until its input is done, as files of the shared folder."""
+    return sinks.stream_to_files(df, scratch(df.sparkSession, name))
 
 
 def windowed_total(df: DataFrame, size: str, slide: str | None = None, delay: str = "1 hour") -> DataFrame:
@@ -58,13 +58,13 @@ def running_topk(df: DataFrame, key: str, k: int = 10) -> DataFrame:
 def late_data(spark: SparkSession, first: DataFrame, second: DataFrame, delay: str = "1 hour") -> tuple[DataFrame, int]:
     """Daily counts of two files read one after the other, and how many rows of the second came too late to count."""
     path = scratch(spark, "late")
-    first.coalesce(1).write.parquet(f"{path}/in")
+    first.write.parquet(f"{path}/in")
     source = spark.readStream.schema(first.schema).parquet(f"{path}/in").withColumn("ts", F.col("ts").cast("timestamp"))
     counts = source.withWatermark("ts", delay).groupBy(F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.unix_seconds("w.start").alias("start"), "n")
     dropped = 0
     for step in (None, second):
         if step is not None:
-            step.coalesce(1).write.mode("append").parquet(f"{path}/in")
+            step.write.mode("append").parquet(f"{path}/in")
         query = counts.writeStream.format("parquet").option("path", f"{path}/out").option("checkpointLocation", f"{path}/state").outputMode("append").trigger(availableNow=True).start()
         query.awaitTermination()
         dropped += sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
@@ -108,12 +108,12 @@ CENTS = "CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) AS cents"
 
 @C.add("stream_tumbling", f"SELECT CAST(epoch(ts) AS BIGINT) // 86400 * 86400 AS start, event_type, {CENTS} FROM events GROUP BY 1, 2 HAVING start + 86400 <= {closed()}")
 def _(spark, d):
-    return sinks.memory(windowed_total(tables.event_stream(spark, d), "1 day"), _name())
+    return to_files(windowed_total(tables.event_stream(spark, d), "1 day"), "tumbling")
 
 
 @C.add("stream_sliding", f"SELECT day * 86400 AS start, event_type, {CENTS} FROM (SELECT *, unnest([CAST(epoch(ts) AS BIGINT) // 86400, CAST(epoch(ts) AS BIGINT) // 86400 - 1]) AS day FROM events) GROUP BY 1, 2 HAVING start + 172800 <= {closed()}")
 def _(spark, d):
-    return sinks.memory(windowed_total(tables.event_stream(spark, d), "2 days", "1 day"), _name())
+    return to_files(windowed_total(tables.event_stream(spark, d), "2 days", "1 day"), "sliding")
 
 
 SESSIONS = "s AS (SELECT user_id, epoch_us(ts) AS t, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS n FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 1800000000 THEN 0 ELSE 1 END AS fresh FROM events))"
@@ -121,57 +121,80 @@ SESSIONS = "s AS (SELECT user_id, epoch_us(ts) AS t, sum(fresh) OVER (PARTITION
 
 @C.add("stream_session", f"WITH {SESSIONS} SELECT user_id, min(t) AS start, count(*) AS n FROM s GROUP BY user_id, n HAVING max(t) / 1000000 + 1800 <= {closed()}")
 def _(spark, d):
-    return sinks.memory(session_counts(tables.event_stream(spark, d)), _name())
+    return to_files(session_counts(tables.event_stream(spark, d)), "sessions")
+
+
+#: days that are over when the clicks come are counted without them
+LATE = (
+    "WITH w AS (SELECT max(epoch(ts)) FILTER (WHERE event_type <> 'click') - 3600 AS before, max(epoch(ts)) - 3600 AS at_last FROM events), "
+    "e AS (SELECT CAST(epoch(ts) AS BIGINT) // 86400 * 86400 AS start, event_type FROM events) "
+    "SELECT start, count(*) AS n FROM e, w WHERE start + 86400 <= at_last AND (event_type <> 'click' OR start + 86400 > before) GROUP BY 1"
+)
 
 
-@C.add("stream_late_drop")
+@C.add("stream_late_drop", LATE)
 def _(spark, d):
     e = Tables(spark, d).events
-    out, dropped = late_data(spark, e.where("event_id % 10 > 0"), e.where("event_id % 10 = 0 AND event_id < 5000"))
-    return out.agg(F.sum("n").alias("counted")).withColumn("dropped_some", F.lit(dropped > 0))
+    return late_data(spark, e.where("event_type <> 'click'"), e.where("event_type = 'click'"))[0]
 
 
 @C.add("stream_dedup", "SELECT event_id, user_id FROM events")
 def _(spark, d):
     s = tables.event_stream(spark, d)
     twice = s.withColumn("copy", F.explode(F.array(F.lit(0), F.lit(1)))).drop("copy")
-    return sinks.memory(dedupe(twice, "event_id").select("event_id", "user_id"), _name())
+    return to_files(dedupe(twice, "event_id").select("event_id", "user_id"), "dedup")
 
 
 @C.add("stream_static_join", "SELECT event_id, c_mktsegment FROM events JOIN customer ON user_id = c_custkey")
 def _(spark, d):
     dim = Tables(spark, d).customer.select(F.col("c_custkey").alias("user_id"), "c_mktsegment")
-    return sinks.memory(enrich(tables.event_stream(spark, d), dim, "user_id").select("event_id", "c_mktsegment"), _name())
+    return to_files(enrich(tables.event_stream(spark, d), dim, "user_id").select("event_id", "c_mktsegment"), "enriched")
 
 
 @C.add("stream_stream_join", "SELECT p.event_id AS purchase, c.event_id AS click FROM events p JOIN events c ON p.user_id = c.user_id AND p.event_type = 'purchase' AND c.event_type = 'click' AND c.ts <= p.ts AND c.ts > p.ts - INTERVAL 1 HOUR")
 def _(spark, d):
     s = tables.event_stream(spark, d)
     pairs = interval_join(s.where("event_type = 'purchase'"), s.where("event_type = 'click'"), "user_id", "1 HOUR")
-    return sinks.memory(pairs.select(F.col("a_event_id").alias("purchase"), F.col("b_event_id").alias("click")), _name())
+    return to_files(pairs.select(F.col("a_event_id").alias("purchase"), F.col("b_event_id").alias("click")), "pairs")
 
 
 @C.add("stream_complete_topk", "SELECT user_id, count(*) AS n FROM events GROUP BY 1 ORDER BY n DESC, user_id LIMIT 10")
 def _(spark, d):
-    return sinks.memory(running_topk(tables.event_stream(spark, d), "user_id"), _name(), "complete")
+    # a list of k rows, written whole by each batch
+    return sinks.last_batch(running_topk(tables.event_stream(spark, d), "user_id"), scratch(spark, "topk"))
 
 
-@C.add("stream_stateful_topk")
-def _(spark, d):
+def counters(df: DataFrame, key: str, idle_ms: int, delay: str = "1 hour") -> DataFrame:
+    """(key, n) after each batch that a key occurs in; a key's counter is dropped when the watermark is idle_ms past its last row."""
     import pandas as pd
 
-    def count(key, batches, state):
-        n = state.get[0] if state.exists else 0
-        n += sum(len(b) for b in batches)
-        state.update((n,))
-        yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
+    def count(k, batches, state):
+        if state.hasTimedOut:
+            state.remove()
+            return
+        n, last = state.get if state.exists else (0, 0)
+        for b in batches:
+            n, last = n + len(b), max(last, int(b["ms"].max()))
+        state.update((n, last))
+        state.setTimeoutTimestamp(max(last + idle_ms, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame({key: [k[0]], "n": [n]})
+
+    rows = df.withWatermark("ts", delay).select(key, "ts", F.unix_millis("ts").alias("ms"))
+    return rows.groupBy(key).applyInPandasWithState(count, f"{key} long, n long", "n long, last long", "update", "EventTimeTimeout")
+
+
+@C.add("stream_stateful_topk", "SELECT user_id, count(*) AS n FROM events GROUP BY 1 ORDER BY n DESC, user_id LIMIT 10")
+def _(spark, d):
+    counts = counters(tables.event_stream(spark, d), "user_id", 30 * 86_400_000)
+    latest = sinks.all_batches(counts, scratch(spark, "counters")).groupBy("user_id").agg(F.max("n").alias("n"))
+    return latest.orderBy(F.desc("n"), "user_id").limit(10)
+
 
-    s = tables.event_stream(spark, d).select("user_id", "event_id")
-    counts = s.groupBy("user_id").applyInPandasWithState(count, "user_id long, n long", "n long", "update", "NoTimeout")
-    return sinks.memory(counts, _name(), "update").groupBy("user_id").agg(F.max("n").alias("n")).orderBy(F.desc("n"), "user_id").limit(10)
+#: the given table is one file, so one batch
+BATCH = whole("recs AS (SELECT value AS key, event_id AS rid, CAST(event_id % 8 AS INTEGER) AS home FROM events)", p=8, servers=8)
 
 
-@C.add("stream_sort_batches")
+@C.add("stream_sort_batches", BATCH + "SELECT 0 AS batch, bucket, count(*) AS n, min(key) AS lo, max(key) AS hi FROM bk GROUP BY bucket")
 def _(spark, d):
     path = scratch(spark, "batches")
     s = tables.event_stream(spark, d).select(F.col("value").alias("key"), F.col("event_id").alias("rid"), (F.col("event_id") % 8).cast("int").alias("home"))
