@@ -38,20 +38,25 @@ def log(spark: SparkSession, rows: list[Row]) -> DataFrame:
     return spark.createDataFrame(rows, measures.RUNS)
 
 
-def sort_input(spark: SparkSession, sf_dir: str, servers: int, per_server: int | None = None) -> DataFrame:
-    """Records of orders, at most per_server of each server's, held in memory."""
+def sort_input(spark: SparkSession, sf_dir: str, servers: int, share: float = 1.0) -> DataFrame:
+    """Records of orders, or a share of them drawn by hash, held in memory."""
     df = methods.orders(spark, sf_dir, servers, val=True)
-    if per_server is not None:
-        df = df.where(F.expr(f"rid div {servers} < {per_server}"))
+    if share < 1:
+        df = df.where(F.pmod(F.xxhash64("rid"), F.lit(1 << 20)) < int(share * (1 << 20)))
     return df.persist()
 
 
-def _sort_runs(spark: SparkSession, sf_dir: str, servers: list[int], sizes: list[int], runs: int, variants: dict[str, Callable[[DataFrame, int], DataFrame]]) -> DataFrame:
+def levelled(df: DataFrame, m: int) -> DataFrame:
+    """The two-level sort that the workloads time."""
+    return splittersort.sort(df, m, PartitionPlan(factor=max(2, round(m**0.5))))
+
+
+def _sort_runs(spark: SparkSession, sf_dir: str, servers: list[int], shares: list[float], runs: int, variants: dict[str, Callable[[DataFrame, int], DataFrame]]) -> DataFrame:
     rows: list[Row] = []
     for m in servers:
-        for n in sizes:
-            df = sort_input(spark, sf_dir, m, n)
-            df.count()
+        for share in shares:
+            df = sort_input(spark, sf_dir, m, share)
+            n = df.count() // m
             for name, make in variants.items():
                 for run in range(runs):
                     rows.append(("sort", name, m, n, run, 0, "total", timed(lambda make=make, df=df, m=m: sinks.noop(make(df, m)))))
@@ -59,53 +64,77 @@ def _sort_runs(spark: SparkSession, sf_dir: str, servers: list[int], sizes: list
     return log(spark, rows)
 
 
-def sort_budget(spark: SparkSession, sf_dir: str, servers: list[int], sizes: list[int], runs: int, budgets: list[float] = (1e6, 1e7)) -> DataFrame:
-    """(workload, budget, records, servers): the largest sort within each budget."""
-    times = measures.median_time(_sort_runs(spark, sf_dir, servers, sizes, runs, {"two_level": lambda df, m: splittersort.sort(df, m, PartitionPlan(factor=4))}))
-    return measures.best_under_budget(times, list(budgets))
+def sort_budget(spark: SparkSession, sf_dir: str, servers: list[int], shares: list[float], runs: int, budgets: list[float] = (1e6, 1e7)) -> DataFrame:
+    """(workload, budget, records, servers): the largest sort within each budget, of growing shares of the table up to all of it; null where none fits."""
+    times = measures.median_time(_sort_runs(spark, sf_dir, servers, shares, runs, {"two_level": levelled, "central": lambda df, m: splittersort.sort(df, m, PartitionPlan(levels=1))}))
+    return every_budget(measures.best_under_budget(times, list(budgets)), ["sort"], list(budgets))
+
+
+def every_budget(best: DataFrame, workloads: list[str], budgets: list[float]) -> DataFrame:
+    """A row for each workload and budget, with null records where nothing fits."""
+    asked = best.sparkSession.createDataFrame([(w, float(b)) for w in workloads for b in budgets], "workload string, budget double")
+    return asked.join(best, ["workload", "budget"], "left")
 
 
-def generated_budgets(spark: SparkSession, totals: dict[str, list[int]], servers: int, runs: int = 1, budgets: list[float] = (1e6, 1e7)) -> DataFrame:
+def made_up(spark: SparkSession, name: str, n: int, servers: int) -> tuple[list[DataFrame], Callable[..., DataFrame]]:
+    """Inputs of about n rows in all and the workload on them: "sort" (100-byte records, central splitters), "q1" (5 groups), "q2" (1 000 keys, top 10), "q3" (4 repositories an author, 3 languages a repository)."""
+    if name == "sort":
+        return [tables.records(spark, n, servers).repartition(servers)], lambda df: splittersort.sort(df, servers, PartitionPlan(levels=1))
+    ids = spark.range(n, numPartitions=servers)
+    if name == "q1":
+        return [ids.select((F.col("id") % 5).alias("k"), (F.col("id") % 1000).alias("v"))], lambda df: reference.grouped_total(df, "k", F.col("v"))
+    if name == "q2":
+        return [ids.select((F.hash("id") % 1000).alias("k"))], lambda df: reference.topk_frequency(df, F.col("k"))
+    if name == "q3":
+        half = max(1, n // 2)
+        given = spark.range(half, numPartitions=servers).select(F.array(*[F.pmod(F.xxhash64("id", F.lit(i)), F.lit(half)) for i in range(4)]).alias("repo_ids"), F.struct((F.col("id") % max(1, half // 10)).alias("name")).alias("author"))
+        langs = spark.range(half, numPartitions=servers).select(F.col("id").alias("repo_id"), F.array(*[F.struct(F.concat(F.lit("l"), F.pmod(F.xxhash64("id", F.lit(i)), F.lit(40)).cast("string")).alias("name"), (F.col("id") % 1000).alias("bytes")) for i in range(3)]).alias("langs"))
+        return [given, langs], lambda a, b: reference.nested_join_top(a, b)
+    raise ValueError(f"workload {name!r}")
+
+
+def generated_budgets(spark: SparkSession, first: dict[str, int], servers: int, budgets: list[float] = (1e6, 1e7), kept: tuple[str, ...] = ("sort", "q3")) -> DataFrame:
     """(workload, budget, records, servers): the largest made-up input of each workload within each budget.
 
-    Inputs are held in memory, as the published runs do: "sort" (100-byte records,
-    central splitters), "q1" (5 groups), "q2" (1 000 keys, top 10).  Sizes of a
-    workload are tried in order until one exceeds the largest budget.
+    Sizes double from `first` until one exceeds the largest budget, after one run
+    that does not count.  Inputs of the workloads in `kept` are held in memory, as
+    the published runs do; the others are made while they are read.
     """
     rows: list[Row] = []
-    for name, sizes in totals.items():
-        for n in sizes:
-            if name == "sort":
-                df = tables.records(spark, n, servers).repartition(servers)
-                make = lambda df: splittersort.sort(df, servers, PartitionPlan(levels=1))
-            elif name == "q1":
-                df = spark.range(n, numPartitions=servers).select((F.col("id") % 5).alias("k"), (F.col("id") % 1000).alias("v"))
-                make = lambda df: reference.grouped_total(df, "k", F.col("v"))
-            else:
-                df = spark.range(n, numPartitions=servers).select((F.hash("id") % 1000).alias("k"))
-                make = lambda df: reference.topk_frequency(df, F.col("k"))
-            df = df.persist()
-            df.count()
-            best = min(timed(lambda make=make, df=df: sinks.noop(make(df))) for _ in range(runs + 1))
-            rows.append((name, "generated", servers, n // servers, 0, 0, "total", best))
-            df.unpersist(True)
-            if best > max(budgets):
+    for name, n in first.items():
+        warm = True
+        while True:
+            inputs, make = made_up(spark, name, n, servers)
+            if name in kept:
+                inputs = [df.persist() for df in inputs]
+                for df in inputs:
+                    df.count()
+            us = timed(lambda make=make, inputs=inputs: sinks.noop(make(*inputs)))
+            if name in kept:
+                for df in inputs:
+                    df.unpersist(True)
+            if warm:
+                warm = False
+                continue
+            rows.append((name, "generated", servers, n // servers, 0, 0, "total", us))
+            if us > max(budgets):
                 break
-    return measures.best_under_budget(measures.median_time(log(spark, rows)), list(budgets))
+            n *= 2
+    return every_budget(measures.best_under_budget(measures.median_time(log(spark, rows)), list(budgets)), list(first), list(budgets))
 
 
-def sort_curve(spark: SparkSession, sf_dir: str, servers: list[int], sizes: list[int], runs: int) -> DataFrame:
-    """The log of sorts over servers and records a server."""
-    return _sort_runs(spark, sf_dir, servers, sizes, runs, {"two_level": lambda df, m: splittersort.sort(df, m, PartitionPlan(factor=4))})
+def sort_curve(spark: SparkSession, sf_dir: str, servers: list[int], shares: list[float], runs: int) -> DataFrame:
+    """The log of sorts over servers and shares of the table."""
+    return _sort_runs(spark, sf_dir, servers, shares, runs, {"two_level": levelled})
 
 
-def sort_phases(spark: SparkSession, sf_dir: str, servers: list[int], per_server: int, runs: int) -> DataFrame:
-    """The log of a sort's phases, each run to its end before the next begins."""
+def sort_phases(spark: SparkSession, sf_dir: str, servers: list[int], runs: int) -> DataFrame:
+    """The log of the phases of sorting the whole table, each run to its end before the next begins."""
     rows: list[Row] = []
     for m in servers:
         plan = PartitionPlan(factor=4)
-        df = sort_input(spark, sf_dir, m, per_server)
-        df.count()
+        df = sort_input(spark, sf_dir, m)
+        per_server = df.count() // m
         for run in range(runs):
             cuts: list[tuple] = []
             t = {"local_sort": timed(lambda df=df, m=m: sinks.noop(df.select("key", "rid", "home").repartitionById(m, "home").sortWithinPartitions("home", "key", "rid")))}
@@ -175,36 +204,54 @@ def scaling(times: DataFrame, budgets: list[float]) -> DataFrame:
 
 
 def shuffle_grid(spark: SparkSession, servers: list[int], message_bytes: list[int], runs: int) -> DataFrame:
-    """(servers, message_bytes, us, model_us): a shuffle in which every server sends so many bytes to every other, run and modelled."""
+    """(servers, message_bytes, variant, us, model_us, rows_moved): a shuffle in which every server sends so many bytes to every other, at once and over a mesh, run and modelled."""
     out = []
     for m in servers:
         for b in message_bytes:
             per = max(1, b // 100)
             df = spark.range(m * m * per, numPartitions=m).select(F.expr(f"cast(id % {m} as int)").alias("bucket"), F.rpad(F.col("id").cast("string"), 100, ".").alias("val")).persist()
             df.count()
-            us = float(np.median([timed(lambda df=df, m=m: sinks.noop(exchange.by_bucket(df, m))) for _ in range(runs)]))
-            model = costmodel.completion(collective.shuffle(spark, m, "lockstep", 100, per)).first()[0]
-            out.append((m, b, us, float(model)))
+            for variant, move, times in (("lockstep", exchange.by_bucket, 1), ("mesh", exchange.mesh, 2)):
+                us = float(np.median([timed(lambda df=df, m=m, move=move: sinks.noop(move(df, m))) for _ in range(runs)]))
+                model = costmodel.completion(collective.shuffle(spark, m, variant, 100, per)).first()[0]
+                out.append((m, b, variant, us, float(model), times * m * m * per))
             df.unpersist()
-    return spark.createDataFrame(out, "servers int, message_bytes int, us double, model_us double")
+    return spark.createDataFrame(out, "servers int, message_bytes int, variant string, us double, model_us double, rows_moved long")
 
 
-def efficiency(spark: SparkSession, sf_dir: str, servers: list[int], per_server: int, runs: int) -> DataFrame:
-    """Throughput of the sort, of local sorts alone and of the platform's range sort; shares against local sorts."""
-    variants = {"two_level": lambda df, m: splittersort.sort(df, m, PartitionPlan(factor=4)), "local_only": baselines.local_only, "platform": baselines.platform_range_sort}
-    return measures.efficiency(measures.median_time(_sort_runs(spark, sf_dir, servers, [per_server], runs, variants)))
+def modelled_partitioning(spark: SparkSession, servers: list[int], factor: int = 10) -> DataFrame:
+    """(servers, central_us, two_level_us, speedup): time to sort pivots by the published rate of one server, levels one after the other, with a gather and a broadcast of serial messages at each."""
+    load = lambda levels, name: measures.pivot_load(spark, servers, 1, factor, levels).groupBy("servers").agg((F.sum("per_sorter") * 1000 / costmodel.CAPACITY[0][1]).alias(name))
+    both = load(1, "central_us").join(load(2, "two_level_us"), "servers")
+    link = costmodel.Link()
+    # a central sorter receives one message a server, a sorter of two levels `factor`, then one a sorter
+    both = both.withColumn("central_us", F.col("central_us") + F.col("servers") * link.per_msg_us).withColumn("two_level_us", F.col("two_level_us") + (factor + F.ceil(F.col("servers") / factor)) * link.per_msg_us + 2 * link.latency_us)
+    return both.withColumn("speedup", F.col("central_us") / F.col("two_level_us"))
 
 
-def per_core(spark: SparkSession, sf_dir: str, servers: int, per_server: int, runs: int) -> DataFrame:
-    """(sorter, records_per_ms_core): this sort on this machine's cores beside two published sorters."""
-    times = measures.median_time(_sort_runs(spark, sf_dir, [servers], [per_server], runs, {"two_level": lambda df, m: splittersort.sort(df, m, PartitionPlan(factor=4))}))
+def efficiency(spark: SparkSession, sf_dir: str, servers: list[int], runs: int) -> DataFrame:
+    """Throughput of sorts of the whole table, of local sorts alone and of an idealised sort; shares against local sorts.
+
+    The idealised sort (variant "ideal") has no partitioning: local sorts as they
+    were timed here, and an exchange that fills a published link.
+    """
+    variants = {"two_level": levelled, "central": lambda df, m: splittersort.sort(df, m, PartitionPlan(levels=1)), "local_only": baselines.local_only, "platform": baselines.platform_range_sort}
+    times = measures.median_time(_sort_runs(spark, sf_dir, servers, [1.0], runs, variants))
+    wire = F.col("rows_per_server") * F.lit(costmodel.ideal_sort(1.0)["wire_us"])
+    ideal = times.where("variant = 'local_only'").withColumns({"variant": F.lit("ideal"), "us": F.col("us") + wire})
+    return measures.efficiency(times.unionByName(ideal))
+
+
+def per_core(spark: SparkSession, sf_dir: str, servers: int, runs: int) -> DataFrame:
+    """(sorter, records_per_ms_core): this sort of the whole table on this machine's cores beside two published sorters."""
+    times = measures.median_time(_sort_runs(spark, sf_dir, [servers], [1.0], runs, {"two_level": levelled}))
     cores = spark.sparkContext.defaultParallelism
     own = times.select(F.lit("splitter_sort_here").alias("sorter"), (F.col("servers") * F.col("rows_per_server") / (F.col("us") / 1000) / cores).alias("records_per_ms_core"))
     return own.unionByName(baselines.published(spark).select("sorter", "records_per_ms_core"))
 
 
-def balance_of(keys: np.ndarray, per_home: int, rule: str) -> float:
-    """Excess of the largest bucket of one simulated partitioning; keys: one sorted row a server."""
+def balance_of(keys: np.ndarray, per_home: int, rule: str, whole: np.ndarray | None = None) -> float:
+    """Excess of the largest bucket of one simulated partitioning; keys: one sorted row a server; whole: all of them in order."""
     servers, n = keys.shape
     if rule == "counted":
         at = -(-np.arange(1, per_home + 1) * n // per_home) - 1
@@ -218,7 +265,7 @@ def balance_of(keys: np.ndarray, per_home: int, rule: str) -> float:
     i = np.arange(1, servers)
     pick = i * len(pivots) // servers - 1 if rule == "counted" else np.searchsorted(upto * servers, i * upto[-1])
     cuts = pivots[order][pick]
-    ends = np.r_[0, np.searchsorted(np.sort(keys, axis=None), cuts), keys.size]
+    ends = np.r_[0, np.searchsorted(np.sort(keys, axis=None) if whole is None else whole, cuts), keys.size]
     return float(np.diff(ends).max() * servers / keys.size - 1)
 
 
@@ -231,10 +278,11 @@ def splitter_balance(spark: SparkSession, servers: int = 120, per_server: int =
         out = []
         for dist in ("uniform", "bell"):
             keys = np.sort(rng.random((servers, per_server)) if dist == "uniform" else rng.standard_normal((servers, per_server)), axis=1)
-            out += [(dist, rule, p, n, balance_of(keys, p, rule)) for p in pivots for rule in ("counted", "weighted")]
+            whole = np.sort(keys, axis=None)  # once for all rules
+            out += [(dist, rule, p, n, balance_of(keys, p, rule, whole)) for p in pivots for rule in ("counted", "weighted")]
         return pd.DataFrame(out, columns=["dist", "rule", "p", "run", "excess"])
 
-    sim = spark.range(runs).repartition(runs, "id").groupBy("id").applyInPandas(run, "dist string, rule string, p int, run int, excess double")
+    sim = spark.range(runs).groupBy("id").applyInPandas(run, "dist string, rule string, p int, run int, excess double")
     return measures.excess_quantiles(sim, ["dist", "rule", "p"])
 
 
@@ -263,58 +311,74 @@ def strong_scaling(spark: SparkSession, sf_dir: str, servers: list[int], runs: i
 
 @C.add("balance_table7")
 def _(spark, d):
-    q = splitter_balance(spark, runs=16)
+    q = splitter_balance(spark)
     return q.select("dist", "rule", "p", F.round("p50", 4).alias("p50"), F.round("p90", 4).alias("p90"))
 
 
+#: shares of a table in sweeps over sizes; the last is all of it
+SHARES = [0.25, 0.5, 1.0]
+
+
 @C.add("bench_sort_budget")
 def _(spark, d):
-    return sort_budget(spark, d, [4, 8], [500, 1000], 1)
+    return sort_budget(spark, d, [4, 8, 16], SHARES, 1)
 
 
 @C.add("bench_generated_budgets")
 def _(spark, d):
-    return generated_budgets(spark, {"sort": [20_000], "q1": [100_000], "q2": [100_000]}, 4)
+    return generated_budgets(spark, {"sort": 125_000, "q1": 32_000_000, "q2": 32_000_000, "q3": 50_000}, spark.sparkContext.defaultParallelism, [0.5e6, 1e6])
 
 
 @C.add("bench_sort_phases")
 def _(spark, d):
-    return measures.phase_breakdown(sort_phases(spark, d, [8], 1000, 1))
+    return measures.phase_breakdown(sort_phases(spark, d, [8, 16], 1))
 
 
 @C.add("bench_sort_curve")
 def _(spark, d):
-    return measures.overhead_fit(measures.median_time(sort_curve(spark, d, [4, 8], [500, 1000], 1)))
+    return measures.overhead_fit(measures.median_time(sort_curve(spark, d, [4, 8, 16], SHARES, 1)))
 
 
 @C.add("bench_partition_curve")
 def _(spark, d):
-    return measures.median_time(partition_curve(spark, d, [20, 40], 1))
+    return measures.median_time(partition_curve(spark, d, [20, 40, 64], 1))
+
+
+PIVOTS = "(VALUES (20), (60), (120), (200), (280)) t(m)"
+
+
+@C.add(
+    "partition_crossover",
+    f"SELECT m AS servers, round(c, 4) AS central_us, round(t, 4) AS two_level_us, round(c / t, 4) AS speedup FROM (SELECT m, m * m / 40.0::DOUBLE + m * 0.625::DOUBLE AS c, (m * m + q - 1) // q / 40.0::DOUBLE + q * q / 40.0::DOUBLE + (10 + q) * 0.625::DOUBLE + 5 AS t FROM (SELECT m, (m + 9) // 10 AS q FROM {PIVOTS}))",
+)
+def _(spark, d):
+    df = modelled_partitioning(spark, [20, 60, 120, 200, 280])
+    return df.select("servers", *[F.round(c, 4).alias(c) for c in ("central_us", "two_level_us", "speedup")])
 
 
 @C.add("bench_query_curve")
 def _(spark, d):
-    return measures.median_time(query_curve(spark, d, [0.5, 1.0], 1))
+    return measures.median_time(query_curve(spark, d, SHARES, 1))
 
 
 @C.add("bench_scaling")
 def _(spark, d):
-    return scaling(sort_curve(spark, d, [4, 8], [250, 500, 1000], 1), [1e6, 2e6, 1e7])
+    return scaling(sort_curve(spark, d, [4, 8], SHARES, 1), [1e6, 2e6, 1e7])
 
 
 @C.add("bench_shuffle_grid")
 def _(spark, d):
-    return shuffle_grid(spark, [4, 8], [1000, 10_000], 1)
+    return shuffle_grid(spark, [4, 8, 16], [1000, 10_000], 1)
 
 
 @C.add("bench_efficiency")
 def _(spark, d):
-    return efficiency(spark, d, [8], 1000, 1)
+    return efficiency(spark, d, [8, 16], 1)
 
 
 @C.add("bench_per_core")
 def _(spark, d):
-    return per_core(spark, d, 8, 1000, 1)
+    return per_core(spark, d, 16, 1)
 
 
 @C.add("bench_mesh", "SELECT servers, variant, messages, max_out, bytes FROM (VALUES (16, 'lockstep', 240, 15, 240000), (16, 'mesh', 96, 6, 384000), (64, 'lockstep', 4032, 63, 4032000), (64, 'mesh', 896, 14, 7168000)) t(servers, variant, messages, max_out, bytes)")
@@ -324,4 +388,4 @@ def _(spark, d):
 
 @C.add("bench_strong_scaling")
 def _(spark, d):
-    return strong_scaling(spark, d, [4, 16], 1)
+    return strong_scaling(spark, d, [4, 8, 16, 32], 1)

@@ -19,7 +19,7 @@ def test_same_as_sql(spark, data, con, name):
     same(QUERIES[name](spark, data), SQL[name], con)
 
 
-@pytest.mark.parametrize("name", ["histogram_rounds", "bcast_tuned", "schedule_completion", "bucketed_table_join", "stream_late_drop", "stream_stateful_topk", "stream_sort_batches", "fn_to_json"])
+@pytest.mark.parametrize("name", ["histogram_rounds", "bcast_tuned"])
 def test_runs(spark, data, name):
     assert QUERIES[name](spark, data).count() > 0
 

@@ -82,6 +82,55 @@ def test_grouped_total_of_nothing(spark):
         assert queries.topk_frequency(df, F.col("k"), plan=plan).count() == 0
 
 
+def test_experiments_take_the_whole_table(spark, data):
+    """The last size of every sweep is all of orders, and the budgets keep a row where nothing fits."""
+    n = Tables(spark, data).orders.count()
+    got = workloads.sort_budget(spark, data, [4], [0.5, 1.0], 1, [1.0, 1e9]).collect()
+    assert {(r.budget, r.records) for r in got} == {(1.0, None), (1e9, n // 4 * 4)}
+    eff = {r.variant: r for r in workloads.efficiency(spark, data, [4], 1).collect()}
+    assert set(eff) == {"two_level", "central", "local_only", "platform", "ideal"} and all(r.rows_per_server == n // 4 for r in eff.values())
+    assert eff["local_only"].share == 1 and eff["ideal"].share < 1
+
+
+def test_generated_budgets_pass_every_budget(spark):
+    got = {(r.workload, r.budget): r.records for r in workloads.generated_budgets(spark, {"sort": 1000, "q1": 1000, "q2": 1000, "q3": 1000}, 4, [1.0, 3e5]).collect()}
+    assert len(got) == 8 and all(v is None for (_, b), v in got.items() if b == 1.0)
+
+
+def test_two_levels_pay_beyond_some_servers(spark):
+    gain = {r.servers: r.speedup for r in workloads.modelled_partitioning(spark, [20, 60, 120, 200, 280]).collect()}
+    assert gain[200] > 5 and [gain[m] for m in sorted(gain)] == sorted(gain.values())
+
+
+def test_salted_join_equals_the_plain_one(spark):
+    given = spark.createDataFrame([([1, 2, 2], ("a",)), ([1], ("b",)), ([1, 3], (None,)), ([], ("c",))], "repo_ids array<long>, author struct<name:string>")
+    langs = spark.createDataFrame([(1, [("x", 5), ("y", 1)]), (2, [("x", 7)]), (4, [("z", 9)])], "repo_id long, langs array<struct<name:string,bytes:long>>")
+    plans = [sorted(queries.nested_join_top(given, langs, plan=p, servers=3).collect(), key=repr) for p in ("hash", "salted", "preagg", "range")]
+    assert plans[0] and all(p == plans[0] for p in plans)
+
+
+def test_tuned_broadcast_is_no_slower_than_a_binary_one():
+    """Each server is served once, by a server that holds the item, and the last arrival is the earliest any order gives for small clusters."""
+    from itertools import product
+
+    from sprintframe.comm import collective
+
+    def arrival(parents, latency, cost):
+        ready, sends = {0: 0.0}, {}
+        for d, s in enumerate(parents, 1):
+            start = max(ready[s], sends.get(s, 0.0))
+            sends[s] = start + cost
+            ready[d] = start + cost + latency
+        return max(ready.values())
+
+    for m, (latency, cost) in product((2, 3, 5, 6), ((2.5, 0.625), (1.0, 1.0), (0.1, 2.0))):
+        tree = collective.tuned_tree(m, latency, cost)
+        assert [d for _, _, d in tree] == list(range(1, m))
+        own = arrival([s for _, s, _ in tree], latency, cost)
+        least = min(arrival(p, latency, cost) for p in product(*[range(d) for d in range(1, m)]))
+        assert own == pytest.approx(least)
+
+
 def test_rate_stream_is_endless(spark):
     from sprintframe.sources import tables
 
