@@ -97,11 +97,13 @@ def pair_evidence(rows: list[np.ndarray], y: np.ndarray, p: np.ndarray, width: i
         return out
     error = y - p
     spread = np.maximum(np.maximum(error * error, p * (1 - p)), 1e-9)
-    lens = np.array([len(r) for r in rows])
-    flat, part = np.concatenate(rows), error * error / spread
+    part = error * error / spread
     # (sum e)^2 / sum s is at most sum e^2 / s, over any documents
-    bound = np.maximum(*(np.bincount(flat, np.repeat(np.where(sign * error > 0, part, 0), lens), width) for sign in (1, -1)))
-    often = np.flatnonzero((np.bincount(flat, minlength=width) >= least) & (bound >= floor * floor))
+    bound, df = np.zeros((2, width)), np.zeros(width, np.int64)
+    for r, e, x in zip(rows, error, part, strict=True):
+        bound[int(e > 0), r] += x
+        df[r] += 1
+    often = np.flatnonzero((df >= least) & (bound.max(0) >= floor * floor))
     slot = np.full(width, -1, np.int32)
     slot[often] = np.arange(len(often))
     known = [r[r >= 0] for r in (slot[d] for d in rows)]
@@ -191,7 +193,7 @@ def train(docs: list[np.ndarray], y: np.ndarray, prior: float, rank: int = 4, ep
     """
     kept = [(d, z) for d, z in zip(docs, y, strict=True) if len(d)]
     cells = np.unique(np.concatenate([d for d, _ in kept])) if kept else np.empty(0, np.int64)
-    slot = np.zeros(1 << CELLS, np.int64)
+    slot = np.zeros(1 << CELLS, np.int32)
     slot[cells] = np.arange(len(cells))
     rows, labels, rng = [slot[d] for d, _ in kept], np.array([z for _, z in kept], np.int64), np.random.default_rng(seed)
     scale, opened = trust(single_evidence(rows, labels, len(cells)), 3.5), np.zeros(len(cells))
@@ -202,7 +204,7 @@ def train(docs: list[np.ndarray], y: np.ndarray, prior: float, rank: int = 4, ep
             opened = trust(pair_evidence(rows, labels, shares, len(cells)), 6.0)  # of the first turn
             opened[opened < 1e-3] = 0
         live = np.flatnonzero((scale > 0) | (opened > 0))
-        at = np.full(len(cells), -1, np.int64)
+        at = np.full(len(cells), -1, np.int32)
         at[live] = np.arange(len(live))
         fit = _Fit([x[x >= 0] for x in (at[r] for r in rows)], labels, scale[live], opened[live], w[live], v[:, live], b, decay, rng)
         fit.epochs(epochs, rate)
@@ -226,7 +228,7 @@ def toxicity(docs: DataFrame, labels: DataFrame, bound: int = 6000, threshold: f
     known = labels.select("doc_id", F.col("toxic").cast("int").alias("y"))
     x, y, counts = labelled_sample(docs, known, crc_mod(5) != 0, bound, lambda t: terms(t).tolist(), "array<int>")
     total = sum(counts.values())
-    model = train([np.asarray(r, np.int64) for r in x], y, counts.get(1, 0) / total if total else 0.5)
+    model = train([np.asarray(r, np.int32) for r in x], y, counts.get(1, 0) / total if total else 0.5)
     if len(x):
         model.bias += float(np.log(miss_cost))
     sent = docs.sparkSession.sparkContext.broadcast(model)
