@@ -11,19 +11,24 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import written
+from .common import forget, written
+
+
+def _dealt(edges: DataFrame) -> DataFrame:
+    """Edges dealt anew by both ends: nothing after a star's join relies on how it was dealt, so adaptive execution may split a large star."""
+    return edges.repartition("u", "v")
 
 
 def _large_star(edges: DataFrame) -> DataFrame:
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
     least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-    return both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return _dealt(both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")))
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
     down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
     least = down.groupBy("u").agg(F.min("v").alias("m"))
-    joined = down.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    joined = _dealt(down.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")))
     return joined.unionByName(least.select("u", F.col("m").alias("v")))
 
 
@@ -32,7 +37,8 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     state = written(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "edges")
     mark = None
     for _ in range(rounds):
-        state = written(_small_star(_large_star(state)).where("u <> v").distinct(), "edges")
+        before, state = state, written(_small_star(_large_star(state)).where("u <> v").distinct(), "edges")
+        forget(before)
         now = state.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if now == mark:
             break
