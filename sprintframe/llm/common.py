@@ -36,7 +36,7 @@ def shared_dir(spark: SparkSession) -> str:
 def written(df: DataFrame, name: str) -> DataFrame:
     """df as a Parquet table in the shared folder: lineage ends there, and lost executors lose nothing.
 
-    The table goes when the driver's Python ends.
+    The table goes when forget() is told so, or when the driver's Python ends.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/sprintframe-{name}-{uuid.uuid4().hex}"
@@ -44,7 +44,17 @@ def written(df: DataFrame, name: str) -> DataFrame:
     if not _written:
         atexit.register(_clean)
     _written.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_at = path
+    return out
+
+
+def forget(df: DataFrame) -> None:
+    """Deletes the table of a frame that written() gave and that nothing will read again."""
+    path = getattr(df, "_written_at", None)
+    for entry in [x for x in _written if x[1] == path]:
+        _written.remove(entry)
+        _delete(*entry)
 
 
 def broadcast_if_small(df: DataFrame, rows: int = 500_000) -> DataFrame:
@@ -52,13 +62,17 @@ def broadcast_if_small(df: DataFrame, rows: int = 500_000) -> DataFrame:
     return F.broadcast(df) if df.count() <= rows else df
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
 def _clean() -> None:
     for spark, path in _written:
         if spark.sparkContext._jsc is None or spark.sparkContext._gateway is None:
             continue
         try:
-            p = spark._jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+            _delete(spark, path)
         except Exception:  # noqa: BLE001  the JVM may have ended before this process
             return
 

@@ -34,7 +34,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import bitmap, broadcast_if_small, gathered, in_bitmap, map_texts, written
+from .common import bitmap, broadcast_if_small, forget, gathered, in_bitmap, map_texts, written
 from .components import components
 from .textops import U64, mix64, shingle_set
 
@@ -160,8 +160,8 @@ def _may_meet(n: Column, pos: Column, m: Column, at: Column, percent: int, meet:
     return (F.least(n - pos, m - at) + meet) * (100 + percent) >= percent * (n + m)
 
 
-def _with_sums(postings: DataFrame, sums: dict[str, tuple], keep: str, name: str) -> DataFrame:
-    """Postings with aggregates over their list, of those lists for which `keep` holds; written.
+def _with_sums(postings: DataFrame, sums: dict[str, tuple], keep: str, name: str) -> tuple[DataFrame, DataFrame]:
+    """Postings with aggregates over their list, of those lists for which `keep` holds, and the written table they are read from.
 
     sums: name to (aggregate, column), aggregates that can be taken of their own
     results.  A very long list is summed by salt first, then over its salts.
@@ -170,7 +170,7 @@ def _with_sums(postings: DataFrame, sums: dict[str, tuple], keep: str, name: str
     part = written(postings.withColumns({c: f(x).over(dealt) for c, (f, x) in sums.items()}).where(f"salt > 0 or ({keep})"), name)
     long = part.where("salt > 0")
     whole = long.groupBy("token").agg(*[f(c).alias(c) for c, (f, _) in sums.items()]).where(keep)
-    return part.where("salt = 0").unionByName(long.drop(*sums).join(broadcast_if_small(whole), "token"))
+    return part.where("salt = 0").unionByName(long.drop(*sums).join(broadcast_if_small(whole), "token")), part
 
 
 def _sets(sent: object, k: int):
@@ -252,7 +252,7 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, cells: int |
     postings = map_texts(texts, _postings(spark.sparkContext.broadcast(lists), k, percent), "token long, cls long, n int, pos int, salt int").withColumn("small", _small(percent, lists.meet))
     # a list's hub is drawn by hash, so lists of one group have different hubs and each class meets many
     hub = F.when(F.col("small"), F.struct(F.xxhash64("token", "cls").alias("draw"), "n", "cls"))
-    shared = _with_sums(postings, {"hub": (F.min, hub), "least": (F.min, F.col("cls")), "most": (F.max, F.col("cls"))}, "least < most and hub is not null", "shared-lists")
+    shared, shared_at = _with_sums(postings, {"hub": (F.min, hub), "least": (F.min, F.col("cls")), "most": (F.max, F.col("cls"))}, "least < most and hub is not null", "shared-lists")
     shared = shared.select("token", "cls", "n", "pos", "salt", "small", "hub")
 
     # of the hubs that a class meets and may link with, the three that seem nearest
@@ -261,14 +261,18 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, cells: int |
     met = met.select(F.col("cls").alias("u"), F.col("hub.cls").alias("v")).distinct()
     nearest = F.row_number().over(Window.partitionBy("u").orderBy("far", "v"))
     hubs = _possible(met, classes, percent).withColumn("nearest", nearest).where(F.col("nearest") <= HUBS).select("u", "v")
-    first = _linked(written(hubs, "hub-pairs"), texts, k, percent)
+    hubs = written(hubs, "hub-pairs")
+    first = _linked(hubs, texts, k, percent)
+    forget(hubs)
     known = components(first)
 
     # lists that still hold several components, and in them the pairs across components
     part = shared.select("token", "cls", "n", "pos", "salt", "small").join(known.withColumnRenamed("node", "cls"), "cls", "left")
     part = part.withColumn("component", F.coalesce("component", "cls"))
-    mixed = _with_sums(part, {"least": (F.min, F.col("component")), "most": (F.max, F.col("component"))}, "least < most", "mixed-lists")
-    mixed = written(mixed.select("token", "cls", "n", "pos", "small", "component").distinct(), "mixed-lists")
+    mixed, mixed_at = _with_sums(part, {"least": (F.min, F.col("component")), "most": (F.max, F.col("component"))}, "least < most", "mixed-lists")
+    mixed = written(mixed.select("token", "cls", "n", "pos", "small", "component").distinct(), "mixed-rows")
+    forget(shared_at)
+    forget(mixed_at)
     x, y = mixed.where("small").alias("x"), mixed.alias("y")
     # the smaller set of a pair (of equals, the smaller name) meets the other in its `small` lists
     across = x.join(y, F.col("x.token") == F.col("y.token")).where(
@@ -277,7 +281,10 @@ def near_duplicates(docs: DataFrame, k: int = 5, percent: int = 80, cells: int |
     overlap = F.expr(f"({percent} * (n_u + n_v) + {99 + percent}) div {100 + percent}")
     merged = across.groupBy(F.col("x.cls").alias("u"), F.col("y.cls").alias("v"), F.col("x.n").alias("n_u"), F.col("y.n").alias("n_v")).agg(F.count(F.lit(1)).alias("met"))
     pairs = merged.where(F.col("met") >= F.least(F.lit(lists.meet), overlap)).select("u", "v")
-    second = _linked(written(_possible(pairs, classes, percent).select("u", "v"), "cross-pairs"), texts, k, percent)
+    cross = written(_possible(pairs, classes, percent).select("u", "v"), "cross-pairs")
+    forget(mixed)
+    second = _linked(cross, texts, k, percent)
+    forget(cross)
     whole = components(first.unionByName(second))
 
     # smallest id of each class, then of each component

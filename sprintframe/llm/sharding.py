@@ -63,15 +63,17 @@ def with_range(keys: DataFrame, bounds: DataFrame) -> DataFrame:
     return keys.join(F.broadcast(array)).withColumn("range", found).drop("los")
 
 
-def shards_by_bytes(docs: DataFrame, shards: int = 16, ranges: int = 256) -> DataFrame:
+def shards_by_bytes(docs: DataFrame, shards: int = 16, ranges: int | None = None) -> DataFrame:
     """doc_id, size, text_crc32, law, shard, slot, grown_shard for every row of docs.
 
     size: UTF-8 bytes of the text (null: none) plus 1; shards hold equal sizes up
     to one record; slot counts each shard's rows from 0 in key order.  Repeated
     rows are rows of their own; null ids pass through; an empty table gives no
-    rows; other columns are left out.
+    rows; other columns are left out.  ranges: tasks that the keys are dealt over,
+    by default one for each million rows, 256 to 16 384.
     """
     keys = keyed(docs)
+    ranges = ranges or min(16_384, max(256, keys.count() // 1_000_000))
     ranged = with_range(keys, splitters(keys, ranges))
     # An overfull range (over twice its share) is cut by the high bits of a second hash of its rows' numbers.
     per = ranged.groupBy("range").agg(F.sum("size").alias("bytes"))

@@ -92,13 +92,15 @@ def _range(key: Column, los: Column) -> Column:
     )
 
 
-def judge(pages: DataFrame, rules: DataFrame, default: str = "allow", ranges: int = 128, per_range: int = 32) -> DataFrame:
+def judge(pages: DataFrame, rules: DataFrame, default: str = "allow", ranges: int | None = None, per_range: int = 32) -> DataFrame:
     """page_id, host, path, rule, verdict for every row of pages.
 
     The longest fitting rule decides (by characters of host and path; then the longer host);
     without one, rule is null and verdict the default.  Null or odd urls have
     empty host and path and fit no rule with a host.  Repeated rows stay
     repeated; an empty table, or no rules, is fine; other columns are left out.
+    ranges: parts that the keys are swept in, by default one for each 500 000
+    lookups, 128 to 16 384.
     """
     # Equal (page_id, url) rows have one answer: counted here, before any shuffle of text, and dealt out again at the end.
     urls = pages.groupBy("page_id", "url").agg(F.count(F.lit(1)).alias("copies"))
@@ -107,6 +109,7 @@ def judge(pages: DataFrame, rules: DataFrame, default: str = "allow", ranges: in
     suffix = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda n: F.array_join(F.slice(labels, 1, n), "."))
     probes = urls.select("page_id", "copies", "u", "host", "path", F.explode(suffix).alias("at")).withColumn("key", F.concat("at", F.lit(SEP), "path")).drop("at")
     probes = written(probes, "url-probes")
+    ranges = ranges or min(16_384, max(128, probes.count() // 500_000))
     opens = nested_rules(rules)
     los = F.broadcast(_bounds(probes, ranges, per_range))
     found = probes.join(los).withColumn("range", _range(F.col("key"), F.col("los"))).drop("los")

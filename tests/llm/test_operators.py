@@ -579,6 +579,34 @@ def test_long_lists_are_dealt_and_joined(spark, monkeypatch):
         assert sorted([(r.doc_id, r.n_shingles, r.component_id) for r in jaccard.near_duplicates(df, cells=10).collect()], key=repr) == want
 
 
+def test_beyond_broadcast_limits(spark, odd, monkeypatch):
+    """Joins that are broadcast up to a number of rows give the same rows beyond it."""
+    many = docs_of(spark, [words(random.Random(i // 3), 40) for i in range(30)], 100).unionByName(odd.select(*docs_of(spark, []).columns))
+    bench = spark.createDataFrame([(1, words(random.Random(2), 40))], "item_id long, text string")
+    runs = (
+        lambda: jaccard.near_duplicates(many), lambda: jaccard.one_of_each(many).select("doc_id", "text"), lambda: decontaminate.clean(many, bench).select("doc_id", "text"),
+        lambda: packing.digest(packing.packed(many.where("doc_id >= 100"), packing.public_vocabulary())), lambda: langid.languages(many).select("doc_id", "lang_pred"),
+    )
+    within = [sorted(map(tuple, f().collect()), key=repr) for f in runs]
+    for module in (jaccard, decontaminate, langid):
+        monkeypatch.setattr(module, "broadcast_if_small", lambda df, rows=0: df)
+    monkeypatch.setattr(packing, "BROADCAST_ROWS", 0)
+    assert [sorted(map(tuple, f().collect()), key=repr) for f in runs] == within
+
+
+def test_written_tables_go_when_superseded(spark):
+    from sprintframe.llm import common
+
+    a = common.written(spark.range(5), "kept")
+    b = common.written(a.select("id"), "more")
+    common.forget(a)
+    common.forget(spark.range(3))  # nothing of ours
+    assert b.count() == 5 and a._written_at not in [x for _, x in common._written] and b._written_at in [x for _, x in common._written]
+    before = len(common._written)
+    jaccard.near_duplicates(docs_of(spark, [words(random.Random(1), 30)] * 4)).collect()
+    assert len(common._written) - before <= 6
+
+
 def test_folding_in_place(spark):
     rows = spark.range(5000).select((F.xxhash64("id")).alias("h")).repartition(7)
     bits = set((np.array([r.h for r in rows.collect()], np.int64).view(np.uint64) >> np.uint64(50)).tolist())

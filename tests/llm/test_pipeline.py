@@ -2,9 +2,13 @@
 
 import random
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
 from sprintframe.llm import decontaminate, jaccard, langid, packing, quality
 
+from .test_operators import brute_components, brute_hits
+
 
 def test_stages_do_what_their_operators_say(spark, data):
     docs = spark.read.parquet(f"{data}/documents.parquet")
@@ -28,13 +32,24 @@ def test_stages_do_what_their_operators_say(spark, data):
 
 
 def test_run(spark, data):
-    pieces = corpus_pipeline.run(spark, data).toPandas()
-    kept = set(pieces["doc_id"])
+    """Exactly the documents that the stages keep one after the other, with near copies and benchmark passages found by brute force, and every token of them."""
     docs = spark.read.parquet(f"{data}/documents.parquet")
-    labels = spark.read.parquet(f"{data}/labels.parquet").toPandas()
-    bad = set(labels["doc_id"][labels["quality"] == 0])
-    assert len(bad & kept) <= 0.05 * len(bad)
-    assert len(kept) > 0.6 * docs.count()
+    labels, bench = (spark.read.parquet(f"{data}/{t}.parquet") for t in ("labels", "benchmark"))
+    good = {r.doc_id for r in quality.quality(docs, labels).where("score >= 0.3").collect()}
+    docs = docs.where(F.col("doc_id").isin(good))
+    langs = {r.lang for r in docs.where("crc32(cast(doc_id as string)) % 4 <> 2").select("lang").distinct().collect()} - {None}
+    told = langid.languages(docs).collect()
+    least = 1 / len(langs) + (1 - 1 / len(langs)) / 15
+    texts = {r.doc_id: r.text for r in docs.where(F.col("doc_id").isin([r.doc_id for r in told if r.lang_pred != "und" and r.score >= least])).collect()}
+    first = {c for _, _, c in brute_components(sorted(texts.items()))}
+    items = [(r.item_id, r.text) for r in bench.collect()]
+    clean = {x[0] for x in brute_hits([(i, texts[i]) for i in first], items) if not x[5]}
+
+    pieces = corpus_pipeline.run(spark, data).toPandas()
+    assert set(pieces["doc_id"]) == clean
+    encoder = packing.Encoder(packing.public_vocabulary())
+    n = {i: len(encoder.encode([texts[i]])[0]) // 4 + 1 for i in clean}
+    assert pieces.groupby("doc_id")["length"].sum().to_dict() == n
     assert (pieces.groupby("sequence_id")["length"].sum().sort_index().iloc[:-1] == 4096).all()
     assert packing.END_ID == 2
 
