@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from sprintframe.llm import decontaminate, jaccard, langid, packing, quality
-from sprintframe.llm.common import written
+from sprintframe.llm.common import forget, written
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality ranker accepts."""
@@ -20,7 +20,7 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def language_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in a known language: not `und`, and with a share that is no guess."""
+    """Documents whose language stands out: not `und`, and not nearly even between the learned languages."""
     return langid.in_known_language(docs)
 
 
@@ -55,7 +55,8 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over documents; the packed pieces."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for n, (_, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
+        before, docs = docs, stage(spark, docs, sf_dir)
         if n + 1 < len(STAGES):
             docs = written(docs, f"stage-{n}")
+            forget(before)  # of a stage that is read no more; the given table is not ours
     return docs
