@@ -19,14 +19,20 @@ from pyspark.sql import functions as F
 from . import sampling, splitters
 
 
+#: pivots that a central plan may bring to the driver
+CENTRAL_LIMIT = 200_000
+
+
 @dataclass(frozen=True)
 class PartitionPlan:
     """How a sort finds its splitters.
 
     rule: "weighted" or "counted"; oversample: s, pivots a home as a multiple of
     the number of servers; per_home: pivots a home, in place of s; factor: r;
-    levels: 1 is central, "auto" until one server can collect; endpoints,
-    placement, weights: see sampling.
+    levels: 1 is central, "auto" until one server can collect, "measured" central
+    while the pivots are few enough for the driver (that is the faster way on this
+    engine, whose every level costs several jobs), else two; endpoints, placement,
+    weights: see sampling.
     """
 
     rule: str = "weighted"
@@ -43,8 +49,8 @@ class PartitionPlan:
             raise ValueError(f"rule {self.rule!r}")
         if self.oversample < 1 or self.factor < 2:
             raise ValueError("oversample must be 1 or more, factor 2 or more")
-        if self.levels != "auto" and int(self.levels) < 1:
-            raise ValueError("levels must be 1 or more, or auto")
+        if self.levels not in ("auto", "measured") and int(self.levels) < 1:
+            raise ValueError("levels must be 1 or more, auto or measured")
         if self.endpoints not in ("counted", "added") or self.weights not in ("half", "rows"):
             raise ValueError("endpoints: counted or added; weights: half or rows")
 
@@ -56,14 +62,20 @@ class PartitionPlan:
 
     def central(self, servers: int) -> bool:
         """Whether one place sorts all pivots."""
-        return self.levels == 1 or servers <= self.factor
+        return self.depth(servers) == 1 or servers <= self.factor
+
+    def depth(self, servers: int) -> int | str:
+        """Levels for so many servers."""
+        if self.levels == "measured":
+            return 1 if self.pivot_count(servers) <= CENTRAL_LIMIT else 2
+        return self.levels
 
     def pivot_count(self, servers: int) -> int:
         return servers * ((self.per_home or max(2, self.oversample * servers)) + (self.endpoints == "added"))
 
     def splitters(self, df: DataFrame, servers: int) -> DataFrame:
         pivots = self.pivots(df, servers)
-        return hierarchical(pivots, servers, self.factor, self.levels, self.rule)
+        return hierarchical(pivots, servers, self.factor, self.depth(servers), self.rule)
 
 
 def flat(pivots: DataFrame, servers: int, rule: str = "weighted") -> DataFrame:

@@ -5,34 +5,34 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from . import exchange, localsort, splitters
+from . import exchange, localsort, partition, splitters
 from .partition import PartitionPlan, hierarchical
 
 #: splitters up to which an expression tree is compiled
 TREE_LIMIT = 1000
-#: pivots that a central plan may bring to the driver
-CENTRAL_LIMIT = 200_000
+#: how splitters are found where nothing else is said
+DEFAULT = PartitionPlan(levels="measured")
 
 
 def boundaries(df: DataFrame, servers: int, plan: PartitionPlan) -> list[tuple]:
     """The M - 1 splitters; found from keys alone, before records move.
 
-    A central plan sorts its pivots on the driver, up to CENTRAL_LIMIT of them;
+    A central plan sorts its pivots on the driver, up to partition.CENTRAL_LIMIT of them;
     other plans read their pivots several times, so those are kept meanwhile.
     """
     if servers < 2:
         return []
     pivots = plan.pivots(df.select("key", "rid", "home"), servers)
-    if plan.central(servers) and plan.pivot_count(servers) <= CENTRAL_LIMIT:
+    if plan.central(servers) and plan.pivot_count(servers) <= partition.CENTRAL_LIMIT:
         return splitters.picked_centrally(pivots, servers, plan.rule)
     pivots = pivots.persist()
     try:
-        return splitters.collected(hierarchical(pivots, servers, plan.factor, plan.levels, plan.rule))
+        return splitters.collected(hierarchical(pivots, servers, plan.factor, plan.depth(servers), plan.rule))
     finally:
         pivots.unpersist()
 
 
-def bucketed(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), ties: str = "split", cuts: list[tuple] | None = None) -> DataFrame:
+def bucketed(df: DataFrame, servers: int, plan: PartitionPlan = DEFAULT, ties: str = "split", cuts: list[tuple] | None = None) -> DataFrame:
     """df with its bucket, before any record moves."""
     cuts = boundaries(df, servers, plan) if cuts is None else cuts
     method = "tree" if len(cuts) <= TREE_LIMIT else "search"
@@ -53,7 +53,7 @@ def positions(df: DataFrame, put: DataFrame | None = None, local: str | None = N
     return df.withColumn("_local", place).join(F.broadcast(offsets), "bucket").withColumn("pos", F.col("_offset") + F.col("_local")).drop("_offset", "_local", *([local] if local else []))
 
 
-def sort(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), ties: str = "split", presort: bool = False, mode: str = "together") -> DataFrame:
+def sort(df: DataFrame, servers: int, plan: PartitionPlan = DEFAULT, ties: str = "split", presort: bool = False, mode: str = "together") -> DataFrame:
     """Records in `servers` partitions: all of one before all of the next, each in order; adds bucket.
 
     presort sorts each home first, as the method does; the exchange does not use
@@ -64,7 +64,7 @@ def sort(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), tie
     return localsort.rearrange(moved, mode)
 
 
-def sorted_positions(df: DataFrame, servers: int, plan: PartitionPlan = PartitionPlan(), ties: str = "split", mode: str = "together") -> DataFrame:
+def sorted_positions(df: DataFrame, servers: int, plan: PartitionPlan = DEFAULT, ties: str = "split", mode: str = "together") -> DataFrame:
     """As sort, with pos; buckets are counted before their records move, so each moves once."""
     put = bucketed(df, servers, plan, ties)
     moved = exchange.by_bucket(put, servers)
@@ -73,7 +73,7 @@ def sorted_positions(df: DataFrame, servers: int, plan: PartitionPlan = Partitio
     return positions(localsort.rearrange(moved, mode, place="_place"), put, "_place")
 
 
-def range_partition(df: DataFrame, keys: str, rid: str, servers: int, plan: PartitionPlan = PartitionPlan()) -> DataFrame:
+def range_partition(df: DataFrame, keys: str, rid: str, servers: int, plan: PartitionPlan = DEFAULT) -> DataFrame:
     """df with rows of equal keys together in balanced ranges, for grouping by ranges instead of hashes."""
     records = df.withColumnsRenamed({c: f"_own_{c}" for c in ("key", "rid", "home") if c in df.columns})
     mine = lambda c: F.col(f"_own_{c}" if c in ("key", "rid", "home") and c in df.columns else c)

@@ -169,6 +169,18 @@ def check_sorted_places(df, rows, low):
     assert [(r.key, r.rid) for r in sorted(df.collect(), key=lambda r: r.pos)] == sorted(rows, key=low)
 
 
+def test_limits_change_plans_not_splitters(spark, monkeypatch):
+    """Pivots on the driver or in Spark, buckets by a tree or by bisection: the same records in the same buckets."""
+    rng = random.Random(10)
+    df = frame(spark, [rng.randrange(300) for _ in range(400)], [i % 6 for i in range(400)])
+    plans = (PartitionPlan(levels=1), PartitionPlan(factor=2), splittersort.DEFAULT)
+    put = lambda: [sorted(map(tuple, splittersort.bucketed(df, 6, p).select("rid", "bucket").collect())) for p in plans]
+    within = put()
+    monkeypatch.setattr(partition, "CENTRAL_LIMIT", 0)
+    monkeypatch.setattr(splittersort, "TREE_LIMIT", 0)
+    assert put() == within
+
+
 def test_merge_sort_moves_records_once_a_pass(spark):
     rng = random.Random(6)
     df = frame(spark, [rng.randrange(1000) for _ in range(500)], [i % 8 for i in range(500)])
