@@ -13,6 +13,7 @@ from ..plans.queries import tree_sum
 from ..sort import exchange, splitters, splittersort
 from ..sort.partition import PartitionPlan
 from ..sources import sinks, tables
+from ..sources.sinks import scratch
 
 C = Catalogue()
 
@@ -21,12 +22,6 @@ def cents(c: str):
     return F.round(F.col(c) * 100).cast("long")
 
 
-def scratch(spark, name: str) -> str:
-    """A new folder that all executors share: spark.checkpoint.dir, or the warehouse where it is unset."""
-    where = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
-    return f"{where.rstrip('/')}/sprintframe-{name}-{uuid.uuid4().hex}"
-
-
 # ---- scans, sinks -------------------------------------------------------------------------------------------------
 
 

@@ -2,13 +2,39 @@
 
 from __future__ import annotations
 
+import atexit
+import uuid
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 
+_folders: list[tuple[SparkSession, str]] = []
+
+
+def scratch(spark: SparkSession, name: str) -> str:
+    """A new folder that all executors share: in spark.checkpoint.dir, or the warehouse where it is unset; it goes when the driver's Python ends."""
+    where = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir")
+    path = f"{where.rstrip('/')}/sprintframe-{name}-{uuid.uuid4().hex}"
+    if not _folders:
+        atexit.register(_clean)
+    _folders.append((spark, path))
+    return path
+
+
+def _clean() -> None:
+    for spark, path in _folders:
+        if spark.sparkContext._jsc is None or spark.sparkContext._gateway is None:
+            continue
+        try:
+            p = spark._jvm.org.apache.hadoop.fs.Path(path)
+            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+        except Exception:  # noqa: BLE001  the JVM may have ended before this process
+            return
+
+
 def write(df: DataFrame, fmt: str, path: str, mode: str = "overwrite", **options: str) -> str:
     df.write.format(fmt).mode(mode).options(**options).save(path)
     return path

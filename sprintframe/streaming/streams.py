@@ -6,11 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..catalogue import Catalogue, Tables
-from ..operators.relational import scratch
 from ..plans.methods import whole
 from ..sort import exchange, splitters, splittersort
 from ..sort.partition import PartitionPlan
 from ..sources import sinks, tables
+from ..sources.sinks import scratch
 
 C = Catalogue()
 
