@@ -1,5 +1,8 @@
 """Every query with a SQL twin gives the same rows as DuckDB."""
 
+import datetime
+
+import pandas as pd
 import pytest
 
 from sprintframe import registry
@@ -26,3 +29,22 @@ def test_runs(spark, data, name):
 
 def test_names_are_distinct():
     assert len(QUERIES) == sum(len(c.queries) for c in registry.CATALOGUES)
+
+
+@pytest.fixture(scope="module")
+def odd(spark, tmp_path_factory):
+    """Events around midnight by fractions of a second, and orders whose measure ties."""
+    where = str(tmp_path_factory.mktemp("odd"))
+    days = [datetime.datetime(2024, 1, d) for d in (2, 3)]
+    steps = (-600_000, -500_000, -499_999, 0, 499_999, 500_000)
+    rows = [(day + datetime.timedelta(microseconds=us), kind) for day in days for us in steps for kind in ("click", "view")]
+    rows += [(datetime.datetime(2024, 1, 3, 0, 59, 59, 600_000), "view"), (datetime.datetime(2024, 1, 5, 0, 59, 59, 600_000), "click")]
+    events = pd.DataFrame({"event_id": range(len(rows)), "ts": [r[0] for r in rows], "user_id": 1, "event_type": [r[1] for r in rows], "value": 1.5, "props": "{}"})
+    events.astype({"ts": "datetime64[us]"}).to_parquet(f"{where}/events.parquet", index=False)
+    pd.DataFrame({"o_orderkey": [5, 100_008, 200_011, 6, 100_009], "o_custkey": [1, 1, 1, 2, 3]}).to_parquet(f"{where}/orders.parquet", index=False)
+    return where
+
+
+@pytest.mark.parametrize("name", ["agg_cube"])
+def test_same_as_sql_on_odd_rows(spark, odd, name):
+    same(QUERIES[name](spark, odd), SQL[name], connect(odd))
