@@ -45,6 +45,6 @@ def odd(spark, tmp_path_factory):
     return where
 
 
-@pytest.mark.parametrize("name", ["agg_cube", "agg_grouping_sets", "agg_min_by_max_by", "agg_rollup", "stream_sliding", "stream_tumbling"])
+@pytest.mark.parametrize("name", ["agg_cube", "agg_grouping_sets", "agg_min_by_max_by", "agg_rollup", "stream_late_drop", "stream_sliding", "stream_tumbling"])
 def test_same_as_sql_on_odd_rows(spark, odd, name):
     same(QUERIES[name](spark, odd), SQL[name], connect(odd))
