@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from sprintframe.llm import chat, components, decontaminate, jaccard, langid, packing, quality, sharding, textops, topk, toxicity, urlfilter
+from sprintframe.llm import chat, common, components, decontaminate, jaccard, langid, packing, quality, sharding, textops, topk, toxicity, urlfilter
 from sprintframe.llm.common import bitmap
 
 from ..oracle import connect, same
@@ -315,6 +315,45 @@ def test_ranker_prefers_by_pairs():
     assert ((s >= 0.3) == (y == 1)).mean() > 0.93
 
 
+def test_ranker_learns_from_all_labels(spark):
+    """12 000 documents, more than a bound of 6 000: means, pairs and threshold are those of all; ranks are exact."""
+    rng = np.random.default_rng(1)
+    rows = [(i, " ".join(f"w{x}" for x in rng.integers(0, 1 + i % 7 * 3, 4 + i % 11))) for i in range(12_000)]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in rows], DOCS).repartition(8)
+    labels = spark.createDataFrame([(i, int(i % 7 > 2 or i % 50 == 0)) for i, _ in rows], "doc_id long, quality int")
+    model = quality.fitted(quality.features(docs), labels)
+    kept = [(t, int(i % 7 > 2 or i % 50 == 0)) for i, t in rows if zlib.crc32(str(i).encode()) % 5]
+    x, y = np.array([quality.statistics(t) for t, _ in kept]), np.array([y for _, y in kept])
+    z = quality.expanded(x)
+    assert np.allclose(model.mean, z.mean(0)) and np.allclose(model.scale, np.maximum(z.std(0), 1e-3))
+    s, n = np.sort(model.raw(x)), int((y == 0).sum())
+    assert abs(model.middle - (s[n - 1] + s[n]) / 2) < 1e-9
+    whole = quality.train(x, y, float((y == 0).mean()), 0.3)
+    assert np.corrcoef(whole.raw(x), model.raw(x))[0, 1] > 0.999
+    values = spark.createDataFrame([(float(v),) for v in s], "v double")
+    assert [common.ranked(values, k) for k in (0, 7, n, len(s) - 1)] == [s[k] for k in (0, 7, n, len(s) - 1)]
+
+
+def test_pairs_of_a_rare_label(spark):
+    """No row is left out of the groups, and none of them lacks the rare label."""
+    rows = [(i, int(i >= 5), [float(i)] * len(quality.NAMES)) for i in range(20_000)]
+    got = quality._grouped(spark.createDataFrame(rows, "doc_id long, y int, x array<double>"), {0: 5, 1: 19_995}).collect()
+    good, bad = ([np.frombuffer(r[k], "<f8")[:: len(quality.NAMES)] for r in got] for k in ("good", "bad"))
+    assert sorted(np.concatenate(good)) == list(range(5, 20_000)) and len(got) == 10
+    assert all(len(b) for b in bad) and set(np.concatenate(bad)) == set(range(5))
+
+
+def test_pair_sums_are_derivatives():
+    rng = np.random.default_rng(2)
+    good, bad, w = rng.normal(size=(7, 3)), rng.normal(size=(5, 3)), rng.normal(size=3)
+    got = quality.pair_sums(good, bad, w)
+    loss = lambda w: sum(np.log1p(np.exp(-(g - b) @ w)) for g in good for b in bad)
+    move = np.eye(3) * 1e-4
+    assert got[0] == 35 and abs(got[1] - loss(w)) < 1e-9
+    assert np.allclose(got[2:5], [(loss(w + m) - loss(w - m)) / 2e-4 for m in move], atol=1e-5)
+    assert np.allclose(got[5:].reshape(3, 3), [(quality.pair_sums(good, bad, w + m)[2:5] - quality.pair_sums(good, bad, w - m)[2:5]) / 2e-4 for m in move], atol=1e-5)
+
+
 def test_toxicity(spark, data, odd):
     df, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     got = toxicity.toxicity(df, labels).toPandas().merge(labels.toPandas(), on="doc_id")
