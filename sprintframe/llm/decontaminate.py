@@ -97,7 +97,9 @@ def hits(docs: DataFrame, bench: DataFrame, bits: int = 24) -> DataFrame:
     that met nothing, or did not extend to a window, only repeat the document.
     """
     spark = docs.sparkSession
-    items = bench.select("item_id", "text").mapInPandas(_item_prints, "item_id long, window int, fp long, item_words array<long>").where(F.col("item_id").isNotNull())
+    prints = bench.select("item_id", "text").mapInPandas(_item_prints, "item_id long, window int, fp long, item_words array<long>").where(F.col("item_id").isNotNull())
+    # written, as Python steps that follow each other in one task each keep a worker, and its memory, for later tasks too
+    items = written(prints, "item-prints")
     shorts = sorted(r.window for r in items.where(F.col("window") < WINDOW).select("window").distinct().collect())  # at most 12
     sent = spark.sparkContext.broadcast(bitmap(items.select("fp"), bits))
     schema = "doc_id long, own long, n_words long, window int, at long, fp long, doc_words array<long>"

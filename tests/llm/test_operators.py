@@ -220,6 +220,14 @@ def brute_hits(texts, items):
     return sorted(out, key=repr)
 
 
+def test_items_need_one_worker_a_task(spark, data, monkeypatch):
+    seen = []
+    monkeypatch.setattr(decontaminate, "bitmap", lambda df, bits: (seen.append(df), bitmap(df, bits))[1])
+    docs, bench = (spark.read.parquet(f"{data}/{t}.parquet") for t in ("documents", "benchmark"))
+    assert decontaminate.decontaminated(docs.limit(5), bench).count() == 5
+    assert seen and "MapInPandas" not in seen[0]._jdf.queryExecution().executedPlan().toString()
+
+
 def test_decontamination(spark, odd):
     rng = random.Random(5)
     passages = [words(rng, rng.choice([1, 3, 12, 13, 14, 30]), 50) for _ in range(40)]
