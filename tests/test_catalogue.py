@@ -48,3 +48,16 @@ def odd(spark, tmp_path_factory):
 @pytest.mark.parametrize("name", ["agg_cube", "agg_grouping_sets", "agg_min_by_max_by", "agg_rollup", "stream_late_drop", "stream_sliding", "stream_tumbling"])
 def test_same_as_sql_on_odd_rows(spark, odd, name):
     same(QUERIES[name](spark, odd), SQL[name], connect(odd))
+
+
+@pytest.fixture(scope="module")
+def no_events(data, tmp_path_factory):
+    """Events of no rows."""
+    where = str(tmp_path_factory.mktemp("none"))
+    pd.read_parquet(f"{data}/events.parquet").iloc[:0].astype({"ts": "datetime64[us]"}).to_parquet(f"{where}/events.parquet", index=False)
+    return where
+
+
+@pytest.mark.parametrize("name", ["agg_cube", "agg_rollup"])
+def test_same_as_sql_on_no_rows(spark, no_events, name):
+    same(QUERIES[name](spark, no_events), SQL[name], connect(no_events))
