@@ -61,3 +61,28 @@ def no_events(data, tmp_path_factory):
 @pytest.mark.parametrize("name", ["agg_cube", "agg_grouping_sets", "agg_rollup"])
 def test_same_as_sql_on_no_rows(spark, no_events, name):
     same(QUERIES[name](spark, no_events), SQL[name], connect(no_events))
+
+
+#: a table that Spark must read for each of these
+READ = {
+    "allgather_direct": "orders",
+}
+
+
+@pytest.mark.parametrize("name", sorted(READ))
+def test_reads_its_table(spark, data, name):
+    assert f"{READ[name]}.parquet" in {f.rsplit("/", 1)[-1] for f in QUERIES[name](spark, data).inputFiles()}
+
+
+@pytest.fixture(scope="module")
+def few(spark, tmp_path_factory):
+    """Orders whose keys leave servers without rows."""
+    where = str(tmp_path_factory.mktemp("few"))
+    day = datetime.datetime(2024, 1, 1)
+    pd.DataFrame({"o_orderkey": [1, 2, 6, 9, 17, 22, 38], "o_custkey": [1, 20, 3, 1, 5, 7, 700], "o_orderstatus": list("OFPOFPO"), "o_totalprice": 1.5, "o_orderdate": [day] * 7, "o_orderpriority": ["1-URGENT", "2-HIGH", "ü"] * 2 + ["5-LOW"]}).astype({"o_orderdate": "datetime64[us]"}).to_parquet(f"{where}/orders.parquet", index=False)
+    return where
+
+
+@pytest.mark.parametrize("name", sorted(n for n in READ if n in SQL and READ[n] == "orders"))
+def test_same_as_sql_on_few_orders(spark, few, name):
+    same(QUERIES[name](spark, few), SQL[name], connect(few))
