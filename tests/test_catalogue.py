@@ -66,6 +66,7 @@ def test_same_as_sql_on_no_rows(spark, no_events, name):
 #: a table that Spark must read for each of these
 READ = {
     "allgather_direct": "orders",
+    "allgather_hypercube": "orders",
 }
 
 

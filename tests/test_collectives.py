@@ -52,6 +52,20 @@ def test_allgather(spark, m, variant):
         assert len(rows) == m * int(math.log2(m))
 
 
+@pytest.mark.parametrize("m", [1, 2, 3, 5, 7, 8, 12])
+def test_allgather_carries_what_servers_hold(spark, m):
+    held = spark.createDataFrame([(i, 10**i, 2 * 10**i, f"{i:02}", f"{i:02}") for i in range(m)], "server int, items long, bytes long, low string, high string")
+    rows = collective.carried(collective.allgather(spark, m), collective.hypercube_origins(m), held).collect()
+    has = {i: {i} for i in range(m)}
+    for r in sorted({x["round"] for x in rows}):
+        before = {i: set(v) for i, v in has.items()}
+        for x in (x for x in rows if x["round"] == r):
+            got = {i for i in range(m) if x["items"] // 10**i % 10}
+            assert got <= before[x.src] and x["items"] == sum(10**i for i in got) and x["bytes"] == 2 * x["items"] and (int(x.low), int(x.high)) == (min(got), max(got))
+            has[x.dst] |= got
+    assert all(v == set(range(m)) for v in has.values())
+
+
 @pytest.mark.parametrize("m", [2, 5, 9, 16, 20])
 def test_shuffles(spark, m):
     want = {(s, d) for s in range(m) for d in range(m) if s != d}
