@@ -67,6 +67,7 @@ def test_same_as_sql_on_no_rows(spark, no_events, name):
 READ = {
     "allgather_direct": "orders",
     "allgather_hypercube": "orders",
+    "bcast_direct": "orders",
 }
 
 
