@@ -68,6 +68,7 @@ READ = {
     "allgather_direct": "orders",
     "allgather_hypercube": "orders",
     "bcast_direct": "orders",
+    "bcast_knomial": "orders",
 }
 
 
