@@ -6,6 +6,7 @@ import pandas as pd
 import pytest
 
 from sprintframe import registry
+from sprintframe.comm import collective
 
 from .oracle import connect, same
 
@@ -69,6 +70,7 @@ READ = {
     "allgather_hypercube": "orders",
     "bcast_direct": "orders",
     "bcast_knomial": "orders",
+    "bcast_tuned": "orders",
 }
 
 
@@ -89,3 +91,20 @@ def few(spark, tmp_path_factory):
 @pytest.mark.parametrize("name", sorted(n for n in READ if n in SQL and READ[n] == "orders"))
 def test_same_as_sql_on_few_orders(spark, few, name):
     same(QUERIES[name](spark, few), SQL[name], connect(few))
+
+
+def test_tuned_broadcast_suits_the_records_of_the_root(spark, data):
+    rows = [r for r in QUERIES["bcast_tuned"](spark, data).collect() if r.servers == 16]
+    assert sorted(r.dst for r in rows) == list(range(1, 16))
+    held = spark.read.parquet(f"{data}/orders.parquet").where("o_orderkey % 16 = 0").count()
+    assert {r["items"] for r in rows} == {held}
+    cost = 0.625 + rows[0].bytes / 3125
+
+    def finish(tree):
+        free = {0: 0.0}
+        for _, s, d in tree:
+            free[s] += cost
+            free[d] = free[s] + 2.5
+        return max(free.values())
+
+    assert finish(sorted((r["round"], r.src, r.dst) for r in rows)) <= finish(collective.tuned_tree(16, 2.5, 0.625))
