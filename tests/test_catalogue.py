@@ -71,6 +71,7 @@ READ = {
     "bcast_direct": "orders",
     "bcast_knomial": "orders",
     "bcast_tuned": "orders",
+    "dissemination_direct": "orders",
 }
 
 
