@@ -72,6 +72,7 @@ READ = {
     "bcast_knomial": "orders",
     "bcast_tuned": "orders",
     "dissemination_direct": "orders",
+    "dissemination_two_step": "orders",
 }
 
 
