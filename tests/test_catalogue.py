@@ -69,6 +69,7 @@ READ = {
     "allgather_direct": "orders",
     "allgather_hypercube": "orders",
     "bcast_direct": "orders",
+    "budget_best": "lineitem",
     "bcast_knomial": "orders",
     "bcast_tuned": "orders",
     "dissemination_direct": "orders",
