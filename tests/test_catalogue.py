@@ -70,6 +70,7 @@ READ = {
     "allgather_hypercube": "orders",
     "bcast_direct": "orders",
     "budget_best": "lineitem",
+    "capacity_limits": "orders",
     "bcast_knomial": "orders",
     "bcast_tuned": "orders",
     "dissemination_direct": "orders",
