@@ -71,6 +71,7 @@ READ = {
     "bcast_direct": "orders",
     "budget_best": "lineitem",
     "capacity_limits": "orders",
+    "cluster_shapes": "orders",
     "bcast_knomial": "orders",
     "bcast_tuned": "orders",
     "dissemination_direct": "orders",
