@@ -93,7 +93,7 @@ def few(spark, tmp_path_factory):
     return where
 
 
-@pytest.mark.parametrize("name", sorted(n for n in READ if n in SQL and READ[n] == "orders"))
+@pytest.mark.parametrize("name", ["bench_mesh", *sorted(n for n in READ if n in SQL and READ[n] == "orders")])
 def test_same_as_sql_on_few_orders(spark, few, name):
     same(QUERIES[name](spark, few), SQL[name], connect(few))
 
