@@ -68,6 +68,7 @@ def test_same_as_sql_on_no_rows(spark, no_events, name):
 READ = {
     "allgather_direct": "orders",
     "allgather_hypercube": "orders",
+    "balance_table7": "orders",
     "bcast_direct": "orders",
     "budget_best": "lineitem",
     "capacity_limits": "orders",

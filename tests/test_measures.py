@@ -38,6 +38,34 @@ def test_first_and_last_bucket_of_counted_rule():
     assert workloads.balance_of(keys, 40, "counted") > 2 * workloads.balance_of(keys, 40, "weighted")
 
 
+def test_balance_of_unequal_servers():
+    rng = np.random.default_rng(1)
+    keys = np.sort(rng.random((30, 500)), axis=1)
+    for rule in ("counted", "weighted"):
+        assert workloads.balance_of([keys[:10], keys[10:]], 30, rule) == workloads.balance_of(keys, 30, rule)
+        assert 0 < workloads.balance_of([np.sort(rng.random((10, 501)), axis=1), keys[10:]], 120, rule) < 0.5
+
+
+def test_runs_over_a_table_take_every_row(spark):
+    ids = spark.range(0, 30_000, 3).select(F.col("id").alias("rid"))
+    for runs, whole in ((7, 1), (40, 4)):
+        got = workloads.table_runs(ids, 10, 100, [20, 40], runs).collect()
+        one = {r.run: r.n for r in got if (r.dist, r.rule, r.p) == ("bell", "weighted", 40)}
+        # ten blocks: each row is in as many runs as its block
+        assert sorted(one) == list(range(max(runs, 10))) and sum(one.values()) == whole * 10_000
+        assert len(got) == 8 * len(one) and all(0 <= r.excess < 1 for r in got)
+    assert len({r.excess for r in got if (r.dist, r.rule, r.p) == ("uniform", "counted", 20)}) > 10
+
+
+def test_runs_over_a_table_match_published(spark):
+    ids = spark.range(0, 840_000).select(F.col("id").alias("rid"))
+    got = {(r.p, r.dist, r.rule): (r.p50, r.p90) for r in measures.excess_quantiles(workloads.table_runs(ids, runs=100), ["dist", "rule", "p"]).collect()}
+    for p, dist, rule, p50, p90 in measures.PUBLISHED_EXCESS:
+        a, b = (100 * x for x in got[p, dist, rule])
+        tol = 1.0 if rule == "weighted" else 1.5 if p >= 240 else 5.0
+        assert a == pytest.approx(p50, abs=tol) and b == pytest.approx(p90, abs=tol + 1), (p, dist, rule)
+
+
 def test_message_sizes(spark):
     df = spark.createDataFrame([(120, 960_000.0), (240, 1_920_000.0)], "m int, n double")
     got = [r.b for r in df.select(measures.message_size(F.col("n"), F.col("m")).alias("b")).collect()]
